@@ -1,6 +1,11 @@
 """The opN_ queries of this subpackage and, where SQL can express them, their DuckDB equivalents."""
 
-from ptree_spark.llm import exact_dedup, jaccard_join
+from ptree_spark.llm import decontamination, exact_dedup, jaccard_join, secret_scan
 
-QUERIES = {"op5_exact_dedup": exact_dedup.op5_exact_dedup, "op10_ngram_jaccard_join": jaccard_join.op10_ngram_jaccard_join}
-SQL = {"op5_exact_dedup": exact_dedup.OP5_SQL}
+QUERIES = {
+    "op4_benchmark_decontamination": decontamination.op4_benchmark_decontamination,
+    "op5_exact_dedup": exact_dedup.op5_exact_dedup,
+    "op7_secret_scan": secret_scan.op7_secret_scan,
+    "op10_ngram_jaccard_join": jaccard_join.op10_ngram_jaccard_join,
+}
+SQL = {"op4_benchmark_decontamination": decontamination.OP4_SQL, "op5_exact_dedup": exact_dedup.OP5_SQL}
