@@ -37,6 +37,7 @@ def _digests(lower_ascii: bool):
                 {
                     "row": b.column("row"),
                     "id": b.column("id"),
+                    "rk": b.column("rk"),
                     "digest": pa.array([hashlib.sha256(t).digest() for t in raw], pa.binary()),
                     "verify": pa.array(np.array([xxhash.xxh3_64_intdigest(t) for t in raw], np.uint64).view(np.int64)),
                     "n_bytes": pa.array([len(t) for t in raw], pa.int64()),
@@ -93,7 +94,7 @@ def _merge(largest: bool):
 
 
 def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lower_ascii: bool = True, keep: str = "largest", lanes: int | None = None, fan: int = 16) -> DataFrame:
-    """One row per input row: id, keep_id, group_size, kept, text_sha256.
+    """One row per input row: id, rk (hash of id and text), keep_id, group_size, kept, text_sha256.
 
     keep: 'largest' or 'smallest' id stays. lanes: parts of the digest space (default: one per 20,000 rows). fan: runs
     merged at once.
@@ -101,8 +102,8 @@ def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     spark = docs.sparkSession
     ship(spark)
     largest = keep == "largest"
-    own = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    rows = materialise(own.mapInArrow(_digests(lower_ascii), "row long, id long, digest binary, verify long, n_bytes long"), "digests")
+    own = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("id", "text"))
+    rows = materialise(own.mapInArrow(_digests(lower_ascii), "row long, id long, rk long, digest binary, verify long, n_bytes long"), "digests")
     entries = rows.select("id", "digest", "verify", "n_bytes")
     parts = max(1, entries.rdd.getNumPartitions())
     n = rows.count()
@@ -117,11 +118,11 @@ def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     # One physical row stays even where the kept id is repeated or null.
     first = out.where(F.col("id").eqNullSafe(F.col("keep_id"))).groupBy("digest", "verify", "n_bytes").agg(F.min("row").alias("first"))
     out = out.join(first, ["digest", "verify", "n_bytes"])
-    return out.select(F.col("id").alias(id_col), "keep_id", F.col("group_size").cast("long").alias("group_size"), (F.col("row") == F.col("first")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
+    return out.select(F.col("id").alias(id_col), "rk", "keep_id", F.col("group_size").cast("long").alias("group_size"), (F.col("row") == F.col("first")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
 
 
 def op5_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return group_copies(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    return group_copies(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")).drop("rk")
 
 
 OP5_SQL = f"""

@@ -193,7 +193,7 @@ def _verify(width: int, similarity: float):
 
 def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, recall: float = 0.9999, block_shingles: int = 1_000_000) -> DataFrame:
     """One row per input row: id, rk (hash of id and text), class_id (least id of its class), n_links (other rows that are
-    similar or equal), n_copies (rows with the same set)."""
+    similar or equal), n_copies (rows with the same set), first (whether it is the row, or equal to the row, that stands for its class)."""
     spark = docs.sparkSession
     ship(spark)
     bands, rows = choose_bands(similarity, recall)
@@ -214,20 +214,22 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     units = units.repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
     links = materialise(units.mapInArrow(_verify(width, similarity), "sid binary, n long, root binary"), "links")
     label = components(links.select(F.col("sid").alias("a"), F.col("root").alias("b")), "classes")
-    label = label.join(reps.select(F.col("sid").alias("node"), "doc_id"), "node")
-    class_of = label.groupBy("label").agg(F.min("doc_id").alias("class_id"))
-    label = label.join(class_of, "label").select(F.col("node").alias("sid"), "class_id")
+    label = label.join(reps.select(F.col("sid").alias("node"), F.struct("doc_id", "rk").alias("at")), "node")
+    class_of = label.groupBy("label").agg(F.min("at").alias("class"))
+    label = label.join(class_of, "label").select(F.col("node").alias("sid"), "class")
     n = links.groupBy("sid").agg(F.sum("n").alias("n"))
-    known = reps.select("sid", "copies", F.col("doc_id").alias("least")).join(n, "sid", "left").join(label, "sid", "left")
-    known = known.select("sid", "copies", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("class_id", "least").alias("class_id"))
-    return sig.select("sid", "doc_id", "rk").join(known, "sid", "left").select(
+    known = reps.select("sid", "copies", F.struct("doc_id", "rk").alias("at")).join(n, "sid", "left").join(label, "sid", "left")
+    known = known.select("sid", "copies", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("class", "at").alias("class"))
+    out = sig.select("sid", "doc_id", "rk").join(known, "sid", "left").withColumn("class", F.coalesce("class", F.struct("doc_id", "rk")))
+    return out.select(
         F.col("doc_id").alias(id_col),
         "rk",
-        F.coalesce("class_id", "doc_id").alias("class_id"),
+        F.col("class.doc_id").alias("class_id"),
         (F.coalesce("n", F.lit(0)) + F.coalesce("copies", F.lit(1)) - 1).cast("long").alias("n_links"),
         F.coalesce("copies", F.lit(1)).cast("long").alias("n_copies"),
+        (F.col("doc_id").eqNullSafe(F.col("class.doc_id")) & (F.col("rk") == F.col("class.rk"))).alias("first"),
     )
 
 
 def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_classes(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")).drop("rk")
+    return near_classes(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")).drop("rk", "first")
