@@ -37,7 +37,7 @@ GRAM = 64
 SEGMENT = 1 << 20
 #: Different blocks of one anchor that one shard takes.
 ANCHOR_BLOCKS = 2048
-SHARD_BYTES = 3 << 20
+SHARD_BYTES = 2 << 20
 SEPARATOR = 0xFF  # never occurs in UTF-8
 
 
@@ -191,11 +191,12 @@ def _runs(off: np.ndarray) -> list[int]:
     return np.stack((off[np.concatenate(([0], cut + 1))], off[np.concatenate((cut, [len(off) - 1]))]), 1).ravel().tolist()
 
 
-_FOUND = "h long, d long, runs array<int>, open boolean, lo long, hi long, off int, places long, salt int"
+_FOUND = "h long, d long, runs array<int>, salt int, lane int, lo array<long>, hi array<long>, block array<long>, off array<int>, places array<long>"
 
 
 def _shard(least: int):
-    """Blocks sorted by (h, salt, d) to repeated runs; for spread anchors also their distinct windows (open)."""
+    """Blocks sorted by (h, salt, d) to rows with repeated runs, and for spread anchors to sorted runs of their distinct windows,
+    one row for each lane of the digest space."""
 
     def settle(rows):
         block, off, cls, places = repeated_windows([r[5] for r in rows], np.array([r[4] for r in rows], np.int64), least)
@@ -206,15 +207,23 @@ def _shard(least: int):
         out = []
         for a, e in zip(cut[:-1].tolist(), cut[1:].tolist()):
             r = rows[bb[a]]
-            out.append((r[0], r[3], _runs(oo[a:e]), False, None, None, None, None, None))
+            out.append((r[0], r[3], _runs(oo[a:e]), *[None] * 7))
         wide = np.array([r[2] > 1 for r in rows])
-        if wide.any():  # each class once: the shard's sorted run of distinct windows
-            pick = np.flatnonzero(wide[block])
+        pick = np.flatnonzero(wide[block]) if wide.any() else []
+        if len(pick):
             _, first = np.unique(cls[pick], return_index=True)
-            for i in pick[first].tolist():
-                r, o = rows[block[i]], int(off[i])
-                x = xxhash.xxh3_128_intdigest(r[5][o : o + least])
-                out.append((r[0], r[3], None, True, (x >> 64) - 2**63, (x & (2**64 - 1)) - 2**63, o, int(places[i]), r[1]))
+            pick = pick[first]
+            x = np.array([(v >> 64, v & (2**64 - 1)) for v in (xxhash.xxh3_128_intdigest(rows[k][5][o : o + least]) for k, o in zip(block[pick].tolist(), off[pick].tolist()))], np.uint64)
+            own = {n: np.array([r[c] for r in rows])[block[pick]] for n, c in (("h", 0), ("salt", 1), ("salts", 2), ("d", 3))}
+            lane = (x[:, 0] >> np.uint64(32)).astype(np.int64) * 2 * own["salts"] >> 32
+            order = np.lexsort((x[:, 1], x[:, 0], lane, own["salt"], own["h"]))
+            run = np.stack((own["h"], own["salt"], lane), 1)[order]
+            cut = np.concatenate(([0], np.flatnonzero((run[1:] != run[:-1]).any(1)) + 1, [len(run)]))
+            x = x.view(np.int64)
+            for a, e in zip(cut[:-1].tolist(), cut[1:].tolist()):
+                i = order[a:e]
+                h, salt, k = run[a].tolist()
+                out.append((h, None, None, salt, k, x[i, 0].tolist(), x[i, 1].tolist(), own["d"][i].tolist(), off[pick][i].tolist(), places[pick][i].tolist()))
         return out
 
     def batch(out):
@@ -241,30 +250,33 @@ def _shard(least: int):
 
 
 def _schema() -> pa.Schema:
-    kinds = {"long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_(), "array<int>": pa.list_(pa.int32())}
+    kinds = {"long": pa.int64(), "int": pa.int32(), "array<int>": pa.list_(pa.int32()), "array<long>": pa.list_(pa.int64())}
     return pa.schema([(c.split()[0], kinds[c.split()[1]]) for c in _FOUND.split(", ")])
 
 
-def _merge(batches):
-    """Runs of distinct windows of several shards: each is looked up in every other by binary search."""
-    held = [pa.Table.from_batches([b]) for b in batches]
-    if not held:
-        return
-    t = pa.concat_tables(held)
-    col = {c: t.column(c).to_numpy() for c in ("h", "d", "lo", "hi", "off", "places", "salt")}
-    key = np.empty(len(t), [("lo", np.int64), ("hi", np.int64)])
-    key["lo"], key["hi"] = col["lo"] ^ col["h"], col["hi"]
-    key = np.unique(key, return_inverse=True)[1]
-    shards = [(np.flatnonzero(col["salt"] == s)) for s in np.unique(col["salt"])]
-    shards = [i[np.argsort(key[i], kind="stable")] for i in shards]
-    met = col["places"] > 1
-    for a, i in enumerate(shards):
-        for b, j in enumerate(shards):
-            if a != b:
-                at = np.minimum(np.searchsorted(key[j], key[i]), len(j) - 1)
-                met[i[key[j][at] == key[i]]] = True
-    if met.any():
-        yield pa.record_batch({"h": pa.array(col["h"][met]), "lo": pa.array(col["lo"][met]), "hi": pa.array(col["hi"][met])})
+def _merge(t: pa.Table) -> pa.Table:
+    """The sorted runs of one anchor and lane, one from each shard: each is looked up in every other by binary search."""
+    runs = []
+    for r in t.to_pylist():
+        key = np.empty(len(r["lo"]), [("hi", np.uint64), ("lo", np.uint64)])
+        key["hi"], key["lo"] = np.array(r["lo"], np.int64).view(np.uint64), np.array(r["hi"], np.int64).view(np.uint64)
+        runs.append((key, np.array(r["block"]), np.array(r["off"]), np.array(r["places"]) > 1))
+    number = np.unique(np.concatenate([k for k, *_ in runs]), return_inverse=True)[1]  # runs of plain numbers, in the same order
+    cuts = np.cumsum([0, *[len(k) for k, *_ in runs]])
+    number = [number[i:j] for i, j in zip(cuts, cuts[1:])]
+    seen: dict[int, list[np.ndarray]] = {}
+    for i, (_, block, off, met) in enumerate(runs):
+        met = met.copy()
+        for j, other in enumerate(number):
+            if i != j:
+                at = np.minimum(np.searchsorted(other, number[i]), len(other) - 1)
+                met |= other[at] == number[i]
+        order = np.flatnonzero(met)[np.argsort(block[met], kind="stable")]
+        cut = np.flatnonzero(np.diff(block[order])) + 1
+        for part in np.split(order, cut) if len(order) else ():
+            seen.setdefault(int(block[part[0]]), []).append(off[part])
+    h = t.column("h")[0].as_py()
+    return pa.table({"h": pa.array([h] * len(seen), pa.int64()), "d": pa.array(list(seen), pa.int64()), "runs": pa.array([_runs(np.concatenate(v)) for v in seen.values()], pa.list_(pa.int32()))})
 
 
 def _cut_blocks(least: int):
@@ -329,11 +341,9 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     dealt = texts.mapInArrow(_cut_blocks(least), "h long, salt int, salts int, d long, times long, block binary")
     dealt = dealt.repartition("h", "salt").sortWithinPartitions("h", "salt", "d")
     found = materialise(dealt.mapInArrow(_shard(least), _FOUND), "found")
-    runs = found.where("not open").select("h", "d", "runs")
-    wide = found.where("open").select("h", "d", "lo", "hi", "off", "places", "salt")
-    met = wide.repartition("lo").mapInArrow(_merge, "h long, lo long, hi long").distinct()
-    # A window that met its like in another shard: all windows of its class in every shard, through their blocks.
-    more = wide.join(met, ["h", "lo", "hi"]).select("h", "d", F.array("off", "off").alias("runs"))
+    runs = found.where("lane is null").select("h", "d", "runs")
+    # A window that met its like in another shard is repeated, in this shard and in that.
+    more = found.where("lane is not null").drop("d", "runs").groupBy("h", "lane").applyInArrow(_merge, "h long, d long, runs array<int>")
     spans = anchors.join(runs.unionAll(more), ["h", "d"]).select("doc_id", "rk", "s", F.explode(F.expr("transform(sequence(0, size(runs) div 2 - 1), i -> struct(runs[2 * i] as a, runs[2 * i + 1] as b))")).alias("x"))
     spans = spans.select("doc_id", "rk", F.struct((F.col("s") + F.col("x.a")).alias("a"), (F.col("s") + F.col("x.b") + least).alias("b")).alias("x"))
     spans = spans.groupBy(F.col("doc_id").alias("sd"), F.col("rk").alias("sr")).agg(F.collect_list("x").alias("spans")).hint("shuffle_hash")
