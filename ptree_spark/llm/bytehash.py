@@ -6,23 +6,40 @@ T[byte] * M**position; so every window costs two look-ups whatever its length.
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 
 _M = 0x9E3779B97F4A7C15 | 1
 _TABLE = np.random.Generator(np.random.PCG64(20240607)).integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
-@lru_cache(maxsize=1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    up, down = np.full(n, _M, np.uint64), np.full(n, pow(_M, -1, 2**64), np.uint64)
-    up[0] = down[0] = 1
-    return np.cumprod(up), np.cumprod(down)
+_HELD: dict[str, object] = {}
+
+
+def held(name: str, make):
+    """The one large object that a worker keeps from task to task: asking for another lets the last one go."""
+    if name not in _HELD:
+        _HELD.clear()
+        _HELD[name] = make()
+    return _HELD[name]
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    return _powers(max(1 << 16, 1 << int(n).bit_length()))
+    n = max(1 << 16, 1 << int(n).bit_length())
+
+    def make():
+        up, down = np.full(n, _M, np.uint64), np.full(n, pow(_M, -1, 2**64), np.uint64)
+        up[0] = down[0] = 1
+        return np.cumprod(up), np.cumprod(down)
+
+    have = next((v for k, v in _HELD.items() if k.startswith("powers") and len(v[0]) >= n), None)
+    return have or held(f"powers {n}", make)
+
+
+def small(batches, rows: int = 1000):
+    """The same batches in slices of fewer rows, so that copies made of them stay small."""
+    for b in batches:
+        for i in range(0, b.num_rows, rows):
+            yield b.slice(i, rows)
 
 
 class Rolling:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ptree_spark.llm.bytehash import groups_of
+from ptree_spark.llm.bytehash import groups_of, small
 from ptree_spark.llm.tokens import encoder
 from ptree_spark.shipping import materialise, ship
 
@@ -30,7 +30,7 @@ _PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 def _tokenise(tokenizer: str, end_id: int, room: int):
     def go(batches):
         enc = encoder(tokenizer)
-        for b in batches:
+        for b in small(batches, 2500):
             docs, texts = b.column("doc_id").to_pylist(), [t or "" for t in b.column("text").to_pylist()]
             for i, j in groups_of([len(t) for t in texts], 6 << 20):
                 out = ([], [], [], [], [])

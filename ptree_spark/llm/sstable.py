@@ -1,7 +1,7 @@
 """Token-ID output as sorted-string-table shards.
 
 File: magic, data blocks, index, Bloom filter, footer of fixed size.
-Data block: zlib of entries (varint shared key bytes, varint own key bytes, own key bytes, varint ids, ids in little endian of the
+Data block: Zstandard of entries (varint shared key bytes, varint own key bytes, own key bytes, varint ids, ids in little endian of the
 shard's width), then its CRC-32. Keys are 9 bytes: 0 for a null id or 1, then the id as big-endian with its sign flipped, so that
 byte order is id order. Sparse index: the first key, place, length and running totals of each block. A key is found by its Bloom filter, a
 binary search in the index, and a scan of one block.
@@ -22,10 +22,11 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ptree_spark.llm.bytehash import groups_of
+from ptree_spark.llm.bytehash import groups_of, small
 from ptree_spark.llm.tokens import encoder
 from ptree_spark.shipping import fresh_path, materialise, ship
 
@@ -102,7 +103,7 @@ class Writer:
 
     def _flush(self):
         if self.parts:
-            b = zlib.compress(b"".join(self.parts), 1)
+            b = zstandard.ZstdCompressor(level=1).compress(b"".join(self.parts))
             b += struct.pack("<I", zlib.crc32(b))
             self.index.append((self.first, self.place, len(b), *self.base))
             self._put(b)
@@ -147,7 +148,7 @@ class Reader:
         b = self._at(place, n)
         if zlib.crc32(b[:-4]) != struct.unpack("<I", b[-4:])[0]:
             raise ValueError(f"block {i} is damaged")
-        b, at, key, kind = zlib.decompress(b[:-4]), 0, b"", f"<u{self.width}"
+        b, at, key, kind = zstandard.ZstdDecompressor().decompress(b[:-4]), 0, b"", f"<u{self.width}"
         while at < len(b):
             shared, at = _read_varint(b, at)
             own, at = _read_varint(b, at)
@@ -197,7 +198,7 @@ def _write(tokenizer: str, folder: str, end_id: int):
         name, tmp = f"{root}/shard-{shard:07d}.sst", f"{root}/.{shard}-{uuid.uuid4().hex}"
         width = max(np.dtype(enc.width).itemsize, 2 if end_id < 1 << 16 else 4)
         w = None
-        for b in batches:
+        for b in small(batches, 2500):
             ids, texts = b.column("doc_id").to_pylist(), [t or "" for t in b.column("text").to_pylist()]
             for i, j in groups_of([len(t) for t in texts], 6 << 20):
                 if w is None:

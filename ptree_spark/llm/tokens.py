@@ -1,47 +1,39 @@
 """Fast exact encoding of many texts with one byte-level tokenizer of the tokenizers library.
 
-Pre-tokens of a byte-level tokenizer never reach over a single blank between two non-blanks, so a text splits at blanks into pieces
-that the library may encode apart. Each distinct piece is encoded once per worker and kept in a bounded store; new pieces go to the
-library together as one text and are told apart again by their first token, the only one that begins with a blank. Pieces
-of Latin letters are first cut into pre-tokens, whose ids are kept too, as most new pieces are known words with new punctuation. Texts to which
-that does not apply (runs of blanks, blanks at an end, a special token's name inside) go to the library whole.
+Pre-tokens of a byte-level tokenizer never reach over a single blank unless there is white space on both sides of it, so a text splits at
+blanks into pieces that the library may encode apart. Each distinct piece is encoded once and kept in a bounded store, from which the least
+used ones are dropped; new pieces go to the library together as one text and are told apart again by their first token, the only one
+that begins with a blank. Texts to which that does not apply (runs of blanks, blanks at an end, white space other than blanks and line
+ends, a special token's name inside) go to the library whole.
 """
 
 from __future__ import annotations
 
 import json
 import os
-from functools import lru_cache
-from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-import regex
 
-from ptree_spark.llm.bytehash import groups_of
+from ptree_spark.llm.bytehash import groups_of, held
 
-STORE = 500_000
-#: Fixed value: the pre-token pattern of byte-level tokenizers, used here on Latin text only, where all Unicode versions agree.
-PRE_TOKEN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
-LATIN = regex.compile("[\0-\u024f]*")
+STORE = 400_000
+GROUP = 6 << 20
 
 
-class Ragged:
-    """Numbered strings, each with an array of ids."""
+class Store:
+    """Distinct pieces, the ids of each, and how often each was used."""
 
     def __init__(self, width):
-        self.number: dict[str, int] = {}
-        self.flat, self.at = np.empty(0, width), np.zeros(1, np.int64)
+        self.names = pa.array([], pa.large_string())
+        self.flat, self.at, self.used = np.empty(0, width), np.zeros(1, np.int64), np.empty(0, np.int64)
 
-    def add(self, names: list[str], ids: np.ndarray, first: np.ndarray) -> None:
-        self.number.update(zip(names, range(len(self.number), len(self.number) + len(names))))
+    def add(self, names: pa.Array, ids: np.ndarray, first: np.ndarray) -> None:
+        self.names = pa.concat_arrays([self.names, names])
         self.at = np.concatenate((self.at[:-1], first + len(self.flat), [len(self.flat) + len(ids)]))
         self.flat = np.concatenate((self.flat, ids))
-
-    def numbers(self, names: list[str]) -> np.ndarray:
-        """Their numbers; -1 for those not there."""
-        return np.fromiter(map(self.number.get, names, repeat(-1)), np.int64, len(names))
+        self.used = np.concatenate((self.used, np.zeros(len(names), np.int64)))
 
     def gather(self, number: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of these entries in a row, and the end of each."""
@@ -49,6 +41,13 @@ class Ragged:
         ends = np.cumsum(lens)
         return self.flat[np.repeat(self.at[number] - (ends - lens), lens) + np.arange(ends[-1] if len(ends) else 0)], ends
 
+    def shrink(self, most: int) -> None:
+        """Forgets what was used least, down to `most` entries or fewer."""
+        if len(self.used) > most:
+            stay = np.flatnonzero(self.used > np.partition(self.used, len(self.used) - most)[len(self.used) - most])
+            self.flat, ends = self.gather(stay)
+            self.names, self.at, self.used = self.names.take(pa.array(stay)), np.concatenate(([0], ends)), self.used[stay] // 2
+
 
 class Encoder:
     def __init__(self, path: str):
@@ -60,83 +59,66 @@ class Encoder:
             spec = json.load(f)
         pre = spec.get("pre_tokenizer") or {}
         self.fast = spec.get("normalizer") is None and pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space")
-        self.special = [t["content"] for t in spec.get("added_tokens", [])]
-        n = max(self.tok.get_vocab().values()) + 1
-        self.width = np.uint16 if n <= 1 << 16 else np.uint32
-        self.opens = np.zeros(n, bool)
-        for t, i in self.tok.get_vocab().items():
+        self.apart = [t["content"] for t in spec.get("added_tokens", [])] + [c for c in map(chr, range(1, 0x3001)) if c.isspace() and c not in " \n"]
+        vocabulary = self.tok.get_vocab()
+        self.width = np.uint16 if max(vocabulary.values()) < 1 << 16 else np.uint32
+        self.opens = np.zeros(max(vocabulary.values()) + 1, bool)
+        for t, i in vocabulary.items():
             self.opens[i] = t.startswith("Ġ")
-        self._reset()
-
-    def _reset(self):
-        self.pieces, self.words = Ragged(self.width), Ragged(self.width)
+        self.store = Store(self.width)
 
     def library(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, self.width) for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _blank_led(self, into: Ragged, names: list[str], text: str):
-        ids = self.library([text])[0]
-        first = np.flatnonzero(self.opens[ids])
-        assert len(first) == len(names)
-        into.add(names, ids, first)
-
-    def _learn(self, new: list[str]):
-        text = " ".join(new)
-        if not LATIN.fullmatch(text):
-            other = [p for p in new if not LATIN.fullmatch(p)]
-            self._blank_led(self.pieces, other, " " + " ".join(other))
-            new = [p for p in new if LATIN.fullmatch(p)]
-            if not new:
-                return
-            text = " ".join(new)
-        coded = pa.array(PRE_TOKEN.findall(" " + text)).dictionary_encode()
-        words = coded.dictionary.to_pylist()
-        number = self.words.numbers(words)
-        unknown = [words[i] for i in np.flatnonzero(number < 0).tolist()]
-        led = [w for w in unknown if w[0] == " " and w != " "]
-        if led:
-            self._blank_led(self.words, led, "".join(led))
-        bare = [w for w in unknown if w[0] != " " or w == " "]
-        if bare:
-            each = self.library(bare)
-            self.words.add(bare, np.concatenate(each), np.cumsum([0, *map(len, each[:-1])]))
-        number[number < 0] = self.words.numbers(unknown)
-        index = coded.indices.to_numpy()
-        opens = np.fromiter((w[0] == " " for w in words), bool, len(words))[index]
-        ids, ends = self.words.gather(number[index])
-        first = np.flatnonzero(opens)
-        assert len(first) == len(new)
-        self.pieces.add(new, ids, np.concatenate(([0], ends))[first])
+    def _learn(self, new: pa.Array) -> None:
+        """Adds pieces, each encoded with a blank before it; one that begins with a line end would join the white space before."""
+        lone = pc.starts_with(new, "\n")
+        if pc.any(lone).as_py():
+            names = new.filter(lone)
+            each = self.library([" " + n for n in names.to_pylist()])
+            self.store.add(names, np.concatenate(each), np.cumsum([0, *map(len, each[:-1])]))
+            new = new.filter(pc.invert(lone))
+        if len(new):
+            ids = self.library([" " + " ".join(new.to_pylist())])[0]
+            first = np.flatnonzero(self.opens[ids])
+            assert len(first) == len(new)
+            self.store.add(new, ids, first)
 
     def __call__(self, texts: list[str]) -> list[np.ndarray]:
         """The ids of each text."""
         out: list[np.ndarray | None] = [None] * len(texts)
-        plain = [i for i, t in enumerate(texts) if self.fast and " " in t and "  " not in t and t[0] != " " and t[-1] != " " and not any(s in t for s in self.special)]
+        plain = [i for i, t in enumerate(texts) if self.fast and " " in t and "  " not in t and "\n \n" not in t and t[0] != " " and t[-1] != " " and not any(s in t for s in self.apart)]
         chosen = set(plain)
         rest = [i for i in range(len(texts)) if i not in chosen]
         for i, ids in zip(rest, self.library([texts[i] for i in rest])):
             out[i] = ids
-        for a, b in groups_of([len(texts[i]) for i in plain], 6 << 20):
+        for a, b in groups_of([len(texts[i]) for i in plain], GROUP):
             group = plain[a:b]
-            if len(self.pieces.number) > STORE or len(self.words.number) > STORE:
-                self._reset()
+            if len(self.store.names) > STORE:
+                self.store.shrink(STORE // 2)
             cut = [texts[i].partition(" ") for i in group]
             heads = self.library([c[0] for c in cut])
             words = pc.split_pattern(pa.array([c[2] for c in cut], pa.large_string()), " ")
-            coded = words.flatten().dictionary_encode()
-            pieces = coded.dictionary.to_pylist()
-            number = self.pieces.numbers(pieces)
-            new = [pieces[i] for i in np.flatnonzero(number < 0).tolist()]
-            if new:
+            known = len(self.store.names)
+            # One pass of hashing: known pieces come first and keep their numbers, new ones follow.
+            coded = pa.concat_arrays([self.store.names, words.flatten()]).dictionary_encode()
+            number = coded.indices.to_numpy()[known:].astype(np.int64)
+            new = coded.dictionary.slice(known)
+            if len(new):
+                lone = pc.starts_with(new, "\n").to_numpy(zero_copy_only=False)
+                place = np.empty(len(new), np.int64)  # _learn puts the lone ones first
+                place[np.flatnonzero(lone)] = np.arange(lone.sum())
+                place[np.flatnonzero(~lone)] = lone.sum() + np.arange((~lone).sum())
                 self._learn(new)
-                number[number < 0] = self.pieces.numbers(new)
-            ids, ends = self.pieces.gather(number[coded.indices.to_numpy()])
+                fresh = number >= known
+                number[fresh] = known + place[number[fresh] - known]
+            self.store.used += np.bincount(number, minlength=len(self.store.used))
+            ids, ends = self.store.gather(number)
             cuts = np.concatenate(([0], ends))[words.offsets.to_numpy()]
             for k, i in enumerate(group):
                 out[i] = np.concatenate((heads[k], ids[cuts[k] : cuts[k + 1]]))
         return out
 
 
-@lru_cache(maxsize=2)
 def encoder(path: str) -> Encoder:
-    return Encoder(path)
+    return held(f"encoder {path}", lambda: Encoder(path))
