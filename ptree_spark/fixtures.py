@@ -136,13 +136,13 @@ def kin(spark, sf, path):
 
 
 def nests(spark, sf, path):
-    e = _table(spark, sf, "embeddings").select("vec_id", F.round(F.col("embedding")[0].cast("double"), 4).alias("x"), F.round(F.col("embedding")[1].cast("double"), 4).alias("y"), "label")
-    g = F.concat(F.lit('{"type":"Point","coordinates":['), F.col("x").cast("string"), F.lit(","), F.col("y").cast("string"), F.lit("]}"))
+    """Geometry collections within each other, up to four deep; every key stands at several depths."""
+    e = _table(spark, sf, "embeddings").select("vec_id", "label")
+    g = F.concat(F.lit('{"type":"Point","coordinates":['), F.col("vec_id").cast("string"), F.lit(","), F.col("label").cast("string"), F.lit("]}"))
     for d in range(1, 4):
         g = F.when(F.col("vec_id") % 4 >= d, F.concat(F.lit('{"type":"GeometryCollection","geometries":['), g, F.lit("]}"))).otherwise(g)
-    rec = F.concat(F.lit('{"type":"Feature","id":'), F.col("vec_id").cast("string"), F.lit(',"label":'), F.col("label").cast("string"), F.lit(',"geometry":'), g, F.lit("}"))
     n = max(1, min(64, spark.sparkContext.defaultParallelism))
-    write_json_document(e.repartitionByRange(n, "vec_id").sortWithinPartitions("vec_id").select(rec.alias("value")), path, '{"geometries": null, "features": [', "]}")
+    write_json_document(e.repartitionByRange(n, "vec_id").sortWithinPartitions("vec_id").select(g.alias("value")), path, '{"type":"GeometryCollection","geometries":[', "]}")
 
 
 def prose(spark, sf, path):

@@ -49,7 +49,7 @@ class Walker:
     def __init__(self, tree: PTree, index: StructIndex, upto: int | None = None, file: str = "", offset: int = 0, counters: Counters | None = None):
         n = len(index.code) if upto is None else upto
         self.tree, self.raw, self.file, self.offset = tree, index.raw, file, offset
-        size = len(index.raw) if upto is None or n == len(index.code) else int(index.pos[n])
+        size = len(index.raw) if upto is None else int(index.pos[n - 1]) + 1
         self.code, self.pos = [*index.code[:n].tolist(), 0], [*index.pos[:n].tolist(), size]
         self.match, self.end = [*np.minimum(index.match[:n], n).tolist(), n], [*index.end[:n].tolist(), size]
         self.n, self.size = n, size
@@ -59,7 +59,7 @@ class Walker:
     def value(self, i: int, at: int) -> tuple[int, int, int, int]:
         p = self.pos[i]
         if p > at and (gap := self.raw[at:p].strip(_BLANK)):
-            if self.code[i] == 0 and i == self.n and p == self.size:
+            if i == self.n and at > 0:
                 raise Truncated  # a plain value that may go on
             start = self.raw.index(gap, at)
             return 1, start, start + len(gap), i

@@ -153,17 +153,20 @@ def _admissible(index: StructIndex, first: int, split: Frames, given: Frames) ->
 def start_from(f: Blocks, at: int, frames: Frames, in_string: bool, split: Frames, limit: int) -> tuple[int, Frames] | None:
     """First admissible position at or behind `at`, where `frames` are open, and what is open there; None from `limit` on."""
     head = prefix(frames)
-    look = _backslashes(f, at) if in_string else b""
-    lead = head + (b'"' + look if in_string else b"")
+    lead = b'"' + _backslashes(f, at) if in_string else b""
     size = PROBE
     while True:
         body = f.read(at, size)
+        # Text before the first bracket or comma belongs to the range before: its keys are in the frames.
         index = StructIndex(lead + body, strict=False)
-        inside = np.flatnonzero(_BRACKETS[index.code] & (index.pos >= len(lead)))
-        t = _admissible(index, int(inside[0]), split, frames) if len(inside) else -1
-        if t >= 0:
-            place = at + int(index.pos[t]) + 1 - len(lead)
-            return (place, stack_at(index, t + 1)) if place < limit else None
+        marks = np.flatnonzero(_BRACKETS[index.code] & (index.pos >= len(lead)))
+        if len(marks):
+            skip = int(index.pos[marks[0]]) - len(lead)
+            index = StructIndex(head + body[skip:], strict=False)
+            t = _admissible(index, int(np.searchsorted(index.pos, len(head))), split, frames)
+            if t >= 0:
+                place = at + skip + int(index.pos[t]) + 1 - len(head)
+                return (place, stack_at(index, t + 1)) if place < limit else None
         if at + size >= f.size or at + size >= limit + (64 << 20):
             return None
         size *= 4
@@ -312,22 +315,26 @@ def apply_summary(frames: Frames, s: Summary, file: str = "") -> Frames:
 _SUMMARY = pa.schema([("file", pa.string()), ("part", pa.int32()), ("lo", pa.int64()), ("hi", pa.int64()), ("outside", pa.string()), ("inside", pa.string())])
 
 
+def both_summaries(f: Blocks, lo: int, hi: int, string_start: str = "dual") -> list[str | None]:
+    """The range's summaries if it starts outside and inside of a string; a start that makes no sense gives the error instead."""
+    both: list[str | None] = []
+    for state in (False,) if lo == 0 else (False, True):
+        try:
+            both.append(summarise_range(f, lo, hi, state).dump())
+        except ValueError as e:
+            both.append(json.dumps({"error": str(e)}))
+        if string_start == "retry" and not state and "error" not in both[0] and _plausible(f, lo, hi):
+            break
+    return [*both, None][:2]
+
+
 def _summaries(string_start: str):
     def go(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out = []
             for file, part, lo, hi in zip(*(b.column(c).to_pylist() for c in ("file", "part", "lo", "hi"))):
                 with Blocks(file) as f:
-                    both = []
-                    for state in (False,) if lo == 0 else (False, True):
-                        try:
-                            both.append(summarise_range(f, lo, hi, state).dump())
-                        except StructureError as e:
-                            both.append(json.dumps({"error": str(e)}))
-                        if string_start == "retry" and "error" not in both[-1] and state is False:
-                            if _plausible(f, lo, hi):
-                                break
-                    out.append((file, part, lo, hi, both[0], both[1] if len(both) > 1 else None))
+                    out.append((file, part, lo, hi, *both_summaries(f, lo, hi, string_start)))
             yield pa.RecordBatch.from_pylist([dict(zip(_SUMMARY.names, r)) for r in out], schema=_SUMMARY)
 
     return go

@@ -223,8 +223,8 @@ class PTreeJsonSource(DataSource):
     def reader(self, schema):
         job = self._job()
         typed = "job" not in self.options
-        if typed and set(schema.names) - {"value", "_part", "_ord"}:
-            job.objects = True
+        if typed:
+            job.objects = set(schema.names) - {"_part", "_ord"} != {"value"}
         return PTreeReader(job, typed, schema)
 
     def streamReader(self, schema):
@@ -315,7 +315,7 @@ class NewFiles(DataSourceStreamReader):
         o = self.options
         tree = tree_of(o.get("queries", "[*]"))
         fmt = o.get("format", "auto")
-        job = Job(tree, [], fmt == "lines" or fmt == "auto" and is_lines(partition.range.file, _head(partition.range.file)), self.schema_, "value" not in self.schema_.names)
+        job = Job(tree, [], fmt == "lines" or fmt == "auto" and is_lines(partition.range.file, _head(partition.range.file)), self.schema_, self.schema_.names != ["value"])
         return PTreeReader(job, True, self.schema_).read(partition)
 
 
