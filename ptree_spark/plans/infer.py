@@ -38,7 +38,7 @@ def merge_types(a: T.DataType, b: T.DataType) -> T.DataType:
     """Least upper bound; fields in order of name, so that the order of merging does not show."""
     if isinstance(a, T.StructType) and isinstance(b, T.StructType):
         mine, theirs = {f.name: f.dataType for f in a}, {f.name: f.dataType for f in b}
-        return T.StructType([T.StructField(k, merge_types(mine[k], theirs[k]) if k in mine and k in theirs else mine.get(k) or theirs[k]) for k in sorted({*mine, *theirs})])
+        return T.StructType([T.StructField(k, merge_types(mine[k], theirs[k]) if k in mine and k in theirs else mine[k] if k in mine else theirs[k]) for k in sorted({*mine, *theirs})])
     if isinstance(a, T.ArrayType) and isinstance(b, T.ArrayType):
         return T.ArrayType(merge_types(a.elementType, b.elementType))
     if a == b or isinstance(b, T.NullType):

@@ -443,7 +443,7 @@ def plan_speculative(spark: SparkSession, files: list[tuple[str, int]], tree: PT
     cuts, split = cut_ranges(files, size), tree.split_frames
     anchors = {}
     for name, n in files:
-        if n > size:
+        if n > size and not name.endswith(".gz"):
             with Blocks(name) as f:
                 anchors[name] = pick_anchor_keys(key_census(f.read(0, head)), tree)
                 if not anchors[name]:
