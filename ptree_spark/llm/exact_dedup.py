@@ -22,6 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ptree_spark.llm.bytehash import small
 from ptree_spark.shipping import materialise, ship
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -30,7 +31,7 @@ _RUN = "lane int, run long, digest binary, verify long, n_bytes long, keep_id lo
 
 def _digests(lower_ascii: bool):
     def go(batches):
-        for b in batches:
+        for b in small(batches):
             texts = b.column("text").cast(pa.large_binary()).to_pylist()
             raw = [(t or b"").lower() if lower_ascii else (t or b"") for t in texts]
             yield pa.record_batch(
@@ -60,7 +61,7 @@ def _first_runs(lanes: int, largest: bool):
 
         run = TaskContext.get().partitionId()
         held: list[pd.DataFrame] = []
-        for b in batches:
+        for b in small(batches):
             t = b.select(["digest", "verify", "n_bytes"]).to_pandas()
             t["keep_id"] = b.column("id").to_pandas().astype("Int64")
             t["n"] = 1

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ptree_spark.llm.bytehash import Rolling, combine, groups_of, joined
+from ptree_spark.llm.bytehash import Rolling, combine, groups_of, joined, small
 from ptree_spark.shipping import materialise, ship
 
 BUCKETS = 1 << 14
@@ -52,7 +52,7 @@ def _texts(b: pa.RecordBatch):
 
 def _count(batches):
     total = np.zeros((2, BUCKETS), np.int64)
-    for b in batches:
+    for b in small(batches):
         target = np.array([x == 1 for x in b.column("label").to_pylist()], bool)
         for i, j, texts in _texts(b):
             bucket, who = ngram_buckets(texts)
@@ -64,7 +64,7 @@ def _count(batches):
 
 def _weigh(ratio: np.ndarray):
     def go(batches):
-        for b in batches:
+        for b in small(batches):
             out = []
             for _, _, texts in _texts(b):
                 bucket, who = ngram_buckets(texts)

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ptree_spark.llm.bytehash import Rolling, groups_of, mix
+from ptree_spark.llm.bytehash import Rolling, groups_of, mix, small
 from ptree_spark.shipping import materialise, ship
 
 GRAM = 64
@@ -72,7 +72,7 @@ def anchor_blocks(units: list[tuple[bytes, int]], least: int) -> tuple[np.ndarra
 
 def _anchors(least: int):
     def go(batches):
-        for b in batches:
+        for b in small(batches):
             units, where = [], []
             for i, t in enumerate(b.column("text").cast(pa.large_binary()).to_pylist()):
                 t = t or b""
@@ -231,7 +231,7 @@ def _shard(least: int):
 
     def go(batches):
         held, size, key, last = [], 0, None, None
-        for b in batches:
+        for b in small(batches):
             for r in zip(*(b.column(c).to_pylist() for c in ("h", "salt", "salts", "d", "times", "block"))):
                 if (r[0], r[1], r[3]) == last:
                     continue  # the same block through a repeated row
@@ -281,7 +281,7 @@ def _merge(t: pa.Table) -> pa.Table:
 
 def _cut_blocks(least: int):
     def go(batches):
-        for b in batches:
+        for b in small(batches):
             out = {c: [] for c in ("h", "salt", "salts", "d", "times", "block")}
             for t, refs in zip(b.column("text").cast(pa.large_binary()).to_pylist(), b.column("refs").to_pylist()):
                 for r in refs:
@@ -306,7 +306,7 @@ def union(spans: list[tuple[int, int]]) -> list[list[int]]:
 
 
 def _cut_out(batches):
-    for b in batches:
+    for b in small(batches):
         n, gone, count, sha, kept = [], [], [], [], []
         for t, spans in zip(b.column("text").cast(pa.large_binary()).to_pylist(), b.column("spans").to_pylist()):
             t = t or b""

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ptree_spark.llm.bytehash import Rolling, groups_of, joined
+from ptree_spark.llm.bytehash import Rolling, groups_of, joined, small
 from ptree_spark.shipping import materialise, ship
 
 SIZES = (4, 5, 6, 7)
@@ -56,7 +56,7 @@ def pairs(texts: list[bytes], slot: np.ndarray | None = None) -> tuple[np.ndarra
 
 def _frequencies(batches):
     total = np.zeros((2, 1 << BITS), np.int32)
-    for b in batches:
+    for b in small(batches):
         y = np.array(b.column("label").to_pylist(), np.int64)
         for i, j, texts in _texts(b):
             who, w = pairs(texts)
@@ -70,7 +70,7 @@ def _frequencies(batches):
 
 def _selected(slot: np.ndarray):
     def go(batches):
-        for b in batches:
+        for b in small(batches):
             for i, j, texts in _texts(b):
                 who, w = pairs(texts, slot)
                 cut = np.searchsorted(who, np.arange(len(texts) + 1))
@@ -81,7 +81,7 @@ def _selected(slot: np.ndarray):
 
 def _score(slot: np.ndarray, weight: np.ndarray, bias: float):
     def go(batches):
-        for b in batches:
+        for b in small(batches):
             out = []
             for _, _, texts in _texts(b):
                 who, w = pairs(texts, slot)
