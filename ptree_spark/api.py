@@ -51,7 +51,7 @@ class JsonScan:
         self.speculated = False
         self._plan: list[ranges.Range] | None = None
         self._schema: T.StructType | None = None
-        self.objects, self._checked = True, False
+        self.objects, self._checked, self.ranges_pruned = True, False, 0
         if self.o["missing"] == "drop":
             _demand(self.tree)
 
@@ -86,7 +86,28 @@ class JsonScan:
             return self._pruned(full())
 
     def _pruned(self, plan):
-        return ranges.prune_ranges(plan, self.tree) if self.o["pruneRanges"] else plan
+        if not self.o["pruneRanges"]:
+            return plan
+        left = ranges.prune_ranges(plan, self.tree)
+        self.ranges_pruned = len(plan) - len(left)
+        return left
+
+    def notes(self) -> list[str]:
+        """What limits parallel reading of these files by this query."""
+        out = []
+        large = [f for f, n in self.files if n > int(self.o["rangeBytes"])]
+        if large and not self.line_format and not self.tree.split_frames:
+            out.append("rows or filters at the root leave no place to cut: one range for each file")
+        if packed := [f for f in large if f.endswith(".gz")]:
+            out.append(f"{len(packed)} compressed files are one range each")
+        whole = [r for r in self.plan if r.stop - r.start > 4 * int(self.o["rangeBytes"])]
+        if whole and not packed:
+            out.append(f"{len(whole)} ranges are long: their records are, or anchors are rare")
+        return out
+
+    def speculation(self) -> dict[str, int]:
+        """Ranges, and how many of their starts do not hold against the text."""
+        return {"ranges": len(self.plan), "wrong": self.verify().count()}
 
     def plan_frame(self) -> DataFrame:
         return ranges.plan_frame(self.spark, self.plan)
@@ -144,7 +165,7 @@ class JsonScan:
 
     # Reading
     def _job(self, tree: PTree, plan) -> Job:
-        return Job(tree, plan, self.line_format, self._schema, self.objects, bool(self.o["order"]), self.meter)
+        return Job(tree, plan, self.line_format, self._schema, self.objects, bool(self.o["order"]), self.meter, self.o["mode"] == "strict")
 
     def records(self, tree: PTree | None = None) -> DataFrame:
         """rec (text), _part, _ord of every record."""
@@ -194,10 +215,10 @@ class JsonScan:
 
     def explain(self) -> str:
         kinds = Counter(r.file for r in self.plan)
-        return f"{self.tree.explain()}\nranges: {sum(kinds.values())} in {len(kinds)} files{', speculated' if self.speculated else ''}\n{self.schema.simpleString()}"
+        return f"{self.tree.explain()}\nranges: {sum(kinds.values())} in {len(kinds)} files{', speculated' if self.speculated else ''}\n{self.schema.simpleString()}" + "".join(f"\nnote: {n}" for n in self.notes())
 
     def measures(self) -> dict:
-        return self.stages.report() | {"footprint": footprint(self.tree, self.plan), "row_bytes": infer.estimate_row_bytes(self.schema), "counters": dict(self.meter.value)}
+        return self.stages.report() | {"footprint": footprint(self.tree, self.plan), "row_bytes": infer.estimate_row_bytes(self.schema), "counters": dict(self.meter.value) | {"ranges_pruned": self.ranges_pruned}}
 
 
 def _vars(e):

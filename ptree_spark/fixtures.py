@@ -161,8 +161,14 @@ MAKERS = {
 }
 
 
-def base_dir() -> str:
-    return os.environ.get("PTREE_FIXTURES", os.path.join(tempfile.gettempdir(), "ptree_fixtures"))
+def base_dir(spark: SparkSession) -> str:
+    """The shared folder of the session if it has one, else a temporary folder of this machine (tests)."""
+    shared = spark.conf.get("spark.checkpoint.dir", None)
+    if shared is None:
+        return os.environ.get("PTREE_FIXTURES", os.path.join(tempfile.gettempdir(), "ptree_fixtures"))
+    if "://" in shared and not shared.startswith("file://"):
+        raise ValueError(f"derived documents need a folder that is mounted: {shared}")
+    return os.path.join(shared.removeprefix("file://").removeprefix("file:"), "ptree_fixtures")
 
 
 def document(spark: SparkSession, sf_dir: str, name: str) -> str:
@@ -172,7 +178,7 @@ def document(spark: SparkSession, sf_dir: str, name: str) -> str:
     seen = [sf, inspect.getsource(sys.modules[__name__])]
     if os.path.isdir(sf):
         seen += [f"{x}:{os.path.getsize(os.path.join(sf, x))}" for x in sorted(os.listdir(sf))]
-    folder = os.path.join(base_dir(), hashlib.sha1("|".join(seen).encode()).hexdigest()[:12])
+    folder = os.path.join(base_dir(spark), hashlib.sha1("|".join(seen).encode()).hexdigest()[:12])
     path = os.path.join(folder, name)
     if not os.path.exists(path):
         os.makedirs(folder, exist_ok=True)

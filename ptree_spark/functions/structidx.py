@@ -75,7 +75,19 @@ class StructIndex:
                 if wrong.any():
                     raise StructureError("closing bracket of the wrong kind", file, offset + int(self.pos[b[pair][wrong]].min()))
 
-    def lists(self) -> tuple[list[int], list[int], list[int], list[int]]:
-        """code, pos, match and end as lists with a closing entry, for walking."""
-        n, size = len(self.code), len(self.raw)
-        return [*self.code.tolist(), 0], [*self.pos.tolist(), size], [*self.match.tolist(), n], [*self.end.tolist(), size]
+    def missing_commas(self) -> np.ndarray:
+        """Positions of keys and values that should have a comma before them."""
+        prev, now = self.code[:-1], self.code[1:]
+        key = (now == QUOTE) & (np.append(now[1:], 0) == COLON)
+        value = ((now == QUOTE) & ~key) | (now == OPEN_OBJ) | (now == OPEN_ARR)
+        ended = (prev == CLOSE_OBJ) | (prev == CLOSE_ARR) | (prev == QUOTE)
+        return self.pos[1:][(key & (prev != COMMA) & (prev != OPEN_OBJ)) | (value & ended)]
+
+
+def indexed(raw: bytes, **where) -> StructIndex:
+    """Index of a buffer, with missing commas put in."""
+    index = StructIndex(raw, **where)
+    gaps = index.missing_commas()
+    if len(gaps) == 0:
+        return index
+    return StructIndex(np.insert(np.frombuffer(raw, np.uint8), gaps, COMMA).tobytes(), **where)

@@ -13,7 +13,7 @@ from collections.abc import Iterator
 import numpy as np
 
 from ptree_spark.errors import StructureError
-from ptree_spark.functions.structidx import CLOSE_ARR, CLOSE_OBJ, COLON, COMMA, OPEN_ARR, OPEN_OBJ, QUOTE, StructIndex
+from ptree_spark.functions.structidx import CLOSE_ARR, CLOSE_OBJ, COLON, COMMA, OPEN_ARR, OPEN_OBJ, QUOTE, StructIndex, indexed
 from ptree_spark.plans.ptree import Node, PTree
 
 Frames = tuple[tuple[str, str | None], ...]
@@ -313,7 +313,7 @@ def key_before(index: StructIndex, token: int) -> str | None:
 def local_rows(raw: bytes, tree: PTree, counters: Counters | None = None) -> list[bytes]:
     """All records of a document in memory."""
     raw = raw.removeprefix(b"\xef\xbb\xbf")
-    index = StructIndex(raw)
+    index = indexed(raw)
     if len(index.depth) and index.depth.min() < 0:
         raise StructureError("closing bracket without an open one", "", int(index.pos[np.argmax(index.depth < 0)]))
     return list(Walker(tree, index, counters=counters).rows())

@@ -333,6 +333,30 @@ def variant_get(spark, sf):
     return events(spark, sf).select("event_id", F.variant_get(F.parse_json("props"), "$.k", "long").alias("k"))
 
 
+@op("SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, 2 AS n FROM events")
+def json_tuple(spark, sf):
+    e = events(spark, sf).select("event_id", F.json_tuple("props", "k").alias("k"), F.to_json(F.array("event_id", "user_id")).alias("a"))
+    return e.select("event_id", F.col("k").cast("long").alias("k"), F.json_array_length("a").alias("n"))
+
+
+@op("SELECT 'STRUCT<k: BIGINT>' AS s")
+def schema_of_json(spark, sf):
+    one = events(spark, sf).select("props").first()[0]
+    return spark.range(1).select(F.schema_of_json(F.lit(one)).alias("s"))
+
+
+@op(_PER.format("coalesce(string_agg(CAST(l_linenumber * 2 AS VARCHAR), ',' ORDER BY l_linenumber), '')"))
+def array_funcs(spark, sf):
+    """Sorted line numbers of a product's offers, each added to itself."""
+    nums = F.array_sort(F.transform("offers", lambda o: o["lineNo"]))
+    return _offers(spark, sf).select("id", F.array_join(F.zip_with(nums, nums, lambda a, b: a + b), ",").alias("v"))
+
+
+@op(f"SELECT order_key FROM ({O}) ORDER BY day, order_key")
+def global_sort(spark, sf):
+    return orders(spark, sf).orderBy("day", "order_key").select("order_key")
+
+
 @op(f"SELECT id, upper(name) AS u, length(name) AS n, substr(brand, 1, 3) AS s, replace(kind, 'A', 'a') AS r, lpad(CAST(id AS VARCHAR), 8, '0') AS p FROM ({P})")
 def string_funcs(spark, sf):
     return products(spark, sf).select("id", F.upper("name").alias("u"), F.length("name").cast("long").alias("n"), F.substring("brand", 1, 3).alias("s"), F.replace("kind", F.lit("A"), F.lit("a")).alias("r"), F.lpad(F.col("id").cast("string"), 8, "0").alias("p"))

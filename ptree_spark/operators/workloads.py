@@ -212,6 +212,31 @@ def w20_schema(spark, sf):
     return spark.createDataFrame(rows, "variant string, row_bytes long")
 
 
+_BROKEN = """SELECT * FROM (VALUES ('cut tail', 49, 1225), ('extra closer', 0, 0), ('missing commas', 50, 1275), ('number for string', 50, 1275), ('string for number', 50, 1275), ('wrong closer', 0, 0)) t(mutation, n, ids)"""
+
+
+@query(_BROKEN)
+def w21_malformed(spark, sf):
+    """Fifty records, broken in stated ways: what is lost is the unfinished record, or everything if brackets do not match."""
+    recs = [f'{{"id": {i}, "name": "n{i}", "x": {i}.5}}' for i in range(1, 51)]
+    good = '{"p": [' + ", ".join(recs) + "]}"
+    docs = {
+        "missing commas": good.replace("}, {", "} {").replace(', "name"', ' "name"'), "cut tail": good[:-9], "wrong closer": good[:-2] + "}}", "extra closer": good + "]",
+        "number for string": good.replace('"n7"', "7"), "string for number": good.replace('{"id": 7,', '{"id": "7",'),
+    }
+    d = spark.createDataFrame(sorted(docs.items()), "mutation string, doc string")
+    rows = api.from_docs(d, "doc", "$.p[*]", keep=["mutation"], schema="id long, name string, x double")
+    n = rows.where("name is not null and x is not null").groupBy("mutation").agg(F.count("*").alias("n"), F.sum("id").alias("ids"))
+    return d.select("mutation").join(n, "mutation", "left").select("mutation", F.coalesce("n", F.lit(0)).cast("int").alias("n"), F.coalesce("ids", F.lit(0)).cast("int").alias("ids"))
+
+
+@query("SELECT 0 AS wrong, true AS several")
+def speculation_outcome(spark, sf):
+    s = scan(spark, sf, "ledger.json", "[*]", partitioner="speculative", rangeBytes=1 << 15)
+    r = s.speculation()
+    return spark.createDataFrame([(r["wrong"], r["ranges"] > 1)], "wrong int, several boolean")
+
+
 @query("SELECT CAST(json_extract(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1")
 def props_k_hist(spark, sf):
     """Documents held in a column."""

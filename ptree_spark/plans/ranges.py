@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ptree_spark.errors import SpeculationError, StructureError
-from ptree_spark.functions.structidx import CLOSE_ARR, CLOSE_OBJ, COLON, COMMA, OPEN_ARR, OPEN_OBJ, QUOTE, StructIndex
+from ptree_spark.functions.structidx import CLOSE_ARR, CLOSE_OBJ, COLON, COMMA, OPEN_ARR, OPEN_OBJ, QUOTE, StructIndex, indexed
 from ptree_spark.functions.walker import Counters, Frames, Walker, key_before, plain_key, prefix, quoted, stack_at
 from ptree_spark.plans.ptree import PTree
 from ptree_spark.sources.files import Blocks, list_files
@@ -499,7 +499,8 @@ def range_rows(r: Range, tree: PTree, counters: Counters | None = None, block: i
             body = rest + f.read(at, min(step, stop - at))
             at = min(at + step, stop)
             lead = prefix(frames)
-            index = StructIndex(lead + body, file=r.file, offset=at - len(body) - len(lead))
+            index = indexed(lead + body, file=r.file, offset=at - len(body) - len(lead))
+            body = index.raw[len(lead) :]
             if len(index.depth) and int(index.depth.min()) < 0:
                 t = int(np.argmax(index.depth < 0))
                 raise StructureError("closing bracket without an open one", r.file, at - len(body) - len(lead) + int(index.pos[t]))

@@ -12,12 +12,16 @@ from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+_BATCH = "spark.sql.execution.arrow.maxBytesPerBatch"
 _SHIPPED = "_ptree_spark_shipped"
 
 
 def ship(spark: SparkSession) -> None:
-    """Send a zip of the package to the workers, once per SparkContext."""
+    """Send a zip of the package to the workers, once per SparkContext, and bound the batches that go to Python: rows here
+    are whole texts, and a batch is held several times over on its way."""
     sc = spark.sparkContext
+    if spark.conf.get(_BATCH, "67108864b") == "67108864b":
+        spark.conf.set(_BATCH, "8m")
     if getattr(sc, _SHIPPED, False):
         return
     top = Path(__file__).resolve().parent

@@ -39,6 +39,12 @@ def list_files(paths: str | list[str]) -> list[tuple[str, int]]:
     return sorted(out)
 
 
+def changed(path: str) -> int:
+    """Time of a file's last change, in nanoseconds."""
+    files, name = _fs(path)
+    return files.get_file_info(name).mtime_ns or 0
+
+
 @contextmanager
 def open_input(path: str):
     files, name = _fs(path)

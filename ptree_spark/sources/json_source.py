@@ -11,7 +11,7 @@ import json
 import pickle
 import uuid
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, replace
 
 import pyarrow as pa
 from pyspark import cloudpickle
@@ -20,13 +20,13 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStrea
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from ptree_spark.errors import PathError, SpeculationError, StructureError
-from ptree_spark.functions.structidx import StructIndex
+from ptree_spark.functions.structidx import StructIndex, indexed
 from ptree_spark.functions.walker import Counters, Walker
 from ptree_spark.plans import infer
 from ptree_spark.plans.predicate import Compare, Const, Member, Not, Var, guarded
 from ptree_spark.plans.ptree import PTree, tree_of
-from ptree_spark.plans.ranges import RANGE_BYTES, Range, cut_ranges, key_census, pick_anchor_keys, range_rows, speculate
-from ptree_spark.sources.files import Blocks, _fs, lines, list_files
+from ptree_spark.plans.ranges import RANGE_BYTES, Range, cut_ranges, frames_text, key_census, pick_anchor_keys, range_rows, speculate
+from ptree_spark.sources.files import Blocks, _fs, changed, lines, list_files
 
 TEXT_SCHEMA = T.StructType([T.StructField("rec", T.StringType()), T.StructField("_part", T.LongType()), T.StructField("_ord", T.LongType())])
 BATCH_BYTES, BATCH_ROWS = 8 << 20, 10_000
@@ -43,7 +43,7 @@ class Job:
     objects: bool = True
     order: bool = False
     meter: object = None
-    options: dict = field(default_factory=dict)
+    strict: bool = False
 
 
 def save_job(job: Job, path: str) -> None:
@@ -66,9 +66,9 @@ def line_tree(tree: PTree) -> PTree:
     return PTree(tree.root.elem, tree.path[1:])
 
 
-def line_rows(file: str, lo: int, hi: int, tree: PTree, counters: Counters) -> Iterator[bytes]:
+def line_rows(file: str, lo: int, hi: int, tree: PTree, counters: Counters, strict: bool = False) -> Iterator[bytes]:
     """Records of the lines that start in a range. A block of lines is walked as one array without commas; lines that do not parse
-    alone cost only themselves."""
+    alone cost only themselves, or are errors if strict."""
     from ptree_spark.plans.ptree import Node
 
     whole = PTree(Node(elem=tree.root), [("array", None), *tree.path])
@@ -76,15 +76,17 @@ def line_rows(file: str, lo: int, hi: int, tree: PTree, counters: Counters) -> I
         counters.add("bytes", len(block))
         text = b"[" + block
         try:
-            index = StructIndex(text, file=file, offset=at - 1)
+            index = StructIndex(text, file=file, offset=at - 1)  # lines stand without commas between them
             if len(index.depth) and (index.depth < 1).any() or not _lines_closed(index, text):
                 raise StructureError("line", file, at)
             yield from Walker(whole, index, file=file, offset=at - 1, counters=counters).rows()
         except StructureError:
+            if strict:
+                raise
             for line in block.split(b"\n"):
                 try:
                     if line.strip():
-                        index = StructIndex(line, file=file, offset=at)
+                        index = indexed(line, file=file, offset=at)
                         rows = list(Walker(tree, index, file=file, offset=at, counters=counters).rows())
                         yield from rows
                 except StructureError:
@@ -102,11 +104,20 @@ def _lines_closed(index: StructIndex, text: bytes) -> bool:
 
 def job_rows(job: Job, r: Range, counters: Counters) -> Iterator[bytes]:
     if job.line_format:
-        yield from line_rows(r.file, r.start, r.stop, line_tree(job.tree), counters)
+        yield from line_rows(r.file, r.start, r.stop, line_tree(job.tree), counters, job.strict)
     else:
         for x in range_rows(r, job.tree, counters):
             if not isinstance(x, tuple):
                 yield x
+            elif x and job.strict and _ends_file(r):
+                raise StructureError(f"the document ends with open brackets: {frames_text(x)}", r.file, r.stop)
+        if job.strict and counters.get("duplicate_keys"):
+            raise StructureError(f"{counters['duplicate_keys']} repeated keys", r.file, r.start)
+
+
+def _ends_file(r: Range) -> bool:
+    with Blocks(r.file) as f:
+        return r.stop >= f.size or r.file.endswith(".gz")
 
 
 class RangePartition(InputPartition):
@@ -147,6 +158,10 @@ class PTreeReader(DataSourceReader):
     def __init__(self, job: Job, typed: bool, schema: T.StructType):
         self.job, self.typed, self.schema = job, typed, schema
 
+    def __getstate__(self):
+        """What goes to tasks: each gets its own range with its partition, so the plan stays behind."""
+        return self.__dict__ | {"job": replace(self.job, plan=[])}
+
     def pushFilters(self, filters):
         filters = list(filters)
         if self.typed and self.job.objects:
@@ -203,6 +218,9 @@ class PTreeJsonSource(DataSource):
     def name(cls):
         return "ptree_json"
 
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k != "_planned"}
+
     def _job(self) -> Job:
         if not hasattr(self, "_planned"):
             o = self.options
@@ -287,14 +305,15 @@ def _head(path: str, n: int = 1 << 16) -> bytes:
 
 
 class NewFiles(DataSourceStreamReader):
-    """A stream of files: each batch holds the files that were not there before; a file is read whole, as ranges."""
+    """A stream of files: each batch holds the files that were not there before, by time of change; a file is read whole, as ranges."""
 
     def __init__(self, options, schema):
         self.options, self.schema_ = dict(options), schema
 
     def _files(self):
         o = self.options
-        return [f for f, _ in list_files(json.loads(o["paths"]) if "paths" in o else [o["path"]])]
+        found = [f for f, _ in list_files(json.loads(o["paths"]) if "paths" in o else [o["path"]])]
+        return sorted(found, key=lambda f: (changed(f), f))
 
     def initialOffset(self):
         return {"files": "0"}

@@ -180,6 +180,29 @@ def test_schema_sizes_fall(spark):
     assert rows["everything"] > rows["filtered"] and rows["everything"] > rows["lazy"] and rows["everything"] > rows["paths"]
 
 
+def test_tasks_do_not_carry_the_plan(spark, sf):
+    from pyspark import cloudpickle
+
+    from ptree_spark.sources.json_source import TEXT_SCHEMA, Job, PTreeReader
+
+    s = api.open(spark, fixtures.document(spark, sf, "catalog.json"), "$.products[*]", rangeBytes=1 << 12)
+    reader = PTreeReader(Job(s.tree, s.plan * 100), False, TEXT_SCHEMA)
+    assert len(reader.partitions()) == 100 * len(s.plan) and len(cloudpickle.dumps(reader)) < 20_000
+
+
+def test_strict_mode(spark, tmp_path):
+    for name, text in (("cut.json", '{"r": [{"x": 1}, {"x": 2}'), ("twice.json", '{"r": [{"x": 1, "x": 2, "y": 1}]}')):
+        p = put(tmp_path, text, name)
+        assert api.open(spark, p, "$.r[*].x;$.r[*].y", schema="x long, y long").to_df().count() >= 1
+        with pytest.raises(Exception, match="open brackets|repeated keys"):
+            api.open(spark, p, "$.r[*].x;$.r[*].y", schema="x long, y long", mode="strict").to_df().collect()
+
+
+def test_notes(spark, tmp_path):
+    p = put(tmp_path, {"a": list(range(500))})
+    assert "no place to cut" in api.open(spark, p, "$", rangeBytes=100, partitioner="none").notes()[0]
+
+
 def test_footprint_is_small(spark, sf):
     s = api.open(spark, fixtures.document(spark, sf, "catalog.json"), "$.products[*]", rangeBytes=10_000)
     assert s.measures()["footprint"] < 300_000 and "ranges:" in s.explain()

@@ -65,7 +65,7 @@ def test_early_stop_and_counts():
 
 
 def test_permissive():
-    assert local_rows(b'[1 2, 3 "x" {"a":1 "b":2} {"a":3}]', tree_of("[*]")) == [b"1", b"2", b"3", b'"x"', b'{"a":1 "b":2}', b'{"a":3}']
+    assert local_rows(b'[1 2, 3 "x" {"a":1 "b":2} {"a":3}]', tree_of("[*]")) == [b"1", b"2", b"3", b'"x"', b'{"a":1 ,"b":2}', b'{"a":3}']
     assert local_rows(b'[{"a":1 "b":2}]', tree_of("[*].a;[*].b")) == [b'{"a":1,"b":2}']
     assert local_rows(b"\xef\xbb\xbf[1]", tree_of("[*]")) == [b"1"]
     assert local_rows(b"", tree_of("[*]")) == [] and local_rows(b"7", tree_of("$.a")) == []
