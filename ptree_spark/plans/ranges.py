@@ -150,18 +150,21 @@ def _admissible(index: StructIndex, first: int, split: Frames, given: Frames) ->
     return int(hit[0]) if len(hit) else -1
 
 
-def start_from(f: Blocks, at: int, frames: Frames, in_string: bool, split: Frames, limit: int) -> tuple[int, Frames] | None:
-    """First admissible position at or behind `at`, where `frames` are open, and what is open there; None from `limit` on."""
+def start_from(f: Blocks, at: int, frames: Frames, in_string: bool, split: Frames, limit: int, at_key: bool = False) -> tuple[int, Frames] | None:
+    """First admissible position at or behind `at`, where `frames` are open, and what is open there; None from `limit` on.
+
+    at_key: a key of the innermost frame begins at `at`. Otherwise text before the first bracket or comma belongs to the range before,
+    whose keys are in the frames."""
     head = prefix(frames)
     lead = b'"' + _backslashes(f, at) if in_string else b""
     size = PROBE
     while True:
-        body = f.read(at, size)
-        # Text before the first bracket or comma belongs to the range before: its keys are in the frames.
-        index = StructIndex(lead + body, strict=False)
-        marks = np.flatnonzero(_BRACKETS[index.code] & (index.pos >= len(lead)))
-        if len(marks):
-            skip = int(index.pos[marks[0]]) - len(lead)
+        body, skip = f.read(at, size), 0
+        if not at_key:
+            index = StructIndex(lead + body, strict=False)
+            marks = np.flatnonzero(_BRACKETS[index.code] & (index.pos >= len(lead)))
+            skip = int(index.pos[marks[0]]) - len(lead) if len(marks) else len(body)
+        if skip < len(body):
             index = StructIndex(head + body[skip:], strict=False)
             t = _admissible(index, int(np.searchsorted(index.pos, len(head))), split, frames)
             if t >= 0:
@@ -191,7 +194,7 @@ def speculate(f: Blocks, lo: int, hi: int, anchors: dict[str, Frames], split: Fr
         body = f.read(lo, size)
         for m in find.finditer(body, done):
             k = m[1].decode()
-            got = start_from(f, lo + m.start(), anchors[k], False, split, hi)
+            got = start_from(f, lo + m.start(), anchors[k], False, split, hi, at_key=True)
             if got:
                 found.append((*got, k))
             elif votes == 1:
@@ -469,11 +472,13 @@ def plan_full(spark: SparkSession, files: list[tuple[str, int]], tree: PTree, si
 
 
 def prune_ranges(plan: list[Range], tree: PTree) -> list[Range]:
-    """Drops ranges that start in a part of the document that no path leads to, and do not leave it."""
+    """Drops ranges that start in a part of the document that no path leads to, and do not leave it. Only parts that stand once in a
+    document count, those below objects alone: there one path is one place."""
     out = []
     for r, nxt in zip(plan, [*plan[1:], None]):
         away = next((i for i, ((k, key), (sk, skey)) in enumerate(zip(r.frames[:-1], tree.split_frames)) if k != sk or (skey is not None and key != skey)), None)
-        stays = away is not None and nxt is not None and nxt.file == r.file and nxt.frames[: away + 1] == r.frames[: away + 1]
+        once = away is not None and all(kind == "{" for kind, _ in r.frames[: away + 1])
+        stays = once and nxt is not None and nxt.file == r.file and len(nxt.frames) > away + 1 and nxt.frames[: away + 1] == r.frames[: away + 1]
         if not stays:
             out.append(r)
     return out

@@ -93,14 +93,14 @@ def test_census_and_anchors(tmp_path):
 
 @pytest.mark.parametrize("votes", [1, 3])
 def test_speculation_is_right_on_regular_documents(tmp_path, votes):
-    doc = {"total": 1, "products": [{"id": i, "name": f'n"{i}', "loc": [{"city": "c" * (i % 7)}], "o": {"id": 5}} for i in range(300)], "footer": {"n": 1}}
+    doc = {"total": 1, "products": [{"id": i, "name": f'n"{i}', "loc": [{"city": "c" * (i % 7)}], "o": {"id": 5}, "offers": [{"cost": i, "delivery": {"day": i, "ship": "s"}}] * (i % 9)} for i in range(300)], "footer": {"n": 1}}
     path = str(tmp_path / "d.json")
     raw = json.dumps(doc).encode()
     with open(path, "wb") as f:
         f.write(raw)
-    for q in ("$.products[*]", "$.products[*].loc[*]"):
+    for q in ("$.products[*]", "$.products[*].loc[*]", "$.products[*].offers[*].delivery", "$.products[*].id"):
         tree = tree_of(q)
-        anchors = pick_anchor_keys(key_census(raw[:2000]), tree)
+        anchors = pick_anchor_keys(key_census(raw[:6000]), tree)
         with Blocks(path) as f:
             starts = [(0, ())] + [g[:2] for lo in range(700, len(raw), 700) if (g := speculate(f, lo, min(lo + 700, len(raw)), anchors, tree.split_frames, votes))]
         plan = [Range(path, i, s, e, fr) for i, ((s, fr), e) in enumerate(zip(starts, [s[0] for s in starts[1:]] + [len(raw)]))]
@@ -108,6 +108,20 @@ def test_speculation_is_right_on_regular_documents(tmp_path, votes):
         assert all(end_frames(a, tree) == b.frames for a, b in zip(plan, plan[1:]))
 
 
+def test_pruning_keeps_equal_paths_of_other_records(tmp_path):
+    """Inside another record's part of the same name is not the same place; a part of the root is."""
+    doc = {"other": [{"x": "y" * 30}] * 40, "p": [{"a": [{"v": i}], "b": [{"w": "z" * 50}] * 6} for i in range(40)]}
+    path = str(tmp_path / "d.json")
+    raw = json.dumps(doc).encode()
+    with open(path, "wb") as f:
+        f.write(raw)
+    tree = tree_of("$.p[*].a[*]")
+    plan = full_plan(path, tree, 150)
+    left = prune_ranges(plan, tree)
+    assert rows_of(left, tree) == local_rows(raw, tree) and len(local_rows(raw, tree)) == 40
+    assert 0 < len(plan) - len(left) <= 1 + 40 * 40 // 150
+
+
 def test_lines_of_ranges(tmp_path):
     text = b"".join(b"%d" % i * (i % 5 + 1) + b"\n" for i in range(40)) + b"last"
     p = str(tmp_path / "x.jsonl")
