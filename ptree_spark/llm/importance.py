@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, combine, groups_of, joined, small
+from ptree_spark.llm.sampling import least_hashed
 from ptree_spark.shipping import materialise, ship
 
 BUCKETS = 1 << 14
@@ -114,7 +115,7 @@ def resample(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text
     ship(spark)
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("doc_id", "text"))
     known = labels.select(F.col(id_col).cast("long").alias("lid"), F.col(label_col).cast("int").alias("label")).dropna().dropDuplicates(["lid"])
-    known = materialise(known.orderBy(F.xxhash64("lid", F.lit(seed))).limit(labelled), "labels")
+    known = materialise(least_hashed(known, labelled, "lid", seed=seed), "labels")
     seen = own.join(F.broadcast(known), own.doc_id == known.lid, "left").select("text", "label")
     counts = seen.mapInArrow(_count, "bucket int, raw long, target long").groupBy("bucket").agg(F.sum("raw"), F.sum("target")).collect()
     raw, target = np.ones(BUCKETS), np.ones(BUCKETS)

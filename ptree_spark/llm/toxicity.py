@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, joined, small
+from ptree_spark.llm.sampling import least_hashed
 from ptree_spark.shipping import materialise, ship
 
 SIZES = (4, 5, 6, 7)
@@ -114,7 +115,7 @@ def fit_and_score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id",
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     held = lambda c: F.coalesce(F.pmod(F.crc32(F.col(c).cast("string")), F.lit(4)) == 2, F.lit(False))
     known = labels.select(F.col(id_col).cast("long").alias("lid"), F.col(label_col).cast("int").alias("label")).dropna().where(~held("lid")).where("label in (0, 1)").dropDuplicates(["lid"])
-    known = materialise(known.orderBy(F.xxhash64("lid", F.lit(seed))).limit(labelled), "labels")
+    known = materialise(least_hashed(known, labelled, "lid", seed=seed), "labels")
     train = materialise(own.join(F.broadcast(known), own.doc_id == known.lid).select("text", "label"), "labelled-texts")
     size = {r.label: r.n for r in train.groupBy("label").agg(F.count("*").alias("n")).collect()}
     n0, n1 = size.get(0, 0), size.get(1, 0)

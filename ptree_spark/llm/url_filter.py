@@ -19,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ptree_spark.llm.sampling import least_hashed
 from ptree_spark.shipping import materialise, ship
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -150,7 +151,7 @@ def filter_urls(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "ur
         known = own.where("host <> ''").withColumn("bad", bad.cast("int"))
     else:
         known = own.join(labels.select(F.col("url").alias("lu"), F.col("bad").cast("int").alias("bad")).dropna(), F.col("url") == F.col("lu"))
-    known = known.select("url", "host", "path", "bad").distinct().orderBy(F.xxhash64("url")).limit(labelled).toPandas()
+    known = materialise(least_hashed(known.select("url", "host", "path", "bad"), labelled, "url"), "labelled-urls").toPandas()
     trees, rates, base = None, {}, 0.0
     if known["bad"].nunique() == 2:
         y = known["bad"].to_numpy(float)
