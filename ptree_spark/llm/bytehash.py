@@ -6,7 +6,10 @@ T[byte] * M**position; so every window costs two look-ups whatever its length.
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
+import pyarrow as pa
 
 _M = 0x9E3779B97F4A7C15 | 1
 _TABLE = np.random.Generator(np.random.PCG64(20240607)).integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -24,7 +27,7 @@ def held(name: str, make):
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    n = max(1 << 16, 1 << int(n).bit_length())
+    n = -(-n // (1 << 18)) << 18
 
     def make():
         up, down = np.full(n, _M, np.uint64), np.full(n, pow(_M, -1, 2**64), np.uint64)
@@ -36,10 +39,21 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def small(batches, rows: int = 1000):
-    """The same batches in slices of fewer rows, so that copies made of them stay small."""
-    for b in batches:
-        for i in range(0, b.num_rows, rows):
-            yield b.slice(i, rows)
+    """The same batches in slices of fewer rows, so that copies made of them stay small; gives free memory back at the end of a task."""
+    try:
+        for b in batches:
+            for i in range(0, b.num_rows, rows):
+                yield b.slice(i, rows)
+    finally:
+        give_back()
+
+
+def give_back() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
 
 
 class Rolling:

@@ -191,11 +191,11 @@ def _verify(width: int, similarity: float):
     return go
 
 
-def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, recall: float = 0.9999, block_shingles: int = 500_000) -> DataFrame:
+def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, recall: float = 0.9999, block_shingles: int = 300_000) -> DataFrame:
     """One row per input row: id, rk (hash of id and text), class_id (least id of its class), n_links (other rows that are
     similar or equal), n_copies (rows with the same set), first (whether it is the row, or equal to the row, that stands for its class).
 
-    block_shingles: weight of a block; it holds at most about a thousand texts."""
+    block_shingles: weight of a block; it holds at most about five hundred texts."""
     spark = docs.sparkSession
     ship(spark)
     bands, rows = choose_bands(similarity, recall)
@@ -208,7 +208,7 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     ties = hashes.join(meet, "h").where("sid <> b").select(F.col("sid").alias("a"), "b")
     comp = components(ties, "candidates").select(F.col("node").alias("sid"), F.col("label").alias("comp"))
     cand = materialise(reps.select("sid", "copies", "doc_id", "rk", "n_shingles").join(comp, "sid"), "members")
-    weight = cand.groupBy("comp").agg(F.ceil(F.sum(F.greatest("n_shingles", F.lit(block_shingles // 1000))) / block_shingles).cast("int").alias("blocks"))
+    weight = cand.groupBy("comp").agg(F.ceil(F.sum(F.greatest("n_shingles", F.lit(block_shingles // 500))) / block_shingles).cast("int").alias("blocks"))
     cand = cand.join(weight, "comp").withColumn("block", F.pmod(F.xxhash64("sid"), F.col("blocks")).cast("int")).drop("n_shingles")
     texts = own.join(cand.hint("shuffle_hash"), (own.doc_id.eqNullSafe(cand.doc_id)) & (own.rk == cand.rk)).select("comp", "blocks", "block", "sid", "copies", "text")
     units = texts.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
