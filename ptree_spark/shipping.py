@@ -10,7 +10,11 @@ import uuid
 import zipfile
 from pathlib import Path
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 _BATCH = "spark.sql.execution.arrow.maxBytesPerBatch"
 _SHIPPED = "_ptree_spark_shipped"
@@ -59,3 +63,61 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     path = fresh_path(spark, name)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def stored_map(df: DataFrame, fn, schema, name: str) -> DataFrame:
+    """materialise(df.mapInArrow(fn, schema), name), with the Parquet files written by the Python workers, which have the rows
+    already. Each task writes under a name of its attempt and renames, so a retried task replaces its own file."""
+    spark = df.sparkSession
+    path = fresh_path(spark, name)
+    typed = schema if isinstance(schema, T.StructType) else T._parse_datatype_string(schema)
+    if not _python_reaches(path):
+        return materialise(df.mapInArrow(fn, typed), name)
+    arrow = to_arrow_schema(typed)
+
+    def write(batches):
+        import pyarrow.parquet as pq
+        from pyarrow import fs
+        from pyspark import TaskContext
+
+        part = TaskContext.get().partitionId()
+        files, root = fs.FileSystem.from_uri(path)
+        tmp, total, held, size, out = f"{root}/_{part}-{uuid.uuid4().hex}", 0, [], 0, None
+
+        def flush():
+            nonlocal out, held, size
+            if held:
+                if out is None:
+                    files.create_dir(root, recursive=True)
+                    stream = files.open_output_stream(tmp)
+                    out = stream, pq.ParquetWriter(stream, arrow, compression="zstd", compression_level=1)
+                out[1].write_table(pa.Table.from_batches(held))
+                held, size = [], 0
+
+        for b in fn(batches):
+            if b.num_rows:
+                b = pa.RecordBatch.from_arrays([b.column(f.name).cast(f.type) for f in arrow], schema=arrow)
+                held.append(b)
+                total, size = total + b.num_rows, size + b.nbytes
+                if size > 8 << 20:
+                    flush()
+        flush()
+        if out is not None:
+            out[1].close()
+            out[0].close()
+            files.move(tmp, f"{root}/part-{part:07d}.parquet")
+        yield pa.record_batch({"n": pa.array([total], pa.int64())})
+
+    done = df.mapInArrow(write, "n long").agg(F.sum("n")).first()[0]
+    return spark.read.schema(typed).parquet(path) if done else spark.createDataFrame([], typed)
+
+
+def _python_reaches(path: str) -> bool:
+    """Whether Python's file systems know the scheme of a path."""
+    from pyarrow import fs
+
+    try:
+        fs.FileSystem.from_uri(path)
+        return True
+    except (pa.ArrowInvalid, pa.ArrowNotImplementedError, OSError):
+        return False
