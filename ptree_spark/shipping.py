@@ -62,9 +62,15 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = fresh_path(spark, name)
     df.write.parquet(path)
+    forget(spark)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def forget(spark: SparkSession) -> None:
+    """Lets Spark's cleaner drop the shuffle files of steps that are finished; it learns of them when the driver collects garbage."""
+    spark.sparkContext._jvm.System.gc()
+
+
 def stored_map(df: DataFrame, fn, schema, name: str) -> DataFrame:
     """materialise(df.mapInArrow(fn, schema), name), with the Parquet files written by the Python workers, which have the rows
     already. Each task writes under a name of its attempt and renames, so a retried task replaces its own file."""
@@ -109,6 +115,7 @@ def stored_map(df: DataFrame, fn, schema, name: str) -> DataFrame:
         yield pa.record_batch({"n": pa.array([total], pa.int64())})
 
     done = df.mapInArrow(write, "n long").agg(F.sum("n")).first()[0]
+    forget(spark)
     return spark.read.schema(typed).parquet(path) if done else spark.createDataFrame([], typed)
 
 
