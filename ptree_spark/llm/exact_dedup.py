@@ -23,10 +23,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import small
-from ptree_spark.shipping import materialise, ship
+from ptree_spark.shipping import ship, stored_map
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-_RUN = "lane int, run long, digest binary, verify long, n_bytes long, keep_id long, n long"
+_RUN = "lane int, run long, digest binary, verify long, n_bytes long, keep_id long, row long, n long"
 
 
 def _digests(lower_ascii: bool):
@@ -48,11 +48,15 @@ def _digests(lower_ascii: bool):
     return go
 
 
+_KEY = ["digest", "verify", "n_bytes"]
+
+
 def _fold(t: pd.DataFrame, largest: bool) -> pd.DataFrame:
-    """Multiway merge of the sorted runs in t: a stable sort gallops through runs; equal entries become one."""
-    t = t.sort_values(["digest", "verify", "n_bytes"], kind="stable")
-    g = t.groupby(["digest", "verify", "n_bytes"], sort=False, dropna=False)
-    return g.agg(keep_id=("keep_id", "max" if largest else "min"), n=("n", "sum")).reset_index()
+    """Multiway merge of the sorted runs in t: a stable sort gallops through runs, and equal entries become one, with the best
+    id, the first row that has it, and the number of rows."""
+    t = t.sort_values([*_KEY, "keep_id", "row"], ascending=[True] * 3 + [not largest, True], na_position="last", kind="stable", ignore_index=True)
+    g = t.groupby(_KEY, sort=False, dropna=False)
+    return t.drop_duplicates(_KEY).assign(n=g["n"].transform("sum"))
 
 
 def _first_runs(lanes: int, largest: bool):
@@ -62,7 +66,7 @@ def _first_runs(lanes: int, largest: bool):
         run = TaskContext.get().partitionId()
         held: list[pd.DataFrame] = []
         for b in small(batches):
-            t = b.select(["digest", "verify", "n_bytes"]).to_pandas()
+            t = b.select([*_KEY, "row"]).to_pandas()
             t["keep_id"] = b.column("id").to_pandas().astype("Int64")
             t["n"] = 1
             held.append(_fold(t, largest))
@@ -104,8 +108,8 @@ def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     ship(spark)
     largest = keep == "largest"
     own = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("id", "text"))
-    rows = materialise(own.mapInArrow(_digests(lower_ascii), "row long, id long, rk long, digest binary, verify long, n_bytes long"), "digests")
-    entries = rows.select("id", "digest", "verify", "n_bytes")
+    rows = stored_map(own, _digests(lower_ascii), "row long, id long, rk long, digest binary, verify long, n_bytes long", "digests")
+    entries = rows.select("id", "row", *_KEY)
     parts = max(1, entries.rdd.getNumPartitions())
     n = rows.count()
     lanes = lanes or max(1, math.ceil(n / 20_000))
@@ -114,11 +118,8 @@ def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     while left > 1:
         left = math.ceil(left / fan)
         runs = runs.withColumn("run", F.floor(F.col("run") / fan)).groupBy("lane", "run").applyInArrow(_merge(largest), _RUN)
-    best = runs.select("digest", "verify", "n_bytes", "keep_id", F.col("n").alias("group_size"))
-    out = rows.join(best, ["digest", "verify", "n_bytes"])
-    # One physical row stays even where the kept id is repeated or null.
-    first = out.where(F.col("id").eqNullSafe(F.col("keep_id"))).groupBy("digest", "verify", "n_bytes").agg(F.min("row").alias("first"))
-    out = out.join(first, ["digest", "verify", "n_bytes"])
+    best = runs.select(*_KEY, "keep_id", F.col("row").alias("first"), F.col("n").alias("group_size"))
+    out = rows.join(best, _KEY)
     return out.select(F.col("id").alias(id_col), "rk", "keep_id", F.col("group_size").cast("long").alias("group_size"), (F.col("row") == F.col("first")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
 
 

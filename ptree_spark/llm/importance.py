@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, combine, groups_of, joined, small
 from ptree_spark.llm.sampling import least_hashed
-from ptree_spark.shipping import materialise, ship
+from ptree_spark.shipping import materialise, ship, stored_map
 
 BUCKETS = 1 << 14
 #: 0 blank, 1 word bytes, 2 punctuation.
@@ -123,7 +123,7 @@ def resample(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text
         raw[bucket] += r
         target[bucket] += t
     ratio = np.log(target / target.sum()) - np.log(raw / raw.sum())
-    scored = materialise(own.mapInArrow(_weigh(ratio), "doc_id long, rk long, log_weight double"), "weights")
+    scored = stored_map(own, _weigh(ratio), "doc_id long, rk long, log_weight double", "weights")
     if k is None:
         rows = scored.join(F.broadcast(known), scored.doc_id == known.lid).select("log_weight", "label").collect()
         w, good = np.array([r[0] for r in rows]), np.array([r[1] == 1 for r in rows], bool)

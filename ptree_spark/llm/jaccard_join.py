@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, joined, mix, small, word_bounds
 from ptree_spark.llm.graph import components
-from ptree_spark.shipping import materialise, ship
+from ptree_spark.shipping import materialise, ship, stored_map
 
 IS_WORD = np.arange(256) > 0x20
 
@@ -200,7 +200,7 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     ship(spark)
     bands, rows = choose_bands(similarity, recall)
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("doc_id", "text"))
-    sig = materialise(own.mapInArrow(_signatures(width, bands, rows), "doc_id long, rk long, sid binary, n_shingles int, bands array<long>"), "signatures")
+    sig = stored_map(own, _signatures(width, bands, rows), "doc_id long, rk long, sid binary, n_shingles int, bands array<long>", "signatures")
     reps = sig.where("n_shingles > 0").groupBy("sid").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "rk", "n_shingles", "bands")).alias("r"))
     reps = materialise(reps.select("sid", "copies", "r.*"), "sets")
     hashes = reps.select("sid", F.explode("bands").alias("h"))
@@ -214,14 +214,15 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     units = texts.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     units = units.select("comp", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "sid", "block", "copies", "text")
     units = units.repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
-    links = materialise(units.mapInArrow(_verify(width, similarity), "sid binary, n long, root binary"), "links")
+    links = stored_map(units, _verify(width, similarity), "sid binary, n long, root binary", "links")
     label = components(links.select(F.col("sid").alias("a"), F.col("root").alias("b")), "classes")
     label = label.join(reps.select(F.col("sid").alias("node"), F.struct("doc_id", "rk").alias("at")), "node")
     class_of = label.groupBy("label").agg(F.min("at").alias("class"))
     label = label.join(class_of, "label").select(F.col("node").alias("sid"), "class")
     n = links.groupBy("sid").agg(F.sum("n").alias("n"))
     known = reps.select("sid", "copies", F.struct("doc_id", "rk").alias("at")).join(n, "sid", "left").join(label, "sid", "left")
-    known = known.select("sid", "copies", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("class", "at").alias("class"))
+    # Written, so that the join below has plain shuffles on both sides and a set with very many copies can be split.
+    known = materialise(known.select("sid", "copies", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("class", "at").alias("class")), "known")
     out = sig.select("sid", "doc_id", "rk").join(known, "sid", "left").withColumn("class", F.coalesce("class", F.struct("doc_id", "rk")))
     return out.select(
         F.col("doc_id").alias(id_col),

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import groups_of, small
 from ptree_spark.llm.tokens import encoder
-from ptree_spark.shipping import materialise, ship
+from ptree_spark.shipping import ship, stored_map
 
 _PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -198,7 +198,7 @@ def pack(docs: DataFrame, tokenizer: str, *, room: int = 2048, end_id: int = 0,
     """One row per piece: id, piece, start, length, ids_crc32, sequence_id, offset."""
     ship(docs.sparkSession)
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    pieces = materialise(own.mapInArrow(_tokenise(tokenizer, end_id, room), _PIECES), "pieces")
+    pieces = stored_map(own, _tokenise(tokenizer, end_id, room), _PIECES, "pieces")
     groups = max(1, -(-pieces.count() // group))
     dealt = pieces.withColumn("g", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(groups)))
     out = dealt.groupBy("g").applyInArrow(_pack(room, nodes), _PIECES + ", sequence_id long, offset long")

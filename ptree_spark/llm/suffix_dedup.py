@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, mix, small
-from ptree_spark.shipping import materialise, ship
+from ptree_spark.shipping import materialise, ship, stored_map
 
 GRAM = 64
 SEGMENT = 1 << 20
@@ -328,8 +328,9 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     """One row per input row: id, n_bytes, n_removed, n_spans, kept_sha256, spans (arrays of start and end byte)."""
     ship(docs.sparkSession)
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("doc_id", "text"))
-    anchors = materialise(own.mapInArrow(_anchors(least), "h long, d long, doc_id long, rk long, s long, n int"), "anchors")
-    often = anchors.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h")
+    anchors = stored_map(own, _anchors(least), "h long, d long, doc_id long, rk long, s long, n int", "anchors")
+    # Written, so that the join has plain shuffles on both sides and a very frequent anchor can be split.
+    often = materialise(anchors.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"), "frequent-anchors")
     anchors = materialise(anchors.join(often, "h"), "repeated-anchors")
     blocks = anchors.groupBy("h", "d").agg(F.count("*").alias("times"), F.min(F.struct("doc_id", "rk", "s", "n")).alias("at"))
     blocks = materialise(blocks.select("h", "d", "times", "at.*"), "blocks")
@@ -340,7 +341,7 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     texts = own.join(r, own.doc_id.eqNullSafe(r.rd) & (own.rk == r.rr)).select("text", "refs")
     dealt = texts.mapInArrow(_cut_blocks(least), "h long, salt int, salts int, d long, times long, block binary")
     dealt = dealt.repartition("h", "salt").sortWithinPartitions("h", "salt", "d")
-    found = materialise(dealt.mapInArrow(_shard(least), _FOUND), "found")
+    found = stored_map(dealt, _shard(least), _FOUND, "found")
     runs = found.where("lane is null").select("h", "d", "runs")
     # A window that met its like in another shard is repeated, in this shard and in that.
     more = found.where("lane is not null").drop("d", "runs").groupBy("h", "lane").applyInArrow(_merge, "h long, d long, runs array<int>")

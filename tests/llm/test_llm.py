@@ -113,6 +113,13 @@ def test_exact_dedup(docs, empty, keep, lanes):
     assert exact_dedup.group_copies(empty).count() == 0
 
 
+def test_exact_dedup_over_many_batches(spark):
+    d = spark.range(2500).select(F.col("id").alias("doc_id"), (F.col("id") % 1000).cast("string").alias("text")).coalesce(1)
+    out = exact_dedup.group_copies(d).collect()
+    assert len(out) == 2500 and sum(r.kept for r in out) == 1000
+    assert all(r.keep_id == (r.doc_id % 1000) + (2000 if r.doc_id % 1000 < 500 else 1000) and r.group_size == (3 if r.doc_id % 1000 < 500 else 2) for r in out)
+
+
 def shingles(t):
     w = re.findall(r"[^\x00-\x20]+", (t or "").translate(LOWER))
     return frozenset(tuple(w[i : i + 5]) for i in range(len(w) - 4)) if len(w) >= 5 else frozenset([tuple(w)] if w else [])
