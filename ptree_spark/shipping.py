@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import shutil
 import tempfile
@@ -67,7 +68,9 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 
 
 def forget(spark: SparkSession) -> None:
-    """Lets Spark's cleaner drop the shuffle files of steps that are finished; it learns of them when the driver collects garbage."""
+    """Lets Spark's cleaner drop the shuffle files of steps that are finished; it learns of them when the driver collects garbage,
+    Python's references to plans first."""
+    gc.collect()
     spark.sparkContext._jvm.System.gc()
 
 
