@@ -174,8 +174,7 @@ def collect_set(spark, sf):
 
 
 def _ranked(fn):
-    w = Window.partitionBy("segment").orderBy("day")
-    return lambda spark, sf: orders(spark, sf).select("order_key", fn().over(w).alias("r"))
+    return lambda spark, sf: orders(spark, sf).select("order_key", fn().over(Window.partitionBy("segment").orderBy("day")).alias("r"))
 
 
 for _n, _f, _s in (("rank", F.rank, "rank()"), ("dense_rank", F.dense_rank, "dense_rank()")):
