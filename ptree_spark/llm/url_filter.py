@@ -1,8 +1,10 @@
 """URL filter: host and path rules first, gradient-boosted trees on lexical features for the rest.
 
-The trees are trained on at most `labelled` labelled URLs (those of least hash). Where no labels are given, a stated list of terms
-in the host labels them; the features do not contain those terms but only shapes: lengths, depth, digit ratio, entropy, parameter counts,
-hyphens, and how often the host's last labels are bad among the labelled (smoothed).
+The trees are trained on at most `labelled` labelled URLs (those of least hash). Where no labels are given, a keyword stand-in labels
+them: a host is bad if it contains a stated term or has a stated word between its dots and hyphens (gambling, adult, advertising, tracking
+and other junk), every other host counts as clean, so a bad host that none of them names is taught as clean. The features do not contain
+those terms but only shapes: lengths, depth, digit ratio, entropy, parameter counts, hyphens, and how often the host's last labels are
+bad among the labelled (smoothed).
 
 Nulls: a null url, or one without `://`, has an empty host and path, fits no rule and is judged by its features. Repeated rows get equal
 verdicts. Without labels of both kinds the trees allow everything.
@@ -25,6 +27,11 @@ from ptree_spark.shipping import materialise, ship
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Host terms that label a URL bad.
 BAD_TERMS = ("casino", "pills", "spam", "viagra", "lottery", "payday", "xxx", "warez", "jackpot", "free-money")
+#: Words that label a URL bad where they stand alone between the dots, hyphens and digits of its host.
+BAD_WORDS = (
+    "bet", "bets", "betting", "bingo", "bookmaker", "gamble", "gambling", "poker", "roulette", "slots", "adult", "adults", "escort", "nude", "porn", "porno", "sex", "ad", "ads", "adserv", "adserver", "adtrack",
+    "adtracker", "advert", "adverts", "banner", "banners", "beacon", "clicktrack", "doubleclick", "popup", "popups", "telemetry", "track", "tracker", "trackers", "tracking",
+)
 #: The query's rules, (host, path prefix, verdict).
 RULES = [("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block")]
 
@@ -35,6 +42,14 @@ def host_and_path(url: Column) -> tuple[Column, Column]:
     return host, F.regexp_extract(rest, r"^[^/?#]*([^?#]*)", 1)
 
 
+def keyword_labels(host: Column) -> Column:
+    """1 if the host has a bad term or word, else 0: a stand-in for labels, as the tables have none."""
+    bad = host.rlike(f"(?<![a-z])(?:{'|'.join(BAD_WORDS)})(?![a-z])")
+    for t in BAD_TERMS:
+        bad = bad | host.contains(t)
+    return bad.cast("int")
+
+
 def rule_of(host: Column, path: Column, rules: list[tuple[str, str, str]]) -> Column:
     """struct(rule, verdict) of the longest rule that fits, or null."""
     out = F.lit(None).cast("struct<rule:string,verdict:string>")
@@ -145,10 +160,7 @@ def filter_urls(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "ur
     host, path = host_and_path(F.col("url"))
     own = own.withColumn("host", F.coalesce(host, F.lit(""))).withColumn("path", F.coalesce(path, F.lit("")))
     if labels is None:
-        bad = F.lit(False)
-        for t in BAD_TERMS:
-            bad = bad | F.col("host").contains(t)
-        known = own.where("host <> ''").withColumn("bad", bad.cast("int"))
+        known = own.where("host <> ''").withColumn("bad", keyword_labels(F.col("host")))
     else:
         known = own.join(labels.select(F.col("url").alias("lu"), F.col("bad").cast("int").alias("bad")).dropna(), F.col("url") == F.col("lu"))
     known = materialise(least_hashed(known.select("url", "host", "path", "bad"), labelled, "url"), "labelled-urls").toPandas()

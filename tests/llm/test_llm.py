@@ -382,6 +382,17 @@ def test_url_filter(spark):
     assert url_filter.filter_urls(d.limit(0)).count() == 0 and url_filter.filter_urls(d.limit(3)).count() == 3
 
 
+def test_url_stand_in_names_other_bad_hosts(spark):
+    """Gambling, adult and ad-tracking hosts are no clean examples; parts of harmless words are no bad ones."""
+    bad = ["free-bets.example.com", "m.ads-track.example.com", "blog.adult-x.example.net", "casino-win.example.org", "ad1.example.org", "poker"]
+    good = ["downloads.example.org", "alphabets.example.org", "blog.ththnd.example.com", "adulthood.example.net", "soundtrack.example.com", "essex.example.org", ""]
+    d = spark.createDataFrame([(h,) for h in bad + good], "host string")
+    assert {r.host: r.bad for r in d.withColumn("bad", url_filter.keyword_labels(F.col("host"))).collect()} == dict.fromkeys(bad, 1) | dict.fromkeys(good, 0)
+    urls = [f"http://{h}/fr/{i}" for i in range(120) for h in bad[:3] + good[2:3]]
+    got = url_filter.filter_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).collect()
+    assert all(r.verdict == ("allow" if r.host in good else "block") and r.rule is None for r in got)
+
+
 def test_trees_learn():
     r = np.random.Generator(np.random.PCG64(5))
     x = r.normal(size=(2000, 4))
