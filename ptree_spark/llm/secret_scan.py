@@ -3,9 +3,9 @@
 Patterns give the base spans. Spans come from splitting a text at the pattern: the pieces' and matches' lengths, in code points, add
 up to positions, with the engine's leftmost non-overlapping matching.
 
-The battery: runs of token characters outside the base spans are candidates. For each the narrowest encoding that holds all its
-characters is inferred (decimal, hexadecimal, base 32, lower-case 36, base 62, base 64), and three tests ask whether the token could be uniform
-draws from it: chi-squared over the alphabet (Wilson-Hilferty), Wald-Wolfowitz runs about the alphabet's middle, and lag-one
+The battery: runs of token characters outside the base spans are candidates, whatever their characters. For each the narrowest encoding
+that holds all its characters is inferred (decimal, hexadecimal, letters, base 32, base 36, base 62, base 64; hexadecimal, letters
+and base 36 in either case), UUIDs without their hyphens, and three tests ask whether the token could be uniform draws from it: chi-squared over the alphabet (Wilson-Hilferty), Wald-Wolfowitz runs about the alphabet's middle, and lag-one
 serial correlation. Fisher's method combines the p-values. Small p means structure. False-discovery control is length-aware: in each
 band of lengths the Benjamini-Hochberg rule over all candidates of the corpus finds the structured ones at rate `fdr`, so at
 most that share of what is discarded is random; what is left is consistent with random draws and is reported as `random`. The rule
@@ -32,11 +32,20 @@ CANDIDATE = r"[A-Za-z0-9+/_=-]+"
 ENCODINGS = {
     "decimal": "0123456789",
     "hex": "0123456789abcdef",
+    "upper_hex": "0123456789ABCDEF",
+    "lower": "abcdefghijklmnopqrstuvwxyz",
+    "upper": "ABCDEFGHIJKLMNOPQRSTUVWXYZ",
     "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567",
     "base36": "0123456789abcdefghijklmnopqrstuvwxyz",
+    "upper_base36": "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ",
+    "letters": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz",
     "base62": "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz",
     "base64": "+-/0123456789=ABCDEFGHIJKLMNOPQRSTUVWXYZ_abcdefghijklmnopqrstuvwxyz",
 }
+#: A UUID of one case; its hyphens say nothing, so the tests see it without them.
+UUID = "^(?:[0-9a-f]{8}-(?:[0-9a-f]{4}-){3}[0-9a-f]{12}|[0-9A-F]{8}-(?:[0-9A-F]{4}-){3}[0-9A-F]{12})$"
+#: Percent of each letter in English prose.
+PROSE = dict(zip("etaoinshrdlcumwfgypbvkjxqz", (12.7, 9.1, 8.2, 7.5, 7.0, 6.7, 6.3, 6.1, 6.0, 4.3, 4.0, 2.8, 2.8, 2.4, 2.4, 2.2, 2.0, 2.0, 1.9, 1.5, 1.0, 0.8, 0.15, 0.15, 0.1, 0.07)))
 BINS = 200
 
 
@@ -63,8 +72,20 @@ def _upper_tail(z: Column) -> Column:
     return F.when(z >= 0, p).otherwise(1 - p)
 
 
+def _prose_scores(abc: str) -> list[float]:
+    """How much each character speaks for prose: log frequencies of letters, zero for others, of mean 0 and variance 1; empty without letters."""
+    logs = {c: math.log(PROSE[c.lower()]) for c in abc if c.lower() in PROSE}
+    if not logs:
+        return []
+    mean = sum(logs.values()) / len(logs)
+    spread = math.sqrt(sum((x - mean) ** 2 for x in logs.values()) / len(abc))
+    return [(logs[c] - mean) / spread if c in logs else 0.0 for c in abc]
+
+
 def battery(tokens: DataFrame) -> DataFrame:
-    """tokens (column m) with encoding, p_chi, p_runs, p_serial and p (Fisher)."""
+    """tokens (column m) with encoding, p_chi, p_runs, p_serial, p_prose (1 without letters) and p (Fisher)."""
+    whole = F.col("m")
+    tokens = tokens.withColumn("whole", whole).withColumn("m", F.when(whole.rlike(UUID), F.replace(whole, F.lit("-"), F.lit(""))).otherwise(whole))
     enc = F.lit(None).cast("string")
     for name in reversed(ENCODINGS):
         enc = F.when(~F.col("m").rlike("[^" + ENCODINGS[name].replace("-", r"\-") + "]"), F.lit(name)).otherwise(enc)
@@ -86,9 +107,13 @@ def battery(tokens: DataFrame) -> DataFrame:
     mean, spread = (F.col("k") - 1) / 2.0, (F.col("k") * F.col("k") - 1) / 12.0
     lag = F.aggregate(F.zip_with(F.slice("v", F.lit(1), F.col("n") - 1), F.slice("v", F.lit(2), F.col("n") - 1), lambda x, y: (x - mean) * (y - mean)), F.lit(0.0), lambda a, x: a + x)
     t = t.withColumn("p_serial", 2 * _upper_tail(F.abs(lag / spread / F.sqrt(F.col("n") - 1.0))))
-    f = -2 * (F.log(F.greatest("p_chi", F.lit(1e-15))) + F.log(F.greatest("p_runs", F.lit(1e-15))) + F.log(F.greatest("p_serial", F.lit(1e-15))))
-    h = f / 2  # chi-squared with 6 degrees of freedom has a closed upper tail
-    return t.withColumn("p", F.exp(-h) * (1 + h + h * h / 2)).drop("v", "hi", "abc", "chi", "n1", "n0", "runs")
+    scores = F.create_map(*[x for name, abc in ENCODINGS.items() for x in (F.lit(name), F.array(*map(F.lit, _prose_scores(abc))).cast("array<double>"))])
+    t = t.withColumn("scores", scores[F.col("encoding")])
+    prose = F.aggregate("v", F.lit(0.0), lambda a, x: a + F.get("scores", x.cast("int")))
+    t = t.withColumn("p_prose", F.when(F.size("scores") > 0, _upper_tail(prose / F.sqrt("n"))).otherwise(1.0))
+    f = -2 * (F.log(F.greatest("p_chi", F.lit(1e-15))) + F.log(F.greatest("p_runs", F.lit(1e-15))) + F.log(F.greatest("p_serial", F.lit(1e-15))) + F.log(F.greatest("p_prose", F.lit(1e-15))))
+    h = f / 2  # chi-squared with 6 or 8 degrees of freedom has a closed upper tail
+    return t.withColumn("p", F.exp(-h) * (1 + h + h * h / 2 + F.when(F.size("scores") > 0, h * h * h / 6).otherwise(0.0))).withColumn("m", F.col("whole")).drop("whole", "scores", "v", "hi", "abc", "chi", "n1", "n0", "runs")
 
 
 def false_discovery(tested: DataFrame, fdr: float) -> DataFrame:
@@ -108,7 +133,7 @@ def _runs_pattern(cls: str, least: int) -> str:
     return f"{cls[:-1]}{{{least},}}"
 
 
-def secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", least: int = 24, fdr: float = 0.05) -> DataFrame:
+def secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", least: int = 16, fdr: float = 0.05) -> DataFrame:
     """row (hash of id and text), kind, start, end, m: all base spans, and random tokens that touch none of them."""
     own = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")).withColumn("row", F.xxhash64("doc_id", "text"))
     # Runs of one character class are maximal, so asking for the length in the pattern keeps the same runs.
@@ -116,7 +141,7 @@ def secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
         ("assign", ASSIGN, ASSIGN, F.length(F.regexp_extract("m", ASSIGN, 2)) >= 6),
         ("access", ACCESS, ACCESS, F.length("m") >= 20),
         ("hex", _runs_pattern(HEX, 24), "[0-9a-f]{24}", F.length("m") >= 24),
-        ("random", _runs_pattern(CANDIDATE, least), CANDIDATE[:-1] + f"{{{least}}}", F.col("m").rlike("[0-9]") & F.col("m").rlike("[A-Za-z]")),
+        ("random", _runs_pattern(CANDIDATE, least), CANDIDATE[:-1] + f"{{{least}}}", F.lit(True)),
     ]
     none = F.array().cast("array<struct<kind:string,gap:int,m:string>>")
     found = F.concat(*[F.when(F.col("text").rlike(need), cuts(F.col("text"), pattern, kind)).otherwise(none) for kind, pattern, need, _ in kinds])
