@@ -2,9 +2,10 @@
 
 Documents become token pieces of at most `room` ids; pieces that fill a sequence alone take no part. The others are dealt by hash into groups
 of about `group` pieces. A group is solved on its histogram of lengths: around the largest piece left, the undominated
-fillings of the rest of the sequence are enumerated in the order of what they leave over, a filling is applied as often as pieces last,
-and a branch is left when the sequences it needs at least are no fewer than the incumbent's. The first incumbent is best-fit
-decreasing. The search ends at the lower bound or after `nodes` nodes with the best incumbent. A group's loss is less than a
+fillings of the rest of the sequence, of any number of pieces, are enumerated one at a time in the order of what they leave over, as far
+as an improvement can afford that. A filling is applied as often as pieces last, and on the way back once less each time; a branch is
+left when the sequences it needs at least are no fewer than the incumbent's. The first incumbent is best-fit
+decreasing. The search ends at the lower bound, when nothing is left to try, or after `nodes` nodes with the best incumbent. A group's loss is less than a
 sequence or so, so groups cost next to nothing; they bound memory.
 
 Nulls: a null text is empty (one id, the end id). Repeated rows are packed like any other.
@@ -13,7 +14,9 @@ Nulls: a null text is empty (one id, the end id). Repeated rows are packed like
 from __future__ import annotations
 
 import zlib
-from collections import defaultdict
+from bisect import bisect_right
+from collections import Counter, defaultdict
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -72,45 +75,85 @@ def best_fit_decreasing(counts: np.ndarray, room: int) -> list[tuple[tuple[int,
     return [(f, t) for bins in open_.values() for f, t in bins]
 
 
-def fillings(counts: np.ndarray, largest: int, room: int, most: int = 6) -> list[tuple[int, ...]]:
-    """Undominated ways to fill what `largest` leaves, the fullest first: the largest single piece, and those pairs and triples
-    that fill more than any filling with fewer pieces."""
+def _attainable(sizes: list[int], counts: list[int], rest: int) -> list[int]:
+    """Bit t of entry i says whether pieces of the first i sizes can add up to t <= rest."""
+    full, out = (1 << (rest + 1)) - 1, [1]
+    bits = 1
+    for size, n in zip(sizes, counts):
+        if bits != full:
+            left, step = min(n, rest // size), 1
+            while left:  # n copies as 1, 2, 4, ... and what is over
+                step = min(step, left)
+                bits |= (bits << (step * size)) & full
+                left -= step
+                step *= 2
+        out.append(bits)
+    return out
+
+
+def _with_sum(sizes: list[int], counts: list[int], can: list[int], target: int) -> Iterator[tuple[int, ...]]:
+    """All multisets of exactly this sum, depth first, large pieces first; no step leads nowhere."""
+    stack = [(bisect_right(sizes, target), target, ())]
+    while stack:
+        i, left, chosen = stack.pop()
+        if left == 0:
+            yield chosen
+            continue
+        nxt = []
+        for j in range(min(i, bisect_right(sizes, left)), 0, -1):
+            if not can[j] >> left & 1:
+                break  # nor do fewer sizes
+            size = sizes[j - 1]
+            for k in range(min(counts[j - 1], left // size), 0, -1):
+                if can[j - 1] >> (left - k * size) & 1:
+                    nxt.append((j - 1, left - k * size, chosen + (size,) * k))
+            if len(nxt) >= 32:  # the smaller sizes wait
+                nxt.append((j - 1, left, chosen))
+                break
+        stack += reversed(nxt)
+
+
+def _dominated(filling: tuple[int, ...], waste: int, spare: int) -> bool:
+    """Martello and Toth's test for swaps: whether one spare piece could take the place of some pieces of a filling (or of none) that
+    are no longer than it, and fits. Bit x of spare says that a piece of length x is left over."""
+    single = several = 0
+    for x in filling:
+        several |= (several | single) << x
+        single |= 1 << x
+    if several & spare:
+        return True
+    sums, reach = 1 | single | several, 0
+    while waste:  # sums + 1 to sums + waste
+        step = waste.bit_length() - 1
+        reach |= _smeared(sums << waste - (1 << step) + 1, step)
+        waste -= 1 << step
+    return bool(reach & spare)
+
+
+def _smeared(bits: int, step: int) -> int:
+    """bits shifted by 0 to 2**step - 1."""
+    for i in range(step):
+        bits |= bits << (1 << i)
+    return bits
+
+
+def fillings(counts: np.ndarray, largest: int, room: int, waste: int | None = None) -> Iterator[tuple[int, ...] | None]:
+    """All undominated ways to fill what `largest` leaves, with any number of pieces, the fullest first, that leave over at most `waste`;
+    None for each dominated one, so that the caller can count what was tried."""
     rest = room - largest
     have = counts[: rest + 1].copy()
     if largest <= rest:
         have[largest] -= 1
-    sizes = np.flatnonzero(have)
-    if len(sizes) == 0:
-        return [()]
-    floor = np.zeros(rest + 1, np.int64)  # the largest piece of at most so many ids
-    floor[sizes] = sizes
-    floor = np.maximum.accumulate(floor)
-    one = int(floor[rest])
-    out = [((one,), one)]
-    if one < rest:
-        b = floor[rest - sizes]
-        twice = (b == sizes) & (have[sizes] < 2)
-        b = np.where(twice, floor[np.maximum(np.minimum(rest - sizes, sizes - 1), 0)], b)
-        total = np.where(b > 0, sizes + b, 0)
-        pick = np.argsort(-total, kind="stable")
-        pick = pick[(total[pick] > one) & (sizes[pick] >= b[pick])][:most]
-        out += [((int(sizes[i]), int(b[i])), int(total[i])) for i in pick]
-        best = max(t for _, t in out)
-        if best < rest:
-            for a in sizes[::-1][: 4 * most].tolist():
-                left = rest - a
-                inner = sizes[sizes <= min(left, a)]
-                if len(inner) == 0:
-                    continue
-                c = np.minimum(floor[left - inner], inner)
-                c = floor[c]
-                total = a + inner + c
-                for i in np.argsort(-total, kind="stable")[:2].tolist():
-                    trio = [a, int(inner[i]), int(c[i])]
-                    if c[i] > 0 and total[i] > best and all(trio.count(x) <= have[x] for x in trio):
-                        out.append((tuple(trio), int(total[i])))
-    out.sort(key=lambda x: (-x[1], len(x[0])))
-    return [f for f, _ in out[:most]]
+    sizes = np.flatnonzero(have).tolist()
+    number = have[sizes].tolist()
+    can = _attainable(sizes, number, rest)
+    left = dict(zip(sizes, number))
+    there = sum(1 << x for x in sizes)
+    for over in range(min(rest, rest if waste is None else waste) + 1):
+        if can[-1] >> (rest - over) & 1:
+            for f in _with_sum(sizes, number, can, rest - over):
+                used_up = sum(1 << x for x in set(f) if f.count(x) == left[x])
+                yield None if _dominated(f, over, there & ~used_up) else f
 
 
 def complete_bins(counts: np.ndarray, room: int, nodes: int = 20_000) -> list[tuple[tuple[int, ...], int]]:
@@ -120,6 +163,20 @@ def complete_bins(counts: np.ndarray, room: int, nodes: int = 20_000) -> list[tu
     best = best_fit_decreasing(counts, room)
     least, fewest = -(-total // room), sum(t for _, t in best)
     path: list[list] = []  # [options left, filling in use, times]
+
+    def options_of(largest: int, waste: int):
+        nonlocal seen
+        for f in fillings(counts, largest, room, waste):
+            if f is None:
+                seen += 1
+                if seen >= nodes:
+                    return
+                continue
+            f = (largest, *f)
+            most = min(int(counts[x]) // k for x, k in Counter(f).items())
+            for times in range(most, 0, -1):
+                yield f, times
+
     used, rest, seen = 0, total, 0
 
     def undo():
@@ -143,21 +200,17 @@ def complete_bins(counts: np.ndarray, room: int, nodes: int = 20_000) -> list[tu
                 down = False
                 continue
             largest = int(some[-1])
-            path.append([[(largest, *f) for f in fillings(counts, largest, room)], (), 0])
+            path.append([options_of(largest, (fewest - 1 - used) * room - rest), (), 0])
         else:
             if not path:
                 break
             undo()
-        options = path[-1][0]
-        if not options:
+        option = next(path[-1][0], None)
+        if option is None:
             path.pop()
             down = False
             continue
-        f = options.pop(0)
-        need: dict[int, int] = defaultdict(int)
-        for x in f:
-            need[x] += 1
-        times = min(int(counts[x]) // k for x, k in need.items())
+        f, times = option
         for x in f:
             counts[x] -= times
         used += times
