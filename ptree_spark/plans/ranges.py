@@ -43,6 +43,7 @@ class Range:
     stop: int
     frames: Frames
     anchor: str = ""
+    ends: Frames | None = None  # what must be open at the end, where that is checked while reading
 
 
 def frames_text(frames: Frames) -> str:
@@ -484,6 +485,29 @@ def prune_ranges(plan: list[Range], tree: PTree) -> list[Range]:
     return out
 
 
+def local_full(files: list[tuple[str, int]], tree: PTree, size: int = RANGE_BYTES, string_start: str = "dual") -> list[Range]:
+    """As plan_full(), in this process."""
+    rows, found = [], [(f, 0, 0, (), "") for f, _ in files]
+    for name, part, lo, hi in cut_ranges(files, size):
+        with Blocks(name) as f:
+            if f.size > size and not name.endswith(".gz"):
+                outside, inside = both_summaries(f, lo, hi, string_start)
+                rows.append({"file": name, "part": part, "lo": lo, "hi": hi, "outside": outside, "inside": inside})
+    for name, part, lo, hi, frames, state in resolve(rows):
+        with Blocks(name) as f:
+            if part and (got := start_from(f, lo, frames, state, tree.split_frames, hi)):
+                found.append((name, part, *got, ""))
+    return _ranges(found, dict(files))
+
+
+def local_verified(plan: list[Range], tree: PTree) -> None:
+    """As require_verified(), in this process."""
+    for r, nxt in zip(plan, [*plan[1:], None]):
+        ends = end_frames(r, tree)
+        if nxt is not None and nxt.file == r.file and frames_text(ends) != frames_text(nxt.frames):
+            raise SpeculationError(nxt.file, nxt.part, nxt.anchor, frames_text(nxt.frames), frames_text(ends))
+
+
 def plan_frame(spark: SparkSession, plan: list[Range]) -> DataFrame:
     return spark.createDataFrame([(r.file, r.part, r.start, r.stop, frames_text(r.frames), r.anchor) for r in plan], "file string, part int, start long, stop long, path string, anchor string")
 

@@ -25,7 +25,7 @@ from ptree_spark.functions.walker import Counters, Walker
 from ptree_spark.plans import infer
 from ptree_spark.plans.predicate import Compare, Const, Member, Not, Var, guarded
 from ptree_spark.plans.ptree import PTree, tree_of
-from ptree_spark.plans.ranges import RANGE_BYTES, Range, cut_ranges, frames_text, key_census, pick_anchor_keys, range_rows, speculate
+from ptree_spark.plans.ranges import RANGE_BYTES, Range, cut_ranges, frames_text, key_census, local_full, local_verified, pick_anchor_keys, range_rows, speculate
 from ptree_spark.sources.files import Blocks, _fs, changed, lines, list_files
 
 TEXT_SCHEMA = T.StructType([T.StructField("rec", T.StringType()), T.StructField("_part", T.LongType()), T.StructField("_ord", T.LongType())])
@@ -109,6 +109,8 @@ def job_rows(job: Job, r: Range, counters: Counters) -> Iterator[bytes]:
         for x in range_rows(r, job.tree, counters):
             if not isinstance(x, tuple):
                 yield x
+            elif r.ends is not None and frames_text(x) != frames_text(r.ends):
+                raise SpeculationError(r.file, r.part + 1, "", frames_text(r.ends), frames_text(x))
             elif x and job.strict and _ends_file(r):
                 raise StructureError(f"the document ends with open brackets: {frames_text(x)}", r.file, r.stop)
         if job.strict and counters.get("duplicate_keys"):
@@ -211,8 +213,8 @@ class PTreeReader(DataSourceReader):
 
 
 class PTreeJsonSource(DataSource):
-    """Options: queries (`;` between paths), format, rangeBytes, headBytes, anchorVotes, sampleRecords, lazyThreshold, order, partitioner
-    (speculative, lines, none); job: a planned job, whose record text is returned."""
+    """Options: queries (`;` between paths), format, rangeBytes, headBytes, anchorVotes, sampleRecords, lazyThreshold, order, stringStart,
+    verify, partitioner (speculative, full, auto, lines, none); job: a planned job, whose record text is returned."""
 
     @classmethod
     def name(cls):
@@ -263,26 +265,48 @@ def is_lines(file: str, head: bytes) -> bool:
     return bool(rest.strip()) and rest.lstrip()[:1] in (b"{", b"[") and first.strip()[:1] in (b"{", b"[")
 
 
+def _speculated(files: list[tuple[str, int]], tree: PTree, size: int, o: dict) -> list[Range]:
+    """Guessed ranges; unless the option verify is false, each knows what must be open at its end."""
+    plan: list[Range] = []
+    for name, n in files:
+        starts = [(0, 0, (), "")]
+        if n > size and not name.endswith(".gz"):
+            with Blocks(name) as f:
+                anchors = pick_anchor_keys(key_census(f.read(0, int(o.get("headbytes", 1 << 20)))), tree)
+                if not anchors:
+                    raise SpeculationError(name, 0, "", "no key stands at one place in the head", "-")
+                starts += [(p, *x) for _, p, lo, hi in cut_ranges([(name, n)], size) if p and (x := speculate(f, lo, hi, anchors, tree.split_frames, int(o.get("anchorvotes", 1))))]
+        check = str(o.get("verify", "true")).lower() != "false"
+        plan += [Range(name, p, s, nxt[1] if nxt else n, fr, a, nxt[2] if nxt and check else None) for (p, s, fr, a), nxt in zip(starts, [*starts[1:], None])]
+    return plan
+
+
 def local_job(paths: list[str], queries, o: dict) -> Job:
-    """A plan made without Spark: probes in the planner process, and inference on the head."""
+    """A plan made without Spark: probes in the planner process, and inference on the head. Guessed starts are checked by the tasks as they
+    read, each against the end of the range before, and a wrong one fails its task; `auto` checks them here and else makes the full
+    pass here, as `full` does."""
     tree, files = tree_of(queries), list_files(paths)
     fmt = o.get("format", "auto")
-    line_format = fmt == "lines" or fmt == "auto" and bool(files) and is_lines(files[0][0], _head(files[0][0]))
     size = int(o.get("rangebytes", RANGE_BYTES))
     partitioner = o.get("partitioner", "speculative")
-    plan: list[Range] = []
+    if partitioner not in ("speculative", "full", "auto", "lines", "none"):
+        raise ValueError(f"unknown partitioner: {partitioner}")
+    line_format = fmt == "lines" or partitioner == "lines" or fmt == "auto" and bool(files) and is_lines(files[0][0], _head(files[0][0]))
     if line_format:
         plan = [Range(f, p, lo, hi, ()) for f, p, lo, hi in cut_ranges(files, size)]
+    elif partitioner == "none":
+        plan = [Range(f, 0, 0, n, ()) for f, n in files]
+    elif partitioner == "full":
+        plan = local_full(files, tree, size, o.get("stringstart", "dual"))
     else:
-        for name, n in files:
-            starts = [(0, (), "")]
-            if partitioner == "speculative" and n > size and not name.endswith(".gz"):
-                with Blocks(name) as f:
-                    anchors = pick_anchor_keys(key_census(f.read(0, int(o.get("headbytes", 1 << 20)))), tree)
-                    if not anchors:
-                        raise SpeculationError(name, 0, "", "no key stands at one place in the head", "-")
-                    starts += [x for _, p, lo, hi in cut_ranges([(name, n)], size) if p and (x := speculate(f, lo, hi, anchors, tree.split_frames, int(o.get("anchorvotes", 1))))]
-            plan += [Range(name, i, s, e, fr, a) for i, ((s, fr, a), e) in enumerate(zip(starts, [*[x[0] for x in starts[1:]], n]))]
+        try:
+            plan = _speculated(files, tree, size, o)
+            if partitioner == "auto":
+                local_verified(plan, tree)
+        except (SpeculationError, StructureError):
+            if partitioner != "auto":
+                raise
+            plan = local_full(files, tree, size, o.get("stringstart", "dual"))
     job = Job(tree, plan, line_format, order=str(o.get("order", "false")).lower() == "true")
     k = int(o.get("samplerecords", infer.SAMPLE))
     job.schema, job.objects = infer.record_schema(sample_type(job, k)[0], int(o["lazythreshold"]) if o.get("lazythreshold") else None)
@@ -334,7 +358,7 @@ class NewFiles(DataSourceStreamReader):
         o = self.options
         tree = tree_of(o.get("queries", "[*]"))
         fmt = o.get("format", "auto")
-        job = Job(tree, [], fmt == "lines" or fmt == "auto" and is_lines(partition.range.file, _head(partition.range.file)), self.schema_, self.schema_.names != ["value"])
+        job = Job(tree, [], fmt == "lines" or o.get("partitioner") == "lines" or fmt == "auto" and is_lines(partition.range.file, _head(partition.range.file)), self.schema_, self.schema_.names != ["value"])
         return PTreeReader(job, True, self.schema_).read(partition)
 
 
