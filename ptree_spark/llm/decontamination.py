@@ -17,6 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ptree_spark.llm.rows import document_rows
 from ptree_spark.shipping import materialise
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -39,8 +40,7 @@ def _small(df: DataFrame) -> DataFrame:
 
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    own = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return own.select("doc_id", F.xxhash64("doc_id", "text").alias("rk"), padded_words(F.col("text")).alias("words"))
+    return document_rows(docs, id_col, text_col).select("doc_id", "rk", padded_words(F.col("text")).alias("words"))
 
 
 def item_windows(items: DataFrame, width: int, id_col: str = "item_id", text_col: str = "text") -> DataFrame:

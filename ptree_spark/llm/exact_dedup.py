@@ -1,9 +1,9 @@
 """Exact deduplication by tree-merge of sorted digest runs.
 
-Each input task sorts the digests of its texts into one run, cut into lanes of the digest space, with equal digests already
+Each input task sorts the digests of its texts into one run, with equal digests already
 folded to (kept id, count). Runs then meet in binomial rounds: in every round up to `fan` neighbouring runs of a lane are
-merged into one, until one run per lane is left. A lane holds a bounded share of the digest space and a hot text is one
-entry from the first round on, so no task sees a group of copies. Equality is by SHA-256 with length and an independent
+merged into one, until one run per lane is left. Lanes are few while runs are short and grow in number with the runs, so that a merge
+takes about `per_merge` entries in every round; a hot text is one entry from the first round on, so no task sees a group of copies. Equality is by SHA-256 with length and an independent
 64-bit hash as verification: entries that agree in the first but not in the others would stay apart.
 
 Nulls: a null text counts as empty; a null id loses against any id, and a group of null ids keeps one row. Repeated rows (same
@@ -23,10 +23,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import small
+from ptree_spark.llm.rows import document_rows
 from ptree_spark.shipping import ship, stored_map
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-_RUN = "lane int, run long, digest binary, verify long, n_bytes long, keep_id long, row long, n long"
+_RUN = "run long, digest binary, verify long, n_bytes long, keep_id long, row long, n long"
 
 
 def _digests(lower_ascii: bool):
@@ -59,7 +60,7 @@ def _fold(t: pd.DataFrame, largest: bool) -> pd.DataFrame:
     return t.drop_duplicates(_KEY).assign(n=g["n"].transform("sum"))
 
 
-def _first_runs(lanes: int, largest: bool):
+def _first_runs(largest: bool):
     def go(batches):
         from pyspark import TaskContext
 
@@ -72,7 +73,6 @@ def _first_runs(lanes: int, largest: bool):
             held.append(_fold(t, largest))
         if held:
             t = _fold(pd.concat(held), largest)
-            t["lane"] = np.array([int.from_bytes(d[:4], "big") * lanes >> 32 for d in t["digest"]], np.int32)
             t["run"] = run
             yield from pa.Table.from_pandas(t[_names()], schema=_schema(), preserve_index=False).to_batches(max_chunksize=20_000)
 
@@ -89,35 +89,37 @@ def _schema() -> pa.Schema:
 
 
 def _merge(largest: bool):
-    def go(t: pa.Table) -> pa.Table:
-        p = t.to_pandas(types_mapper={pa.int64(): pd.Int64Dtype()}.get)
+    def go(key: tuple, t: pa.Table) -> pa.Table:
+        _, run = key
+        p = t.drop_columns(["lane"]).to_pandas(types_mapper={pa.int64(): pd.Int64Dtype()}.get)
         out = _fold(p, largest)
-        out["lane"], out["run"] = p["lane"].iloc[0], p["run"].iloc[0]
+        out["run"] = run.as_py()
         return pa.Table.from_pandas(out[_names()], schema=_schema(), preserve_index=False)
 
     return go
 
 
-def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lower_ascii: bool = True, keep: str = "largest", lanes: int | None = None, fan: int = 16) -> DataFrame:
+def group_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lower_ascii: bool = True, keep: str = "largest", per_merge: int = 100_000, fan: int = 16) -> DataFrame:
     """One row per input row: id, rk (hash of id and text), keep_id, group_size, kept, text_sha256.
 
-    keep: 'largest' or 'smallest' id stays. lanes: parts of the digest space (default: one per 20,000 rows). fan: runs
-    merged at once.
+    keep: 'largest' or 'smallest' id stays. per_merge: entries of one merge, about. fan: runs merged at once.
     """
     spark = docs.sparkSession
     ship(spark)
     largest = keep == "largest"
-    own = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("id", "text"))
+    own = document_rows(docs, id_col, text_col).select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").alias("id"), "text", "rk")
     rows = stored_map(own, _digests(lower_ascii), "row long, id long, rk long, digest binary, verify long, n_bytes long", "digests")
     entries = rows.select("id", "row", *_KEY)
     parts = max(1, entries.rdd.getNumPartitions())
     n = rows.count()
-    lanes = lanes or max(1, math.ceil(n / 20_000))
-    runs = entries.mapInArrow(_first_runs(lanes, largest), _RUN)
+    runs = entries.mapInArrow(_first_runs(largest), _RUN)
+    head = F.conv(F.hex(F.substring("digest", 1, 4)), 16, 10).cast("long")
     left = parts
     while left > 1:
         left = math.ceil(left / fan)
-        runs = runs.withColumn("run", F.floor(F.col("run") / fan)).groupBy("lane", "run").applyInArrow(_merge(largest), _RUN)
+        lanes = max(1, math.ceil(n / left / per_merge))
+        dealt = runs.withColumn("run", F.floor(F.col("run") / fan)).withColumn("lane", F.shiftright(head * lanes, 32))
+        runs = dealt.groupBy("lane", "run").applyInArrow(_merge(largest), _RUN)
     best = runs.select(*_KEY, "keep_id", F.col("row").alias("first"), F.col("n").alias("group_size"))
     out = rows.join(best, _KEY)
     return out.select(F.col("id").alias(id_col), "rk", "keep_id", F.col("group_size").cast("long").alias("group_size"), (F.col("row") == F.col("first")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))

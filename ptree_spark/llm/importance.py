@@ -2,14 +2,15 @@
 
 Two generative models over hashed n-grams, one of the target text (documents labelled good) and one of all raw text, give each
 document the log ratio of its probabilities. Tokens are runs of word bytes and runs of punctuation; n-grams are tokens and neighbouring
-pairs, a pair of equal tokens being one n-gram whatever the token. The raw model counts every document. The target model uses at most
+pairs. The raw model counts every document. The target model uses at most
 `labelled` labelled documents, those of least hash.
 
-Selection is Gumbel top-k: key = log weight / temperature + Gumbel noise from a hash of the id, and the k largest keys are kept, which samples
-k documents without replacement in proportion to weight ** (1 / temperature). k is the number of documents whose log weight reaches the
+Selection is Gumbel top-k: key = log weight / temperature + Gumbel noise from a hash of the row, and the k largest keys are kept, which samples
+k documents without replacement in proportion to weight ** (1 / temperature), at temperature 1 to the weights themselves. k is the number of documents whose log weight reaches the
 cut that best separates the labelled ones (or is given). The k-th key is found by refining histograms, without a global sort.
 
-Nulls: a null text is empty and has log weight 0, as has any text without tokens; null ids share one noise. Null labels are no labels.
+Nulls: a null text is empty and has log weight 0, as has any text without tokens. Null labels are no labels, and of several labels for one
+id the least counts.
 Repeated rows get equal keys and stay or go together; ties at the k-th key are all kept. Without labels of both kinds every document is kept.
 """
 
@@ -21,6 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, combine, groups_of, joined, small
+from ptree_spark.llm.rows import document_rows, one_label
 from ptree_spark.llm.sampling import least_hashed
 from ptree_spark.shipping import materialise, ship, stored_map
 
@@ -39,7 +41,6 @@ def ngram_buckets(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     owner = np.searchsorted(starts, first, side="right") - 1
     pair = owner[1:] == owner[:-1]
     two = combine(h[:-1], h[1:])
-    two[h[:-1] == h[1:]] = np.uint64(0x5DEECE66D)
     grams, who = np.concatenate((h, two[pair])), np.concatenate((owner, owner[1:][pair]))
     shift = np.uint64(64 - (BUCKETS.bit_length() - 1))
     return ((grams * np.uint64(0x9E3779B97F4A7C15)) >> shift).astype(np.int64), who
@@ -109,12 +110,12 @@ def separating_cut(weight: np.ndarray, good: np.ndarray, keep: float) -> float:
     return float(cuts[int(np.argmax(gain))])
 
 
-def resample(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", labelled: int = 20_000, k: int | None = None, keep: float = 0.98, temperature: float = 0.05, seed: int = 11) -> DataFrame:
+def resample(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", labelled: int = 20_000, k: int | None = None, keep: float = 0.98, temperature: float = 1.0, seed: int = 11) -> DataFrame:
     """One row per input row: id, rk (hash of id and text), log_weight, kept."""
     spark = docs.sparkSession
     ship(spark)
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("doc_id", "text"))
-    known = labels.select(F.col(id_col).cast("long").alias("lid"), F.col(label_col).cast("int").alias("label")).dropna().dropDuplicates(["lid"])
+    own = document_rows(docs, id_col, text_col)
+    known = one_label(labels, id_col, label_col, F.min)
     known = materialise(least_hashed(known, labelled, "lid", seed=seed), "labels")
     seen = own.join(F.broadcast(known), own.doc_id == known.lid, "left").select("text", "label")
     counts = seen.mapInArrow(_count, "bucket int, raw long, target long").groupBy("bucket").agg(F.sum("raw"), F.sum("target")).collect()
@@ -130,11 +131,15 @@ def resample(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text
         if good.all() or not good.any():
             return scored.select(F.col("doc_id").alias(id_col), "rk", "log_weight", F.lit(True).alias("kept"))
         k = scored.where(F.col("log_weight") >= separating_cut(w, good, keep)).count()
-    u = (F.pmod(F.xxhash64("doc_id", F.lit(seed + 1)), F.lit(2**40)) + 0.5) / 2**40
+    return gumbel_top_k(scored, k, temperature, seed + 1).select(F.col("doc_id").alias(id_col), "rk", "log_weight", "kept")
+
+
+def gumbel_top_k(scored: DataFrame, k: int, temperature: float, seed: int) -> DataFrame:
+    """scored (columns doc_id, rk, log_weight) with kept: k rows sampled without replacement in proportion to weight ** (1 / temperature)."""
+    u = (F.pmod(F.xxhash64("doc_id", "rk", F.lit(seed)), F.lit(2**40)) + 0.5) / 2**40
     keyed = scored.withColumn("key", F.col("log_weight") / temperature - F.log(-F.log(u)))
     cut = kth_largest(keyed, "key", k)
-    kept = F.lit(False) if cut is None else F.col("key") >= cut
-    return keyed.select(F.col("doc_id").alias(id_col), "rk", "log_weight", kept.alias("kept"))
+    return keyed.withColumn("kept", F.lit(False) if cut is None else F.col("key") >= cut).drop("key")
 
 
 def op3_quality_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:

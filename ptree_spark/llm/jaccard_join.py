@@ -4,9 +4,11 @@
    four words is one shingle). Texts with equal sets are copies: they share one representative and are never expanded.
 2. Bands and rows are computed from the target recall at the threshold; band hashes are shuffled, and each bucket ties its
    members to the least one, so a bucket of n members makes n - 1 rows.
-3. Components of those ties hold every candidate pair. Their texts are dealt into blocks of bounded weight; each pair of blocks
-   is one unit of work that compares all its pairs on the full sets, as sparse and dense products. Only link counts and a
-   spanning forest leave it. No partner is capped, and a pair is verified once however many bands it shares.
+3. Components of those ties hold every candidate pair. Their texts are dealt into blocks of bounded weight, by the least of their band
+   hashes, so that similar texts stand together. Two blocks that share a band bucket, or one block with itself, are one
+   unit of work that compares all its pairs on the full sets, as sparse and dense products; blocks without a common bucket hold
+   no candidate pair and never meet, so a component that is chained by common passages costs what its buckets cost. Only link
+   counts and a spanning forest leave a unit. No partner is capped, and a pair is verified once however many bands it shares.
 
 Nulls: a null text is empty. A text without words has no links and is a class of its own. Repeated rows are copies.
 """
@@ -23,6 +25,7 @@ from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, joined, mix, small, word_bounds
 from ptree_spark.llm.graph import components
+from ptree_spark.llm.rows import document_rows
 from ptree_spark.shipping import materialise, ship, stored_map
 
 IS_WORD = np.arange(256) > 0x20
@@ -191,6 +194,16 @@ def _verify(width: int, similarity: float):
     return go
 
 
+def _blocks(cand: DataFrame, most: int) -> DataFrame:
+    """cand (columns comp, near, weight, sid) with blocks (of its component, about) and block: cells of neighbouring `near`, and parts of a cell
+    that is still too heavy."""
+    whole = cand.groupBy("comp").agg(F.ceil(F.sum("weight") / most).alias("blocks"))
+    cand = cand.join(whole, "comp").withColumn("cell", F.shiftright(F.shiftrightunsigned("near", 33) * F.col("blocks"), 31))
+    parts = cand.groupBy("comp", "cell").agg(F.ceil(F.sum("weight") / most).alias("parts"))
+    cand = cand.join(parts, ["comp", "cell"])
+    return cand.withColumn("block", F.shiftleft("cell", 20) + F.pmod(F.xxhash64("sid"), F.col("parts"))).drop("cell", "parts", "near", "weight")
+
+
 def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, recall: float = 0.9999, block_shingles: int = 300_000) -> DataFrame:
     """One row per input row: id, rk (hash of id and text), class_id (least id of its class), n_links (other rows that are
     similar or equal), n_copies (rows with the same set), first (whether it is the row, or equal to the row, that stands for its class).
@@ -199,7 +212,7 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     spark = docs.sparkSession
     ship(spark)
     bands, rows = choose_bands(similarity, recall)
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("doc_id", "text"))
+    own = document_rows(docs, id_col, text_col)
     sig = stored_map(own, _signatures(width, bands, rows), "doc_id long, rk long, sid binary, n_shingles int, bands array<long>", "signatures")
     reps = sig.where("n_shingles > 0").groupBy("sid").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "rk", "n_shingles", "bands")).alias("r"))
     reps = materialise(reps.select("sid", "copies", "r.*"), "sets")
@@ -207,13 +220,17 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     meet = hashes.groupBy("h").agg(F.min("sid").alias("b"), F.count("*").alias("k")).where("k > 1").select("h", "b")
     ties = hashes.join(meet, "h").where("sid <> b").select(F.col("sid").alias("a"), "b")
     comp = components(ties, "candidates").select(F.col("node").alias("sid"), F.col("label").alias("comp"))
-    cand = materialise(reps.select("sid", "copies", "doc_id", "rk", "n_shingles").join(comp, "sid"), "members")
-    weight = cand.groupBy("comp").agg(F.ceil(F.sum(F.greatest("n_shingles", F.lit(block_shingles // 500))) / block_shingles).cast("int").alias("blocks"))
-    cand = cand.join(weight, "comp").withColumn("block", F.pmod(F.xxhash64("sid"), F.col("blocks")).cast("int")).drop("n_shingles")
-    texts = own.join(cand.hint("shuffle_hash"), (own.doc_id.eqNullSafe(cand.doc_id)) & (own.rk == cand.rk)).select("comp", "blocks", "block", "sid", "copies", "text")
-    units = texts.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    units = units.select("comp", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "sid", "block", "copies", "text")
-    units = units.repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
+    near = F.xxhash64(F.array_min("bands"))
+    cand = materialise(reps.select("sid", "copies", "doc_id", "rk", F.greatest("n_shingles", F.lit(block_shingles // 500)).alias("weight"), near.alias("near")).join(comp, "sid"), "members")
+    cand = materialise(_blocks(cand, block_shingles), "blocks")
+    many = cand.where("blocks > 1").select("sid", "comp", "block")
+    at = hashes.join(many, "sid").select("h", "comp", "block").distinct()
+    pairs = at.alias("x").join(at.alias("y"), (F.col("x.h") == F.col("y.h")) & (F.col("x.block") <= F.col("y.block")))
+    pairs = materialise(pairs.select(F.col("x.comp").alias("comp"), F.col("x.block").alias("lo"), F.col("y.block").alias("hi")).distinct(), "units")
+    sides = pairs.withColumn("block", F.col("lo")).unionByName(pairs.where("lo < hi").withColumn("block", F.col("hi")))
+    cand = cand.join(sides, ["comp", "block"], "left").select("comp", F.coalesce("lo", "block").alias("lo"), F.coalesce("hi", "block").alias("hi"), "block", "sid", "copies", F.col("doc_id").alias("cd"), F.col("rk").alias("cr"))
+    texts = own.join(cand.hint("shuffle_hash"), (F.col("doc_id").eqNullSafe(F.col("cd"))) & (F.col("rk") == F.col("cr")))
+    units = texts.select("comp", "lo", "hi", "sid", "block", "copies", "text").repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
     links = stored_map(units, _verify(width, similarity), "sid binary, n long, root binary", "links")
     label = components(links.select(F.col("sid").alias("a"), F.col("root").alias("b")), "classes")
     label = label.join(reps.select(F.col("sid").alias("node"), F.struct("doc_id", "rk").alias("at")), "node")

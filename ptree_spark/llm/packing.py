@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import groups_of, small
+from ptree_spark.llm.rows import document_rows
 from ptree_spark.llm.tokens import encoder
 from ptree_spark.shipping import ship, stored_map
 
@@ -250,10 +251,11 @@ def _pack(room: int, nodes: int):
 def pack(docs: DataFrame, tokenizer: str, *, room: int = 2048, end_id: int = 0, group: int = 200_000, nodes: int = 20_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per piece: id, piece, start, length, ids_crc32, sequence_id, offset."""
     ship(docs.sparkSession)
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    own = document_rows(docs, id_col, text_col).select("doc_id", "text")
     pieces = stored_map(own, _tokenise(tokenizer, end_id, room), _PIECES, "pieces")
     groups = max(1, -(-pieces.count() // group))
-    dealt = pieces.withColumn("g", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(groups)))
+    # The place in the stored table parts rows that are equal in every column, so copies of one row never make a group of their own.
+    dealt = pieces.withColumn("g", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", F.monotonically_increasing_id()), F.lit(groups)))
     out = dealt.groupBy("g").applyInArrow(_pack(room, nodes), _PIECES + ", sequence_id long, offset long")
     return out.withColumnRenamed("doc_id", id_col)
 

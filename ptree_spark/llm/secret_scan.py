@@ -4,12 +4,17 @@ Patterns give the base spans. Spans come from splitting a text at the pattern: t
 up to positions, with the engine's leftmost non-overlapping matching.
 
 The battery: runs of token characters outside the base spans are candidates, whatever their characters. For each the narrowest encoding
-that holds all its characters is inferred (decimal, hexadecimal, letters, base 32, base 36, base 62, base 64; hexadecimal, letters
-and base 36 in either case), UUIDs without their hyphens, and three tests ask whether the token could be uniform draws from it: chi-squared over the alphabet (Wilson-Hilferty), Wald-Wolfowitz runs about the alphabet's middle, and lag-one
-serial correlation. Fisher's method combines the p-values. Small p means structure. False-discovery control is length-aware: in each
-band of lengths the Benjamini-Hochberg rule over all candidates of the corpus finds the structured ones at rate `fdr`, so at
-most that share of what is discarded is random; what is left is consistent with random draws and is reported as `random`. The rule
-works on a histogram of p-values per band, of fixed size.
+that holds all its characters is inferred (decimal, hexadecimal, letters, base 32, base 36, base 62, the two base 64 dialects without
+their padding; hexadecimal, letters and base 36 in either case), UUIDs without their hyphens, and the tests ask whether the token could be uniform
+draws from it: uniformity of the alphabet, Wald-Wolfowitz runs about the alphabet's middle, lag-one serial correlation, and for letters
+their agreement with prose. Uniformity is the chi-squared statistic (Wilson-Hilferty) where its expectation is large; in short tokens the same
+statistic counts pairs of equal characters, which are close to Poisson. Fisher's method combines the p-values; small p means structure.
+
+What is reported is what looks like random draws, so the false discoveries are structured tokens among the reported. Random tokens have
+uniform p, structured ones small p: the tokens with p of at least a half tell how many random ones there are, and what stands above a cut beyond
+their share is structured. In each band of lengths and encoding the cut is the least, from `least_p` on, at which the estimated share of
+structured tokens among the reported is at most `fdr` (and a half at most); the random ones count with one standard error more, so that
+noise does not decide in bands of a few tokens. The rule works on a histogram of p-values per band, of fixed size.
 
 Nulls: a null text is empty. Repeated rows get equal spans. Candidates shorter than `least` characters cannot be told apart and are
 not tested.
@@ -22,12 +27,13 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ptree_spark.llm.rows import row_key, whole_id
 from ptree_spark.shipping import materialise
 
 ASSIGN = r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]+"
-CANDIDATE = r"[A-Za-z0-9+/_=-]+"
+CANDIDATE = r"[A-Za-z0-9+/_-]+"
 #: Encodings and their alphabets in order, narrowest first.
 ENCODINGS = {
     "decimal": "0123456789",
@@ -40,13 +46,16 @@ ENCODINGS = {
     "upper_base36": "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ",
     "letters": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz",
     "base62": "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz",
-    "base64": "+-/0123456789=ABCDEFGHIJKLMNOPQRSTUVWXYZ_abcdefghijklmnopqrstuvwxyz",
+    "base64": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/",
+    "base64url": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_",
 }
 #: A UUID of one case; its hyphens say nothing, so the tests see it without them.
 UUID = "^(?:[0-9a-f]{8}-(?:[0-9a-f]{4}-){3}[0-9a-f]{12}|[0-9A-F]{8}-(?:[0-9A-F]{4}-){3}[0-9A-F]{12})$"
 #: Percent of each letter in English prose.
 PROSE = dict(zip("etaoinshrdlcumwfgypbvkjxqz", (12.7, 9.1, 8.2, 7.5, 7.0, 6.7, 6.3, 6.1, 6.0, 4.3, 4.0, 2.8, 2.8, 2.4, 2.4, 2.2, 2.0, 2.0, 1.9, 1.5, 1.0, 0.8, 0.15, 0.15, 0.1, 0.07)))
 BINS = 200
+#: Up to so many expected pairs of equal characters, uniformity is judged by their number.
+FEW_PAIRS = 30
 
 
 def cuts(text: Column, pattern: str, kind: str) -> Column:
@@ -72,6 +81,15 @@ def _upper_tail(z: Column) -> Column:
     return F.when(z >= 0, p).otherwise(1 - p)
 
 
+def _poisson_tail(x: Column, mean: Column) -> Column:
+    """P(X >= x) for a Poisson variable of a mean up to FEW_PAIRS."""
+    none = F.exp(-mean)
+    one = F.struct((none * mean).alias("term"), (none + none * mean).alias("sum"))
+    step = lambda a, i: F.struct((a["term"] * mean / i).alias("term"), (a["sum"] + a["term"] * mean / i).alias("sum"))
+    some = F.aggregate(F.sequence(F.lit(2), F.least(x - 1, F.lit(8 * FEW_PAIRS)).cast("int")), one, step, lambda a: F.greatest(1 - a["sum"], F.lit(0.0)))
+    return F.when(x < 1, 1.0).when(x == 1, 1 - none).when(x == 2, 1 - none - none * mean).otherwise(some)
+
+
 def _prose_scores(abc: str) -> list[float]:
     """How much each character speaks for prose: log frequencies of letters, zero for others, of mean 0 and variance 1; empty without letters."""
     logs = {c: math.log(PROSE[c.lower()]) for c in abc if c.lower() in PROSE}
@@ -85,7 +103,7 @@ def _prose_scores(abc: str) -> list[float]:
 def battery(tokens: DataFrame) -> DataFrame:
     """tokens (column m) with encoding, p_chi, p_runs, p_serial, p_prose (1 without letters) and p (Fisher)."""
     whole = F.col("m")
-    tokens = tokens.withColumn("whole", whole).withColumn("m", F.when(whole.rlike(UUID), F.replace(whole, F.lit("-"), F.lit(""))).otherwise(whole))
+    tokens = tokens.withColumn("whole", whole).withColumn("m", F.when(whole.rlike(UUID), F.replace(whole, F.lit("-"), F.lit(""))).otherwise(F.rtrim(whole, F.lit("="))))
     enc = F.lit(None).cast("string")
     for name in reversed(ENCODINGS):
         enc = F.when(~F.col("m").rlike("[^" + ENCODINGS[name].replace("-", r"\-") + "]"), F.lit(name)).otherwise(enc)
@@ -97,7 +115,10 @@ def battery(tokens: DataFrame) -> DataFrame:
     counts = F.transform(F.split("abc", ""), lambda c: F.length("m") - F.length(F.replace(F.col("m"), c, F.lit(""))))
     t = t.withColumn("chi", F.aggregate(counts, F.lit(0.0), lambda a, o: a + o.cast("double") * o) * F.col("k") / F.col("n") - F.col("n"))
     df = F.col("k") - 1
-    t = t.withColumn("p_chi", _upper_tail((F.pow(F.greatest(F.col("chi"), F.lit(0.0)) / df, F.lit(1 / 3)) - (1 - 2 / (9 * df))) / F.sqrt(2 / (9 * df))))
+    chi = _upper_tail((F.pow(F.greatest(F.col("chi"), F.lit(0.0)) / df, F.lit(1 / 3)) - (1 - 2 / (9 * df))) / F.sqrt(2 / (9 * df)))
+    pairs = F.aggregate(counts, F.lit(0).cast("long"), lambda a, o: a + F.shiftright(o.cast("long") * (o - 1), 1))
+    mean_pairs = F.col("n") * (F.col("n") - 1.0) / (2 * F.col("k"))
+    t = t.withColumn("p_chi", F.when(mean_pairs > FEW_PAIRS, chi).otherwise(_poisson_tail(pairs, mean_pairs)))
     t = t.withColumn("hi", F.transform("v", lambda x: (x >= F.col("k") / 2).cast("int")))
     t = t.withColumn("n1", F.aggregate("hi", F.lit(0), lambda a, x: a + x)).withColumn("n0", F.col("n") - F.col("n1"))
     t = t.withColumn("runs", 1 + F.aggregate(F.zip_with(F.slice("hi", F.lit(1), F.col("n") - 1), F.slice("hi", F.lit(2), F.col("n") - 1), lambda x, y: (x != y).cast("int")), F.lit(0), lambda a, x: a + x))
@@ -116,32 +137,51 @@ def battery(tokens: DataFrame) -> DataFrame:
     return t.withColumn("p", F.exp(-h) * (1 + h + h * h / 2 + F.when(F.size("scores") > 0, h * h * h / 6).otherwise(0.0))).withColumn("m", F.col("whole")).drop("whole", "scores", "v", "hi", "abc", "chi", "n1", "n0", "runs")
 
 
-def false_discovery(tested: DataFrame, fdr: float) -> DataFrame:
-    """tested (columns n, p) with `structured`: rejected by the Benjamini-Hochberg rule within its band of lengths."""
+def false_discovery(tested: DataFrame, fdr: float, least_p: float = 0.01) -> DataFrame:
+    """tested (columns n, encoding, p) with `random`: p reaches the cut of its band of lengths and encoding, where at most a share `fdr` of what is
+    reported is estimated to be structured."""
     band = F.least(F.floor(F.log2("n") * 2), F.lit(40)).cast("int")
-    bin_ = F.least(F.floor(-F.log10(F.greatest("p", F.lit(1e-20))) * (BINS / 20)), F.lit(BINS)).cast("int")
+    bin_ = F.least(F.floor(F.col("p") * BINS), F.lit(BINS - 1)).cast("int")
     t = tested.withColumn("band", band).withColumn("bin", bin_)
-    hist = t.groupBy("band", "bin").agg(F.count("*").alias("c"))
-    total = hist.groupBy("band").agg(F.sum("c").alias("total"))
-    more = hist.alias("x").join(hist.alias("y"), (F.col("x.band") == F.col("y.band")) & (F.col("y.bin") >= F.col("x.bin"))).groupBy(F.col("x.band").alias("band"), F.col("x.bin").alias("bin")).agg(F.sum("y.c").alias("rank"))
-    top = F.pow(F.lit(10.0), -F.col("bin") * (20 / BINS))
-    cut = more.join(total, "band").where(top <= fdr * F.col("rank") / F.col("total")).groupBy("band").agg(F.min("bin").alias("cut"))
-    return t.join(F.broadcast(cut), "band", "left").withColumn("structured", F.coalesce(F.col("bin") >= F.col("cut"), F.lit(False))).drop("band", "bin", "cut")
+    hist = t.groupBy("band", "encoding", "bin").agg(F.count("*").alias("c"))
+    upper = F.sum(F.when(F.col("bin") >= BINS // 2, F.col("c")).otherwise(0))
+    counts = hist.groupBy("band", "encoding").agg(upper.alias("upper"), F.map_from_entries(F.collect_list(F.struct("bin", "c"))).alias("by"))
+    bins = F.sequence(F.lit(math.ceil(least_p * BINS)), F.lit(BINS // 2))
+    at = counts.select("band", "encoding", "upper", "by", F.explode(bins).alias("cut"))
+    above = F.aggregate(F.map_entries("by"), F.lit(0).cast("long"), lambda a, x: a + F.when(x["key"] >= F.col("cut"), x["value"]).otherwise(0))
+    at = at.withColumn("above", above).withColumn("by_chance", (1 - F.col("cut") / BINS) * (F.col("upper") + 1 + F.sqrt("upper")) * 2)
+    fits = F.col("above") - F.col("by_chance") <= fdr * F.col("above")
+    cut = at.groupBy("band", "encoding").agg(F.coalesce(F.min(F.when(fits, F.col("cut"))), F.lit(BINS // 2)).alias("cut"))
+    return t.join(F.broadcast(cut), ["band", "encoding"], "left").withColumn("random", F.coalesce(F.col("bin") >= F.col("cut"), F.lit(False))).drop("band", "bin", "cut")
+
+
+def apart(cand: DataFrame, base: DataFrame) -> DataFrame:
+    """The spans of cand (row, start, end, ...) that touch no span of base in the same row: one sort of each row's spans, whatever their number."""
+    both = cand.withColumn("own", F.lit(True)).unionByName(base.withColumn("own", F.lit(False)), allowMissingColumns=True)
+    w = Window.partitionBy("row")
+    before = F.max(F.when(~F.col("own"), F.col("end"))).over(w.orderBy("start", "own").rowsBetween(Window.unboundedPreceding, -1))
+    after = F.min(F.when(~F.col("own"), F.col("start"))).over(w.orderBy(F.desc("start"), F.desc("own")).rowsBetween(Window.unboundedPreceding, -1))
+    seen = both.withColumn("before", before).withColumn("after", after)
+    return seen.where("own and coalesce(before <= start, true) and coalesce(after >= end, true)").drop("own", "before", "after")
+
+
+def _runs_pattern(cls: str, least: int, end: str = "") -> str:
+    return f"{cls[:-1]}{{{least},}}{end}"
 
 
-def _runs_pattern(cls: str, least: int) -> str:
-    return f"{cls[:-1]}{{{least},}}"
+def scan_key(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Column:
+    return row_key(whole_id(docs, id_col), F.coalesce(F.col(text_col).cast("string"), F.lit("")))
 
 
 def secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", least: int = 16, fdr: float = 0.05) -> DataFrame:
     """row (hash of id and text), kind, start, end, m: all base spans, and random tokens that touch none of them."""
-    own = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")).withColumn("row", F.xxhash64("doc_id", "text"))
+    own = docs.select(F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"), scan_key(docs, id_col, text_col).alias("row"))
     # Runs of one character class are maximal, so asking for the length in the pattern keeps the same runs.
     kinds = [
         ("assign", ASSIGN, ASSIGN, F.length(F.regexp_extract("m", ASSIGN, 2)) >= 6),
         ("access", ACCESS, ACCESS, F.length("m") >= 20),
         ("hex", _runs_pattern(HEX, 24), "[0-9a-f]{24}", F.length("m") >= 24),
-        ("random", _runs_pattern(CANDIDATE, least), CANDIDATE[:-1] + f"{{{least}}}", F.lit(True)),
+        ("random", _runs_pattern(CANDIDATE, least, "={0,2}"), CANDIDATE[:-1] + f"{{{least}}}", F.lit(True)),
     ]
     none = F.array().cast("array<struct<kind:string,gap:int,m:string>>")
     found = F.concat(*[F.when(F.col("text").rlike(need), cuts(F.col("text"), pattern, kind)).otherwise(none) for kind, pattern, need, _ in kinds])
@@ -152,9 +192,8 @@ def secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
         keep = keep | ((F.col("kind") == kind) & cond)
     spans = materialise(spans.where(keep), "spans")
     base, cand = spans.where("kind <> 'random'"), spans.where("kind = 'random'")
-    touching = cand.alias("c").join(base.alias("b"), (F.col("c.row") == F.col("b.row")) & (F.col("c.start") < F.col("b.end")) & (F.col("b.start") < F.col("c.end")), "left_anti")
-    tested = materialise(battery(touching), "tested")
-    random = false_discovery(tested, fdr).where(~F.col("structured"))
+    tested = materialise(battery(apart(cand, base)).where("encoding is not null"), "tested")
+    random = false_discovery(tested, fdr).where("random")
     return base.unionByName(random.select("row", "kind", "start", "end", "m"))
 
 
@@ -167,7 +206,7 @@ def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     joined = lambda a: F.array_join(F.transform(a, lambda x: x["s"]), ",")
     count = lambda k: F.size(F.filter("a", lambda x: x["kind"] == k)).cast("long")
     per = per.select("row", *[count(k).alias(f"n_{k}") for k in ("assign", "access", "hex")], F.sha2(joined(F.filter("a", lambda x: x["kind"] != "random")), 256).alias("base_sha256"), joined(F.col("a")).alias("spans"))
-    own = docs.select("doc_id", F.xxhash64("doc_id", F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("row"))
+    own = docs.select("doc_id", scan_key(docs).alias("row"))
     out = own.join(per, "row", "left")
     zero = {f"n_{k}": F.coalesce(f"n_{k}", F.lit(0).cast("long")) for k in ("assign", "access", "hex")}
     return out.select("doc_id", *[c.alias(k) for k, c in zero.items()], F.coalesce("base_sha256", F.sha2(F.lit(""), 256)).alias("base_sha256"), F.coalesce("spans", F.lit("")).alias("spans"))

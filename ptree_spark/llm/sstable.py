@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import groups_of, small
+from ptree_spark.llm.rows import document_rows
 from ptree_spark.llm.tokens import encoder
 from ptree_spark.shipping import fresh_path, materialise, ship
 
@@ -220,7 +221,7 @@ def write_shards(docs: DataFrame, tokenizer: str, *, end_id: int = 2, folder: st
     spark = docs.sparkSession
     ship(spark)
     folder = folder or fresh_path(spark, "token-shards")
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    own = document_rows(docs, id_col, text_col).select("doc_id", "text")
     shards = shards or max(1, own.rdd.getNumPartitions())
     dealt = own.repartitionByRange(shards, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
     manifest = materialise(dealt.mapInArrow(_write(tokenizer, folder, end_id), _MANIFEST), "manifest")

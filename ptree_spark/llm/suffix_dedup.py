@@ -5,7 +5,7 @@ The unit is a *window*: the `least` (400) bytes from one position. A window goes
 1. Every window is owned by an anchor inside it: the 64-byte gram of least hash. Equal windows have equal anchors at equal
    offsets, so windows of different anchors need never be compared. Anchors that occur once in the corpus are dropped.
 2. The windows of one anchor occurrence are consecutive and make a block of text. Blocks of equal bytes are stored once, with the
-   number of places where they occur.
+   number of places where they occur; equal means the same gram hash and the same 64-bit digest of the whole block.
 3. Blocks are dealt to shards by anchor; an anchor with very many different blocks is dealt to several shards. Each shard builds
    a suffix array by Larsson-Sadakane refinement (prefix doubling on the groups that are not yet sorted) and the common prefixes of
    neighbours by Kasai's rule. Runs of neighbours with a common prefix of `least` bytes are classes of equal windows; a class that
@@ -31,10 +31,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, mix, small
+from ptree_spark.llm.rows import document_rows
 from ptree_spark.shipping import materialise, ship, stored_map
 
 GRAM = 64
 SEGMENT = 1 << 20
+PLACE_BITS = SEGMENT.bit_length()
 #: Different blocks of one anchor that one shard takes.
 ANCHOR_BLOCKS = 2048
 SHARD_BYTES = 2 << 20
@@ -54,9 +56,9 @@ def anchor_blocks(units: list[tuple[bytes, int]], least: int) -> tuple[np.ndarra
     """For texts of at least `least` bytes: text number, first window start, windows, anchor hash; one entry per owned run."""
     data = np.frombuffer(b"".join(t for t, _ in units), np.uint8)
     grams = Rolling(data).fixed(GRAM)
-    bits = max(1, int(len(grams)).bit_length())
     place = np.arange(len(grams), dtype=np.uint64)
-    mask = np.uint64((1 << bits) - 1)
+    mask = np.uint64((1 << PLACE_BITS) - 1)  # the same for every batch: of grams that agree above it the first in the window wins, wherever it stands
+    assert len(grams) <= 1 << PLACE_BITS
     low = _sliding_least((mix(grams * np.uint64(0x9FB21C651E98DF25)) & ~mask) | place, least - GRAM + 1)
     owner = (low & mask).astype(np.int64)
     out = []
@@ -327,7 +329,7 @@ def _cut_out(batches):
 def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", least: int = 400) -> DataFrame:
     """One row per input row: id, n_bytes, n_removed, n_spans, kept_sha256, spans (arrays of start and end byte)."""
     ship(docs.sparkSession)
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", F.xxhash64("doc_id", "text"))
+    own = document_rows(docs, id_col, text_col)
     anchors = stored_map(own, _anchors(least), "h long, d long, doc_id long, rk long, s long, n int", "anchors")
     # Written, so that the join has plain shuffles on both sides and a very frequent anchor can be split.
     often = materialise(anchors.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"), "frequent-anchors")

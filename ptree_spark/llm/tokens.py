@@ -19,7 +19,9 @@ import pyarrow.compute as pc
 from ptree_spark.llm.bytehash import groups_of, held
 
 STORE = 400_000
-GROUP = 6 << 20
+GROUP = 2 << 20
+#: Characters that go to the library at once; it needs some hundred bytes for each token while it works.
+CALL = 256 << 10
 
 
 class Store:
@@ -68,7 +70,10 @@ class Encoder:
         self.store = Store(self.width)
 
     def library(self, texts: list[str]) -> list[np.ndarray]:
-        return [np.array(e.ids, self.width) for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+        out: list[np.ndarray] = []
+        for i, j in groups_of([len(t) for t in texts], CALL):
+            out += [np.array(e.ids, self.width) for e in self.tok.encode_batch_fast(texts[i:j], add_special_tokens=False)]
+        return out
 
     def _learn(self, new: pa.Array) -> None:
         """Adds pieces, each encoded with a blank before it; one that begins with a line end would join the white space before."""
@@ -78,11 +83,12 @@ class Encoder:
             each = self.library([" " + n for n in names.to_pylist()])
             self.store.add(names, np.concatenate(each), np.cumsum([0, *map(len, each[:-1])]))
             new = new.filter(pc.invert(lone))
-        if len(new):
-            ids = self.library([" " + " ".join(new.to_pylist())])[0]
+        for a, b in groups_of(pc.utf8_length(new).to_pylist(), CALL):
+            part = new.slice(a, b - a)
+            ids = self.library([" " + " ".join(part.to_pylist())])[0]
             first = np.flatnonzero(self.opens[ids])
-            assert len(first) == len(new)
-            self.store.add(new, ids, first)
+            assert len(first) == len(part)
+            self.store.add(part, ids, first)
 
     def __call__(self, texts: list[str]) -> list[np.ndarray]:
         """The ids of each text."""

@@ -5,7 +5,7 @@ never held-out ones) document frequencies of each n-gram are counted by class, g
 class probabilities. The `features` n-grams that separate the classes most (two-proportion z) are kept, and a logistic
 regression is fitted on the presence of each times r, with an L2 penalty. Scores are probabilities.
 
-Nulls: a null text is empty; its score is that of no feature. Null labels are no labels. Repeated rows get equal scores. With labels of one kind
+Nulls: a null text is empty; its score is that of no feature. Null labels are no labels; an id with both labels is toxic. Repeated rows get equal scores. With labels of one kind
 only, every score is that kind's share.
 """
 
@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, joined, small
+from ptree_spark.llm.rows import document_rows, one_label
 from ptree_spark.llm.sampling import least_hashed
 from ptree_spark.shipping import materialise, ship
 
@@ -112,9 +113,9 @@ def fit_logistic(doc: np.ndarray, feature: np.ndarray, y: np.ndarray, r: np.ndar
 def fit_and_score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", labelled: int = 8_000, features: int = 1024, a: float = 1.0, seed: int = 5) -> DataFrame:
     """One row per input row: id, held_out, score. Held out are ids whose CRC-32 (of the decimal text) leaves 2 modulo 4."""
     ship(docs.sparkSession)
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    own = document_rows(docs, id_col, text_col).select("doc_id", "text")
     held = lambda c: F.coalesce(F.pmod(F.crc32(F.col(c).cast("string")), F.lit(4)) == 2, F.lit(False))
-    known = labels.select(F.col(id_col).cast("long").alias("lid"), F.col(label_col).cast("int").alias("label")).dropna().where(~held("lid")).where("label in (0, 1)").dropDuplicates(["lid"])
+    known = one_label(labels.where(F.col(label_col).isin(0, 1)), id_col, label_col, F.max).where(~held("lid"))
     known = materialise(least_hashed(known, labelled, "lid", seed=seed), "labels")
     train = materialise(own.join(F.broadcast(known), own.doc_id == known.lid).select("text", "label"), "labelled-texts")
     size = {r.label: r.n for r in train.groupBy("label").agg(F.count("*").alias("n")).collect()}

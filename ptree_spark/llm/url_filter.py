@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ptree_spark.llm.rows import whole_id
 from ptree_spark.llm.sampling import least_hashed
 from ptree_spark.shipping import materialise, ship
 
@@ -156,7 +157,7 @@ def _judge(trees: Trees | None, rates: dict[str, float], base: float):
 def filter_urls(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", labels: DataFrame | None = None, rules: list[tuple[str, str, str]] = RULES, labelled: int = 20_000, cut: float = 0.5) -> DataFrame:
     """One row per input row: id, host, path, rule, verdict, score. labels: url and bad (0 or 1)."""
     ship(pages.sparkSession)
-    own = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"))
+    own = pages.select(whole_id(pages, id_col).alias("page_id"), F.col(url_col).cast("string").alias("url"))
     host, path = host_and_path(F.col("url"))
     own = own.withColumn("host", F.coalesce(host, F.lit(""))).withColumn("path", F.coalesce(path, F.lit("")))
     if labels is None:

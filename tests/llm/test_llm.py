@@ -97,14 +97,14 @@ def test_rolling_hash():
     assert h[0] == h[3] and h[1] == h[4] and len({*h.tolist()}) == 3
 
 
-@pytest.mark.parametrize("keep, lanes", [("largest", None), ("smallest", 3)])
-def test_exact_dedup(docs, empty, keep, lanes):
+@pytest.mark.parametrize("keep, per_merge", [("largest", 100_000), ("smallest", 40)])
+def test_exact_dedup(docs, empty, keep, per_merge):
     rows = corpus()
     norm = [(r[1] or "").translate(LOWER) for r in rows]
     pick = max if keep == "largest" else min
     best = {t: pick((r[0] for r, x in zip(rows, norm) if x == t and r[0] is not None), default=None) for t in set(norm)}
     size = Counter(norm)
-    out = exact_dedup.group_copies(docs, keep=keep, lanes=lanes, fan=2).collect()
+    out = exact_dedup.group_copies(docs, keep=keep, per_merge=per_merge, fan=2).collect()
     want = Counter((r[0], best[t], size[t], hashlib.sha256(t.encode()).hexdigest()) for r, t in zip(rows, norm))
     assert Counter((x.doc_id, x.keep_id, x.group_size, x.text_sha256) for x in out) == want
     kept = Counter(x.text_sha256 for x in out if x.kept)
@@ -218,7 +218,7 @@ def test_secret_scan(spark):
     d = spark.createDataFrame([(i, t) for i, t in enumerate(texts)] + [(2, texts[2])], "doc_id long, text string")
     spans = secret_scan.secrets(d.dropDuplicates())
     got = {}
-    for r in spans.join(d.dropDuplicates().withColumn("row", F.xxhash64("doc_id", F.coalesce("text", F.lit("")))), "row").collect():
+    for r in spans.join(d.dropDuplicates().withColumn("row", secret_scan.scan_key(d)), "row").collect():
         got.setdefault(r.doc_id, set()).add((r.kind, r.start, r.end))
     for i, t in enumerate(texts):
         t = t or ""
@@ -443,3 +443,86 @@ def test_pipeline_hard_rows(spark, sf, docs):
         if name in ("exact_dedup", "near_dedup"):
             assert out.where(F.col("text") == words(120, 1)).count() <= 1
     assert json.dumps(p.ORACLE_SQL) == "null"
+
+
+def test_pipeline_takes_ids_of_any_width(spark, sf):
+    """Narrow ids, also with a column of the pipeline's own kind of name; ids that are no whole numbers are refused."""
+    import corpus_pipeline as p
+
+    d = spark.createDataFrame([(i, words(60, 300 + i), "x") for i in range(5)], "doc_id int, text string, _stage_row_key string")
+    for _, stage in p.STAGES[1:-1]:
+        out = stage(spark, d, sf)
+        assert out.columns == d.columns and sorted(r.doc_id for r in out.collect()) == list(range(5))
+    with pytest.raises(ValueError, match="whole numbers"):
+        p.STAGES[1][1](spark, d.withColumn("doc_id", F.lit("a")), sf)
+
+
+def test_equal_rows_leave_a_defined_one(spark, sf):
+    import corpus_pipeline as p
+
+    rows = [(1, words(30, 1), x) for x in "abcdef"] * 3
+    seen = {tuple(p.STAGES[1][1](spark, spark.createDataFrame(rows[k:] + rows[:k], "doc_id long, text string, x string").repartition(3), sf).collect()) for k in (0, 5)}
+    assert len(seen) == 1 and len(next(iter(seen))) == 1
+
+
+def test_labels_that_contradict(spark):
+    from ptree_spark.llm.rows import one_label
+
+    l = spark.createDataFrame([(1, 0), (1, 1), (2, 1), (3, None), (None, 1)], "doc_id int, y int")
+    assert {tuple(r) for r in one_label(l, "doc_id", "y", F.max).collect()} == {(1, 1), (2, 1)}
+    assert {tuple(r) for r in one_label(l, "doc_id", "y", F.min).collect()} == {(1, 0), (2, 1)}
+
+
+def test_gumbel_top_k_samples_by_weight(spark):
+    """Inclusion rates of three classes of weight against their exact limit: 1 - exp(-weight * t), with t such that the rates add up to k."""
+    n, k, weight = 30_000, 9_000, {0: 0.25, 1: 1.0, 2: 6.0}
+    d = spark.range(n).select(F.col("id").alias("doc_id"), F.xxhash64("id").alias("rk"), (F.col("id") % 3).alias("c"))
+    d = d.withColumn("log_weight", F.log(F.element_at(F.create_map(*[F.lit(x) for kv in weight.items() for x in kv]), F.col("c").cast("int"))))
+    got = {r.c: r.n / (n / 3) for r in importance.gumbel_top_k(d, k, 1.0, 7).where("kept").groupBy("c").agg(F.count("*").alias("n")).collect()}
+    lo, hi = 0.0, 100.0
+    for _ in range(80):
+        t = (lo + hi) / 2
+        lo, hi = (t, hi) if sum(1 - math.exp(-w * t) for w in weight.values()) * n / 3 < k else (lo, t)
+    assert abs(sum(got.values()) * n / 3 - k) <= 3
+    for c, w in weight.items():
+        assert abs(got[c] - (1 - math.exp(-w * t))) < 0.02
+
+
+def test_log_weights_by_hand(spark):
+    """Against counts kept in dictionaries: a document's log weight is the sum over its n-grams of the log ratio of the two models."""
+    texts = ["a b a, c", "b b b", None, "c, c a", "z"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    labels = spark.createDataFrame([(0, 1), (1, 0), (3, 1)], "doc_id long, quality int")
+    raw, target, grams = Counter(), Counter(), []
+    for i, t in enumerate(texts):
+        g = importance.ngram_buckets([(t or "").encode()])[0].tolist()
+        grams.append(g)
+        raw.update(g)
+        if i in (0, 3):
+            target.update(g)
+    a, b = sum(target.values()) + importance.BUCKETS, sum(raw.values()) + importance.BUCKETS
+    want = [sum(math.log((target[x] + 1) / a) - math.log((raw[x] + 1) / b) for x in g) for g in grams]
+    got = {r.doc_id: r.log_weight for r in importance.resample(docs, labels).collect()}
+    assert all(abs(got[i] - w) < 1e-9 for i, w in enumerate(want)) and got[2] == 0
+
+
+def test_near_classes_chained_by_passages(spark):
+    """A chain of documents, each alike the next, and unlike ones with a common passage, in blocks of one document: no link is lost."""
+    base = words(200, 50).split()
+    rows = []
+    for i in range(30):
+        base = base[:]
+        base[(i * 37) % 200] = f"new{i}"
+        rows.append((i, " ".join(base)))
+    rows += [(100 + i, " ".join(base[:90]) + " " + words(60, 700 + i)) for i in range(20)]
+    sets = {i: shingles(t) for i, t in rows}
+    want = {i: sum(len(s & o) >= 0.8 * len(s | o) for j, o in sets.items() if j != i) for i, s in sets.items()}
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    for size in (300_000, 1):
+        assert {r.doc_id: r.n_links for r in jaccard_join.near_classes(d, block_shingles=size).collect()} == want
+
+
+def test_packing_copies_of_one_row_make_no_group_of_their_own(spark):
+    d = spark.createDataFrame([(None, "the same words")] * 600, "doc_id long, text string").repartition(4)
+    rows = packing.pack(d, BPE, group=100).collect()
+    assert len(rows) == 600 and len({r.sequence_id >> 34 for r in rows}) > 3
