@@ -1,32 +1,42 @@
 """Corpus pipeline: quality, exact copies, near copies, benchmark leaks, packing.
 
 Each stage works on all rows its predecessor kept, decides with one operator, and returns whole rows of documents (the last
-one: the packed pieces). Rows are told apart by id and text, so repeated ids do no harm; of rows equal in both, the dedup stages keep one.
+one: the packed pieces). Rows are told apart by id and text, so repeated ids do no harm; of rows equal in both, the dedup stages keep one,
+that whose columns together have the least hash. Ids may be whole numbers of any width; other types are refused.
 
-Nulls, empty and very long texts, ties and extra columns: as each operator defines; extra columns pass through every stage but the last.
+Nulls, empty and very long texts and ties: as each operator defines. Extra columns of any name pass through every stage but the last.
 """
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ptree_spark.llm.decontamination import contamination
 from ptree_spark.llm.exact_dedup import group_copies
 from ptree_spark.llm.importance import resample
 from ptree_spark.llm.jaccard_join import near_classes
 from ptree_spark.llm.packing import pack
+from ptree_spark.llm.rows import row_key
 from ptree_spark.shipping import materialise
 
-_KEY = "_stage_row_key"
-
-
 def _stay(docs: DataFrame, chosen: DataFrame, once: bool = False) -> DataFrame:
     """The rows of docs whose id and key are in chosen (doc_id, rk); one of each if once."""
-    keyed = docs.withColumn(_KEY, F.xxhash64(F.col("doc_id").cast("long"), F.col("text").cast("string")))
-    c = chosen.select(F.col("doc_id").alias("_chosen_id"), F.col("rk").alias("_chosen_key")).hint("shuffle_hash")
-    kept = keyed.join(c, F.col("doc_id").cast("long").eqNullSafe(F.col("_chosen_id")) & (F.col(_KEY) == F.col("_chosen_key")), "left_semi")
-    return (kept.dropDuplicates(["doc_id", _KEY]) if once else kept).drop(_KEY)
+    row, ordered = [f"{n}_{uuid.uuid4().hex}" for n in ("row", "order")]
+    whole = docs.select(F.struct("*").alias(row), F.col("doc_id").cast("long").alias("i"), row_key(F.col("doc_id"), F.col("text")).alias("k"))
+    c = chosen.select(F.col("doc_id").alias("ci"), F.col("rk").alias("ck")).hint("shuffle_hash")
+    kept = whole.join(c, F.col("i").eqNullSafe(F.col("ci")) & (F.col("k") == F.col("ck")), "left_semi")
+    if once:
+        plain = [F.col(f"{row}.`{f.name}`") for f in docs.schema if not _holds_map(f.dataType)]
+        kept = kept.withColumn(ordered, F.xxhash64(*plain)).groupBy("i", "k").agg(F.min_by(row, ordered).alias(row))
+    return kept.select(f"{row}.*")
+
+
+def _holds_map(t: T.DataType) -> bool:
+    return "map<" in t.simpleString() or "variant" in t.simpleString()
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
