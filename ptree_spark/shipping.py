@@ -55,7 +55,47 @@ def scratch(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{scratch(spark)}/{name}-{uuid.uuid4().hex}"
+    """A new folder's name in the shared folder; what is written there is deleted when the driver ends, or by discard() before."""
+    path = f"{scratch(spark)}/{name}-{uuid.uuid4().hex}"
+    if not _MADE:
+        atexit.register(_delete_all)
+    _MADE.append(path)
+    return path
+
+
+_MADE: list[str] = []
+
+
+def _delete_all() -> None:
+    from pyarrow import fs
+
+    for path in _MADE:
+        try:
+            files, root = fs.FileSystem.from_uri(path)
+            info = files.get_file_info(root)
+            if info.type == fs.FileType.Directory:
+                files.delete_dir(root)
+            elif info.type == fs.FileType.File:
+                files.delete_file(root)
+        except (OSError, pa.ArrowException):  # a store that Python does not reach, or gone already
+            pass
+    _MADE.clear()
+
+
+def discard(*frames: DataFrame) -> None:
+    """Deletes the files of tables that materialise() or stored_map() wrote, once nothing reads them any more."""
+    for df in frames:
+        if path := getattr(df, "_stored_at", None):
+            spark = df.sparkSession
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(p, True)
+            if path in _MADE:
+                _MADE.remove(path)
+
+
+def _stored(df: DataFrame, path: str) -> DataFrame:
+    df._stored_at = path
+    return df
 
 
 def materialise(df: DataFrame, name: str) -> DataFrame:
@@ -64,7 +104,7 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     path = fresh_path(spark, name)
     df.write.parquet(path)
     forget(spark)
-    return spark.read.schema(df.schema).parquet(path)
+    return _stored(spark.read.schema(df.schema).parquet(path), path)
 
 
 def forget(spark: SparkSession) -> None:
@@ -119,7 +159,7 @@ def stored_map(df: DataFrame, fn, schema, name: str) -> DataFrame:
 
     done = df.mapInArrow(write, "n long").agg(F.sum("n")).first()[0]
     forget(spark)
-    return spark.read.schema(typed).parquet(path) if done else spark.createDataFrame([], typed)
+    return _stored(spark.read.schema(typed).parquet(path), path) if done else spark.createDataFrame([], typed)
 
 
 def _python_reaches(path: str) -> bool:
