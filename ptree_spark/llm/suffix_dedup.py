@@ -14,10 +14,14 @@ The unit is a *window*: the `least` (400) bytes from one position. A window goes
    digests is looked up in the others' by binary search.
 5. Repeated windows are mapped back to all places of their block, joined to spans for each document, and cut out.
 
+Beside what is removed, `n_shared_runs` says in how many places a document shares a run of words with other documents, where the words may be short: a passage of
+`words` (50) words in two documents gives at least one, and each stands for at least 29 equal words. Anchors are word grams here: every passage
+has one, the same in all documents, and at least half of the rest of it stands on one side of the anchor, so its two sides are looked up.
+
 Every step is linear in the text plus the repeated part; the sizes held by a task are bounded by parameters.
 
-Nulls: a null text is empty; a null id is a document of its own. Repeated rows are different places with equal bytes. Texts
-shorter than `least` bytes lose nothing.
+Nulls: a null text is empty; a null id is a document of its own. Repeated rows are different places with equal bytes, but no other documents
+to share a run with. Texts shorter than `least` bytes lose nothing.
 """
 
 from __future__ import annotations
@@ -26,13 +30,14 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ptree_spark.llm.bytehash import Rolling, groups_of, mix, small
+from ptree_spark.llm.bytehash import Rolling, groups_of, joined, mix, powers, small, word_bounds
 from ptree_spark.llm.rows import document_rows
-from ptree_spark.shipping import materialise, ship, stored_map
+from ptree_spark.shipping import discard, materialise, ship, stored_map
 
 GRAM = 64
 SEGMENT = 1 << 20
@@ -309,6 +314,7 @@ def union(spans: list[tuple[int, int]]) -> list[list[int]]:
 
 def _cut_out(batches):
     for b in small(batches):
+        shared = pc.fill_null(b.column("n_shared_runs"), 0)
         n, gone, count, sha, kept = [], [], [], [], []
         for t, spans in zip(b.column("text").cast(pa.large_binary()).to_pylist(), b.column("spans").to_pylist()):
             t = t or b""
@@ -323,17 +329,61 @@ def _cut_out(batches):
             count.append(len(u))
             sha.append(hashlib.sha256(rest).hexdigest())
             kept.append(u)
-        yield pa.record_batch({"doc_id": b.column("doc_id"), "n_bytes": pa.array(n, pa.int64()), "n_removed": pa.array(gone, pa.int64()), "n_spans": pa.array(count, pa.int64()), "kept_sha256": pa.array(sha, pa.string()), "spans": pa.array(kept, pa.list_(pa.list_(pa.int64())))})
+        yield pa.record_batch({"doc_id": b.column("doc_id"), "n_bytes": pa.array(n, pa.int64()), "n_removed": pa.array(gone, pa.int64()), "n_spans": pa.array(count, pa.int64()), "kept_sha256": pa.array(sha, pa.string()), "spans": pa.array(kept, pa.list_(pa.list_(pa.int64()))), "n_shared_runs": shared})
+
+
+def run_keys(texts: list[bytes], words: int, gram: int = 8) -> tuple[np.ndarray, np.ndarray]:
+    """Text number and hash of the word runs that stand for passages of `words` words: both sides of each anchor gram."""
+    data, starts = joined(texts)
+    p, q = word_bounds(data, np.arange(256) > 0x20)
+    if len(p) < words:
+        return np.empty(0, np.int64), np.empty(0, np.uint64)
+    w = Rolling(data).window(p, q)
+    owner = np.searchsorted(starts, p, side="right") - 1
+    up, down = powers(len(w) + 1)
+    sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(w * up[: len(w)])))
+    span = lambda a, b: mix((sums[b] - sums[a]) * down[a])
+    place = np.arange(len(w) - gram + 1)
+    mask = np.uint64((1 << PLACE_BITS) - 1)
+    low = _sliding_least((span(place, place + gram) & ~mask) | place.astype(np.uint64), words - gram + 1)
+    at = np.unique((low & mask).astype(np.int64)[owner[: len(low)] == owner[words - 1 :]])
+    side = (words - gram + 1) // 2
+    left, right = at[at >= side], at[at + gram + side <= len(w)]
+    left, right = left[owner[left - side] == owner[left]], right[owner[right + gram + side - 1] == owner[right]]
+    return np.concatenate((owner[left], owner[right])), np.concatenate((span(left - side, left + gram), span(right, right + gram + side) ^ np.uint64(1)))
+
+
+def _run_keys(words: int):
+    def go(batches):
+        for b in small(batches):
+            texts = [t or b"" for t in b.column("text").cast(pa.large_binary()).to_pylist()]
+            for i, j in groups_of([len(t) + 1 for t in texts], SEGMENT):
+                who, key = run_keys(texts[i:j], words)
+                yield pa.record_batch({"k": pa.array(key.view(np.int64)), "doc_id": b.column("doc_id").take(pa.array(who + i)), "rk": b.column("rk").take(pa.array(who + i))})
+
+    return go
+
+
+def shared_runs(own: DataFrame, words: int) -> DataFrame:
+    """doc_id, rk, n_shared_runs of the documents (doc_id, text, rk) that share a run of words with another one."""
+    keys = stored_map(own, _run_keys(words), "k long, doc_id long, rk long", "word-runs")
+    met = keys.groupBy("k").agg(F.min("rk").alias("a"), F.max("rk").alias("b")).where("a <> b").select("k")
+    met = materialise(met, "shared-runs")  # written, so that a run of very many documents can be split in the join
+    out = materialise(keys.join(met, "k").groupBy("doc_id", "rk").agg(F.count("*").alias("n_shared_runs")), "documents-that-share")
+    discard(keys, met)
+    return out
 
 
-def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", least: int = 400) -> DataFrame:
-    """One row per input row: id, n_bytes, n_removed, n_spans, kept_sha256, spans (arrays of start and end byte)."""
+def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", least: int = 400, words: int = 50) -> DataFrame:
+    """One row per input row: id, n_bytes, n_removed, n_spans, kept_sha256, spans (arrays of start and end byte), n_shared_runs."""
     ship(docs.sparkSession)
     own = document_rows(docs, id_col, text_col)
-    anchors = stored_map(own, _anchors(least), "h long, d long, doc_id long, rk long, s long, n int", "anchors")
+    shared = shared_runs(own, words)
+    found = stored_map(own, _anchors(least), "h long, d long, doc_id long, rk long, s long, n int", "anchors")
     # Written, so that the join has plain shuffles on both sides and a very frequent anchor can be split.
-    often = materialise(anchors.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"), "frequent-anchors")
-    anchors = materialise(anchors.join(often, "h"), "repeated-anchors")
+    often = materialise(found.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"), "frequent-anchors")
+    anchors = materialise(found.join(often, "h"), "repeated-anchors")
+    discard(found, often)
     blocks = anchors.groupBy("h", "d").agg(F.count("*").alias("times"), F.min(F.struct("doc_id", "rk", "s", "n")).alias("at"))
     blocks = materialise(blocks.select("h", "d", "times", "at.*"), "blocks")
     salts = blocks.groupBy("h").agg(F.ceil(F.count("*") / ANCHOR_BLOCKS).cast("int").alias("salts"))
@@ -349,9 +399,10 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     more = found.where("lane is not null").drop("d", "runs").groupBy("h", "lane").applyInArrow(_merge, "h long, d long, runs array<int>")
     spans = anchors.join(runs.unionAll(more), ["h", "d"]).select("doc_id", "rk", "s", F.explode(F.expr("transform(sequence(0, size(runs) div 2 - 1), i -> struct(runs[2 * i] as a, runs[2 * i + 1] as b))")).alias("x"))
     spans = spans.select("doc_id", "rk", F.struct((F.col("s") + F.col("x.a")).alias("a"), (F.col("s") + F.col("x.b") + least).alias("b")).alias("x"))
-    spans = spans.groupBy(F.col("doc_id").alias("sd"), F.col("rk").alias("sr")).agg(F.collect_list("x").alias("spans")).hint("shuffle_hash")
-    cut = own.join(spans, own.doc_id.eqNullSafe(spans.sd) & (own.rk == spans.sr), "left").select("doc_id", "text", "spans")
-    out = cut.mapInArrow(_cut_out, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>")
+    facts = spans.withColumn("n", F.lit(None).cast("long")).unionByName(shared.select("doc_id", "rk", F.col("n_shared_runs").alias("n")), allowMissingColumns=True)
+    facts = facts.groupBy(F.col("doc_id").alias("sd"), F.col("rk").alias("sr")).agg(F.collect_list("x").alias("spans"), F.max("n").alias("n_shared_runs")).hint("shuffle_hash")
+    cut = own.join(facts, own.doc_id.eqNullSafe(facts.sd) & (own.rk == facts.sr), "left").select("doc_id", "text", "spans", "n_shared_runs")
+    out = cut.mapInArrow(_cut_out, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>, n_shared_runs long")
     return out.withColumnRenamed("doc_id", id_col)
 
 

@@ -526,3 +526,30 @@ def test_packing_copies_of_one_row_make_no_group_of_their_own(spark):
     d = spark.createDataFrame([(None, "the same words")] * 600, "doc_id long, text string").repartition(4)
     rows = packing.pack(d, BPE, group=100).collect()
     assert len(rows) == 600 and len({r.sequence_id >> 34 for r in rows}) > 3
+
+
+def test_shared_runs_of_words(spark):
+    """Every passage of fifty words that stands in two documents is seen, at any place; documents without a common run of 29 words are not."""
+    r = np.random.Generator(np.random.PCG64(8))
+    rows, passages = [], [words(50, 900 + i) for i in range(12)]
+    for i in range(40):
+        own = [words(int(r.integers(0, 90)), 1000 + i), words(int(r.integers(0, 90)), 2000 + i)]
+        rows.append((i, (passages[i % 12] if i < 24 else "").join(f" {x} " for x in own) if i < 36 else " ".join(own) + " " + passages[0][: 28 * 4]))
+    rows += [(100, words(70, 5) + " " + words(70, 5)), (101, rows[30][1]), (101, rows[30][1]), (None, None), (102, "")]
+
+    def runs(t, k):
+        w = (t or "").split()
+        return {tuple(w[i : i + k]) for i in range(len(w) - k + 1)}
+
+    def sharing(k):
+        at = {}
+        for row in set(rows):
+            for x in runs(row[1], k):
+                at.setdefault(x, set()).add(row)
+        return {row for s in at.values() if len(s) > 1 for row in s}
+
+    out = suffix_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    got = {x.doc_id for x in out if x.n_shared_runs}
+    assert len(out) == len(rows)
+    assert {r[0] for r in sharing(50)} <= got <= {r[0] for r in sharing(29)}
+    assert 100 not in got and 0 in got and 30 in got
