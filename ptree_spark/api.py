@@ -19,8 +19,10 @@ from ptree_spark.plans.decode import decoded
 from ptree_spark.plans.ptree import PTree, tree_of
 from ptree_spark.shipping import fresh_path, ship
 from ptree_spark.sources.files import Blocks, list_files
-from ptree_spark.sources.json_source import Job, PTreeJsonSource, _head, is_lines, sample_type, save_job
+from ptree_spark.sources.json_source import OPEN_COST, Job, PTreeJsonSource, _head, is_lines, sample_type, save_job
 
+#: Ranges that `auto` verifies before it reads.
+PROBED_RANGES = 16
 OPTIONS = {
     "format": "auto", "partitioner": "speculative", "rangeBytes": ranges.RANGE_BYTES, "headBytes": ranges.HEAD_BYTES, "anchorVotes": 1, "stringStart": "dual", "inference": "optimistic", "sampleRecords": infer.SAMPLE,
     "lazyThreshold": None, "mapThreshold": None, "schema": None, "pushProjection": True, "pushFilter": True, "missing": "keep", "mode": "permissive", "order": False, "verify": True, "decode": "catalyst", "convert": True, "geometry": "nested", "bigInt": "decimal", "pruneRanges": True,
@@ -75,10 +77,10 @@ class JsonScan:
         try:
             plan = ranges.plan_speculative(self.spark, self.files, self.tree, size, int(self.o["headBytes"]), int(self.o["anchorVotes"]))
             self.speculated = True
-            if how == "auto":
-                ranges.require_verified(self.spark, plan, self.tree)
-                self._checked = True
-            return plan
+            if how == "auto":  # a bounded number of ranges; the others are checked as they are read
+                ranges.require_verified(self.spark, ranges.some_of(plan, PROBED_RANGES), self.tree)
+                self._checked = len(plan) <= PROBED_RANGES
+            return ranges.checked_while_read(plan) if self.o["verify"] is True else plan
         except (SpeculationError, StructureError):
             if how != "auto":
                 raise
@@ -119,7 +121,7 @@ class JsonScan:
         return ranges.verify(self.spark, self.plan, self.tree)
 
     def _check(self) -> None:
-        if self.speculated and not self._checked and self.o["verify"]:
+        if self.speculated and not self._checked and self.o["verify"] == "before":
             with self.stages("verification"):
                 ranges.require_verified(self.spark, self.plan, self.tree)
             self._checked = True
@@ -165,7 +167,9 @@ class JsonScan:
 
     # Reading
     def _job(self, tree: PTree, plan) -> Job:
-        return Job(tree, plan, self.line_format, self._schema, self.objects, bool(self.o["order"]), self.meter, self.o["mode"] == "strict")
+        size = sum(n + OPEN_COST for _, n in self.files)
+        pack = min(int(self.o["rangeBytes"]), max(OPEN_COST, size // self.spark.sparkContext.defaultParallelism))
+        return Job(tree, plan, self.line_format, self._schema, self.objects, bool(self.o["order"]), self.meter, self.o["mode"] == "strict", pack)
 
     def records(self, tree: PTree | None = None) -> DataFrame:
         """rec (text), _part, _ord of every record."""
@@ -180,7 +184,8 @@ class JsonScan:
         schema = self.schema
         tree = self.tree
         if required is not None and self.o["pushProjection"]:
-            tree = tree.prune(required, None if self.objects else "value")
+            if required != schema:  # whoever wants everything gets each record's own text
+                tree = tree.prune(required, None if self.objects else "value", schema)
             schema = required
         if filters and self.o["pushFilter"]:
             tree = tree.copy()
@@ -209,9 +214,22 @@ class JsonScan:
         self.to_df(cols, need.filters).createOrReplaceTempView(view)
         return self.spark.sql(text)
 
+    def run(self, action):
+        """action(self), a job over this scan. With partitioner `auto` a guess that proves wrong while it is read leads to the full pass, and
+        the action runs again; else it is the action's error."""
+        try:
+            return action(self)
+        except Exception as e:
+            if self.o["partitioner"] != "auto" or not self.speculated or "its predecessor ends at" not in str(e):
+                raise
+        self.speculated, self._plan = False, None
+        full = ranges.plan_full(self.spark, self.files, self.tree, int(self.o["rangeBytes"]), self.o["stringStart"])
+        self._plan = self._pruned(full)
+        return action(self)
+
     def count(self) -> int:
         """Number of records, by framing alone."""
-        return self.to_df(T.StructType([])).count()
+        return self.run(lambda s: s.to_df(T.StructType([])).count())
 
     def explain(self) -> str:
         kinds = Counter(r.file for r in self.plan)

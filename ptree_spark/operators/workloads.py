@@ -9,6 +9,7 @@ from ptree_spark import api, fixtures
 from ptree_spark.errors import SpeculationError
 from ptree_spark.plans import infer
 from ptree_spark.plans.predicate import register_predicate
+from ptree_spark.sources.files import list_files
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -26,7 +27,10 @@ def query(sql: str | None = None):
 
 
 def scan(spark, sf, name, queries, **o) -> api.JsonScan:
-    return api.open(spark, fixtures.document(spark, sf, name), queries, **({"rangeBytes": SMALL, "partitioner": "auto"} | o))
+    """Ranges of a megabyte at least, and two for each core otherwise: the documents here are small."""
+    path = fixtures.document(spark, sf, name)
+    size = max(SMALL, sum(n for _, n in list_files(path)) // (2 * spark.sparkContext.defaultParallelism))
+    return api.open(spark, path, queries, **({"rangeBytes": size, "partitioner": "auto"} | o))
 
 
 def in_box(geometry, x0, y0, x1, y1) -> bool | None:

@@ -12,11 +12,11 @@ import math
 import re
 from collections import Counter
 from collections.abc import Iterable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.errors import SpeculationError, StructureError
@@ -565,8 +565,20 @@ def end_frames(r: Range, tree: PTree) -> Frames:
     return out
 
 
+def checked_while_read(plan: list[Range]) -> list[Range]:
+    """The plan with, for every range, what must be open at its end: what its successor was guessed to start with."""
+    return [replace(r, ends=nxt.frames) if nxt is not None and nxt.file == r.file else r for r, nxt in zip(plan, [*plan[1:], None])]
+
+
+def some_of(plan: list[Range], most: int) -> list[Range]:
+    """At most about `most` ranges of a plan for verify(), evenly spread, each with its successor's start in it."""
+    whole = checked_while_read(plan)
+    return whole[:: max(1, -(-len(whole) // most))]
+
+
 def verify(spark: SparkSession, plan: list[Range], tree: PTree) -> DataFrame:
-    """file, part, anchor, guessed, found: ranges that do not start where their predecessor ends."""
+    """file, part, anchor, guessed, found: ranges that do not start where their predecessor ends, by a pass of its own over the brackets."""
+    starts = {(r.file, r.start): r for r in plan}
 
     def go(batches):
         for b in batches:
@@ -575,15 +587,18 @@ def verify(spark: SparkSession, plan: list[Range], tree: PTree) -> DataFrame:
                 r = Range(x["file"], x["part"], x["start"], x["stop"], tuple((a, c) for a, c in json.loads(x["frames"])), x["anchor"])
                 try:
                     got = frames_text(end_frames(r, tree))
+                    if x["ends"] is not None and got != x["ends"]:
+                        out.append({"file": r.file, "part": x["next_part"], "anchor": x["next_anchor"], "guessed": x["ends"], "found": got})
                 except StructureError as e:
-                    got = f"an error: {e}"
-                out.append({"file": r.file, "part": r.part, "start": r.start, "anchor": r.anchor, "guessed": frames_text(r.frames), "ends": got})
-            yield pa.RecordBatch.from_pylist(out, schema=pa.schema([("file", pa.string()), ("part", pa.int32()), ("start", pa.int64()), ("anchor", pa.string()), ("guessed", pa.string()), ("ends", pa.string())]))
-
-    rows = [(r.file, r.part, r.start, r.stop, json.dumps(r.frames), r.anchor) for r in plan]
-    ends = spread(spark, rows, "file string, part int, start long, stop long, frames string, anchor string").mapInArrow(go, "file string, part int, start long, anchor string, guessed string, ends string")
-    seen = ends.withColumn("found", F.lag("ends").over(Window.partitionBy("file").orderBy("start")))
-    return seen.where("found is not null and found <> guessed or ends like 'an error%'").select("file", "part", "anchor", "guessed", F.coalesce("found", "ends").alias("found"))
+                    out.append({"file": r.file, "part": r.part, "anchor": r.anchor, "guessed": frames_text(r.frames), "found": f"an error: {e}"})
+            yield pa.RecordBatch.from_pylist(out, schema=pa.schema([("file", pa.string()), ("part", pa.int32()), ("anchor", pa.string()), ("guessed", pa.string()), ("found", pa.string())]))
+
+    rows = []
+    for r in plan if any(r.ends is not None for r in plan) else checked_while_read(plan):
+        nxt = starts.get((r.file, r.stop))
+        rows.append((r.file, r.part, r.start, r.stop, json.dumps(r.frames), r.anchor, None if r.ends is None else frames_text(r.ends), nxt.part if nxt else r.part + 1, nxt.anchor if nxt else ""))
+    kinds = "file string, part int, start long, stop long, frames string, anchor string, ends string, next_part int, next_anchor string"
+    return spread(spark, rows, kinds).mapInArrow(go, "file string, part int, anchor string, guessed string, found string")
 
 
 def require_verified(spark: SparkSession, plan: list[Range], tree: PTree) -> None:

@@ -37,6 +37,8 @@ def ship(spark: SparkSession) -> None:
         for p in sorted(top.rglob("*.py")):
             z.write(p, f"{top.name}/{p.relative_to(top)}")
     sc.addPyFile(target)
+    # Processes that plan a source's streams on the driver's machine see neither sys.path nor added files, only this.
+    sc.environment["PYTHONPATH"] = os.pathsep.join(x for x in (target, sc.environment.get("PYTHONPATH", "")) if x)
     setattr(sc, _SHIPPED, True)
 
 

@@ -30,6 +30,10 @@ from ptree_spark.sources.files import Blocks, _fs, changed, lines, list_files
 
 TEXT_SCHEMA = T.StructType([T.StructField("rec", T.StringType()), T.StructField("_part", T.LongType()), T.StructField("_ord", T.LongType())])
 BATCH_BYTES, BATCH_ROWS = 8 << 20, 10_000
+#: What opening a file counts when small ones are packed, in bytes.
+OPEN_COST = 4 << 20
+#: Options of the source, in lower case.
+KNOWN = {"path", "paths", "queries", "job", "format", "rangebytes", "headbytes", "anchorvotes", "samplerecords", "lazythreshold", "order", "stringstart", "verify", "partitioner", "maxfileage", "header", "footer", "parts"}
 
 
 @dataclass
@@ -44,6 +48,7 @@ class Job:
     order: bool = False
     meter: object = None
     strict: bool = False
+    pack: int = 0  # whole small files go to one task up to so many bytes
 
 
 def save_job(job: Job, path: str) -> None:
@@ -123,9 +128,27 @@ def _ends_file(r: Range) -> bool:
 
 
 class RangePartition(InputPartition):
-    def __init__(self, number: int, r: Range):
+    """Ranges that one task reads, each with its number in the plan."""
+
+    def __init__(self, number: int, ranges: list[tuple[int, Range]]):
         super().__init__(number)
-        self.number, self.range = number, r
+        self.ranges = ranges
+
+
+def packed(plan: list[Range], most: int) -> list[RangePartition]:
+    """A task for every range; whole files next to each other share one while they weigh no more than `most`."""
+    out: list[list[tuple[int, Range]]] = []
+    weight = 0
+    for i, (before, r, nxt) in enumerate(zip([None, *plan[:-1]], plan, [*plan[1:], None])):
+        alone = r.start == 0 and not any(x is not None and x.file == r.file for x in (before, nxt))
+        cost = r.stop - r.start + OPEN_COST
+        if alone and out and weight and weight + cost <= most:
+            out[-1].append((i, r))
+            weight += cost
+        else:
+            out.append([(i, r)])
+            weight = cost if alone else 0
+    return [RangePartition(k, x) for k, x in enumerate(out)]
 
 
 def _push(tree: PTree, filters, schema: T.StructType) -> None:
@@ -172,23 +195,25 @@ class PTreeReader(DataSourceReader):
         return filters
 
     def partitions(self):
-        return [RangePartition(i, r) for i, r in enumerate(self.job.plan)] or [RangePartition(0, None)]
+        return packed(self.job.plan, self.job.pack) or [RangePartition(0, [])]
 
     def read(self, partition):
-        if partition.range is None:
-            return
+        for number, r in partition.ranges:
+            yield from self._read(number, r)
+
+    def _read(self, number: int, r: Range):
         counters = Counters()
         make = self._typed if self.typed else self._text
         rows: list[bytes] = []
         size = done = 0
-        for x in job_rows(self.job, partition.range, counters):
+        for x in job_rows(self.job, r, counters):
             rows.append(x)
             size += len(x)
             if size > BATCH_BYTES or len(rows) >= BATCH_ROWS:
-                yield make(rows, partition.number, done)
+                yield make(rows, number, done)
                 done, rows, size = done + len(rows), [], 0
         if rows:
-            yield make(rows, partition.number, done)
+            yield make(rows, number, done)
             done += len(rows)
         counters.add("rows", done)
         if self.job.meter is not None:
@@ -214,7 +239,8 @@ class PTreeReader(DataSourceReader):
 
 class PTreeJsonSource(DataSource):
     """Options: queries (`;` between paths), format, rangeBytes, headBytes, anchorVotes, sampleRecords, lazyThreshold, order, stringStart,
-    verify, partitioner (speculative, full, auto, lines, none); job: a planned job, whose record text is returned."""
+    verify, partitioner (speculative, full, auto, lines, none); job: a planned job, whose record text is returned; of streams maxFileAge; of
+    writers header, footer, parts. Others are refused."""
 
     @classmethod
     def name(cls):
@@ -226,6 +252,7 @@ class PTreeJsonSource(DataSource):
     def _job(self) -> Job:
         if not hasattr(self, "_planned"):
             o = self.options
+            refuse_unknown(o)
             if "job" in o:
                 self._planned = load_job(o["job"])
             else:
@@ -248,12 +275,19 @@ class PTreeJsonSource(DataSource):
         return PTreeReader(job, typed, schema)
 
     def streamReader(self, schema):
+        refuse_unknown(self.options)
         return NewFiles(self.options, schema)
 
     def writer(self, schema, overwrite):
+        refuse_unknown(self.options)
         return DocumentWriter(self.options, overwrite)
 
 
+def refuse_unknown(options) -> None:
+    if unknown := sorted({k.lower() for k in options} - KNOWN):
+        raise ValueError(f"unknown options: {unknown}")
+
+
 def is_lines(file: str, head: bytes) -> bool:
     if file.endswith((".jsonl", ".ndjson", ".jsonl.gz")):
         return True
@@ -307,7 +341,7 @@ def local_job(paths: list[str], queries, o: dict) -> Job:
             if partitioner != "auto":
                 raise
             plan = local_full(files, tree, size, o.get("stringstart", "dual"))
-    job = Job(tree, plan, line_format, order=str(o.get("order", "false")).lower() == "true")
+    job = Job(tree, plan, line_format, order=str(o.get("order", "false")).lower() == "true", pack=size)
     k = int(o.get("samplerecords", infer.SAMPLE))
     job.schema, job.objects = infer.record_schema(sample_type(job, k)[0], int(o["lazythreshold"]) if o.get("lazythreshold") else None)
     return job
@@ -329,37 +363,43 @@ def _head(path: str, n: int = 1 << 16) -> bytes:
 
 
 class NewFiles(DataSourceStreamReader):
-    """A stream of files: each batch holds the files that were not there before, by time of change; a file is read whole, as ranges."""
+    """A stream of files: each batch holds the files that were not there before, whatever their time; a file is read once and whole, as ranges.
+
+    An offset is the set of names seen so far, so a batch that is run again reads the same files. Names leave it, and files are passed over,
+    when they are older than the newest file by more than maxFileAge seconds (a week), which bounds an offset; what is there when a stream
+    first begins counts whatever its age."""
 
     def __init__(self, options, schema):
         self.options, self.schema_ = dict(options), schema
-
-    def _files(self):
-        o = self.options
-        found = [f for f, _ in list_files(json.loads(o["paths"]) if "paths" in o else [o["path"]])]
-        return sorted(found, key=lambda f: (changed(f), f))
+        self.begins, self.kept = False, set()
+        self.age = float({k.lower(): v for k, v in self.options.items()}.get("maxfileage", 7 * 86_400)) * 1e9
 
     def initialOffset(self):
-        return {"files": "0"}
+        self.begins = True
+        return {"files": "[]"}
 
     def latestOffset(self):
-        return {"files": str(len(self._files()))}
+        o = self.options
+        at = {f: changed(f) for f, _ in list_files(json.loads(o["paths"]) if "paths" in o else [o["path"]])}
+        if self.begins:
+            self.kept, self.begins = set(at), False
+        newest = max(at.values(), default=0)
+        return {"files": json.dumps(sorted(f for f, t in at.items() if t >= newest - self.age or f in self.kept))}
 
     def partitions(self, start, end):
-        out = []
-        for name in self._files()[int(start["files"]) : int(end["files"])]:
-            o = {k.lower(): v for k, v in self.options.items()}
-            out += [RangePartition(i, r) for i, r in enumerate(local_job([name], self.options.get("queries", "[*]"), o | {"samplerecords": 1}).plan)]
-        return out or [RangePartition(0, None)]
+        seen = set(json.loads(start["files"]))
+        o = {k.lower(): v for k, v in self.options.items()} | {"samplerecords": 1}
+        new = [f for f in json.loads(end["files"]) if f not in seen]
+        plan = [r for f in new for r in local_job([f], o.get("queries", "[*]"), o).plan]
+        return packed(plan, int(o.get("rangebytes", RANGE_BYTES))) or [RangePartition(0, [])]
 
     def read(self, partition):
-        if partition.range is None:
-            return iter(())
         o = self.options
-        tree = tree_of(o.get("queries", "[*]"))
-        fmt = o.get("format", "auto")
-        job = Job(tree, [], fmt == "lines" or o.get("partitioner") == "lines" or fmt == "auto" and is_lines(partition.range.file, _head(partition.range.file)), self.schema_, self.schema_.names != ["value"])
-        return PTreeReader(job, True, self.schema_).read(partition)
+        tree, fmt = tree_of(o.get("queries", "[*]")), o.get("format", "auto")
+        for number, r in partition.ranges:
+            line_format = fmt == "lines" or o.get("partitioner") == "lines" or fmt == "auto" and is_lines(r.file, _head(r.file))
+            job = Job(tree, [], line_format, self.schema_, self.schema_.names != ["value"])
+            yield from PTreeReader(job, True, self.schema_)._read(number, r)
 
 
 @dataclass

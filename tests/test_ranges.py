@@ -6,6 +6,8 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
+from pyspark.errors import PySparkException
+
 from ptree_spark.errors import SpeculationError
 from ptree_spark.functions.walker import local_rows
 from ptree_spark.plans.ptree import tree_of
@@ -139,7 +141,7 @@ def test_recursive_records_refuse_speculation(spark, sf):
         api.open(spark, fixtures.document(spark, sf, "kin.json"), "$.products[*]", rangeBytes=1 << 12, partitioner="speculative").plan
 
 
-def test_wrong_guess_fails_loudly(spark, tmp_path):
+def test_wrong_guess_fails_loudly(spark, tmp_path, monkeypatch):
     """A key that moves to another depth behind the head: the check must see it."""
     from ptree_spark import api
 
@@ -148,10 +150,17 @@ def test_wrong_guess_fails_loudly(spark, tmp_path):
     p = tmp_path / "shift.json"
     p.write_text(json.dumps({"rows": head + tail}))
     o = {"rangeBytes": 1500, "headBytes": 1000}
-    with pytest.raises(SpeculationError):
+    with pytest.raises((SpeculationError, PySparkException), match="guessed"):  # by the task that reads the range before
         api.open(spark, str(p), "$.rows[*]", partitioner="speculative", **o).to_df().count()
+    with pytest.raises(SpeculationError):
+        api.open(spark, str(p), "$.rows[*]", partitioner="speculative", verify="before", **o).to_df().count()
     s = api.open(spark, str(p), "$.rows[*]", partitioner="auto", **o)
-    assert s.to_df().count() == 240 and not s.speculated
+    assert s.run(lambda x: x.to_df().count()) == 240 and not s.speculated
+    unprobed = api.open(spark, str(p), "$.rows[*]", partitioner="auto", **o)
+    monkeypatch.setattr(api, "PROBED_RANGES", 1)  # the first range alone, which is right
+    assert unprobed.plan and unprobed.speculated and unprobed.count() == 240 and not unprobed.speculated
+    wrong = api.open(spark, str(p), "$.rows[*]", partitioner="speculative", **o).verify().collect()
+    assert wrong and all(r.guessed != r.found for r in wrong)
 
 
 def test_grouped_resolution_equals_fold(spark, sf):
