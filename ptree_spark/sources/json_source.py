@@ -365,26 +365,21 @@ def _head(path: str, n: int = 1 << 16) -> bytes:
 class NewFiles(DataSourceStreamReader):
     """A stream of files: each batch holds the files that were not there before, whatever their time; a file is read once and whole, as ranges.
 
-    An offset is the set of names seen so far, so a batch that is run again reads the same files. Names leave it, and files are passed over,
-    when they are older than the newest file by more than maxFileAge seconds (a week), which bounds an offset; what is there when a stream
-    first begins counts whatever its age."""
+    An offset is the set of names seen so far, so a batch that is run again reads the same files. Names leave it with
+    their files. Option maxFileAge bounds it where files stay: those older than the newest one by more seconds are passed over."""
 
     def __init__(self, options, schema):
         self.options, self.schema_ = dict(options), schema
-        self.begins, self.kept = False, set()
-        self.age = float({k.lower(): v for k, v in self.options.items()}.get("maxfileage", 7 * 86_400)) * 1e9
+        self.age = float({k.lower(): v for k, v in self.options.items()}.get("maxfileage", "inf")) * 1e9
 
     def initialOffset(self):
-        self.begins = True
         return {"files": "[]"}
 
     def latestOffset(self):
         o = self.options
         at = {f: changed(f) for f, _ in list_files(json.loads(o["paths"]) if "paths" in o else [o["path"]])}
-        if self.begins:
-            self.kept, self.begins = set(at), False
         newest = max(at.values(), default=0)
-        return {"files": json.dumps(sorted(f for f, t in at.items() if t >= newest - self.age or f in self.kept))}
+        return {"files": json.dumps(sorted(f for f, t in at.items() if t >= newest - self.age))}
 
     def partitions(self, start, end):
         seen = set(json.loads(start["files"]))

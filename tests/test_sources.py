@@ -42,7 +42,7 @@ def test_stream_offsets_forget_old_files(tmp_path):
         put(tmp_path, name, [1], t)
     schema = T.StructType([T.StructField("id", T.LongType())])
     names = lambda o: [os.path.basename(f) for f in json.loads(NewFiles({"path": str(tmp_path)} | o, schema).latestOffset()["files"])]
-    assert names({}) == ["new.json"] and names({"maxFileAge": "2000000"}) == ["new.json", "old.json"]
+    assert names({"maxFileAge": "5000"}) == ["new.json"] and names({}) == names({"maxFileAge": "2000000"}) == ["new.json", "old.json"]
 
 
 def test_stream_plans_without_the_package_on_the_path(tmp_path):
