@@ -15,14 +15,14 @@ from ptree_spark.errors import SpeculationError, StructureError
 from ptree_spark.functions.walker import Counters, local_rows
 from ptree_spark.meter import Stages, Sums, footprint
 from ptree_spark.plans import infer, pushdown, ranges
-from ptree_spark.plans.decode import decoded
+from ptree_spark.plans.decode import decode
 from ptree_spark.plans.ptree import PTree, tree_of
 from ptree_spark.shipping import fresh_path, ship
 from ptree_spark.sources.files import Blocks, list_files
 from ptree_spark.sources.json_source import OPEN_COST, Job, PTreeJsonSource, _head, is_lines, sample_type, save_job
 
 #: Ranges that `auto` verifies before it reads.
-PROBED_RANGES = 16
+PROBED_RANGES = 4
 OPTIONS = {
     "format": "auto", "partitioner": "speculative", "rangeBytes": ranges.RANGE_BYTES, "headBytes": ranges.HEAD_BYTES, "anchorVotes": 1, "stringStart": "dual", "inference": "optimistic", "sampleRecords": infer.SAMPLE,
     "lazyThreshold": None, "mapThreshold": None, "schema": None, "pushProjection": True, "pushFilter": True, "missing": "keep", "mode": "permissive", "order": False, "verify": True, "decode": "catalyst", "convert": True, "geometry": "nested", "bigInt": "decimal", "pruneRanges": True,
@@ -196,12 +196,13 @@ class JsonScan:
                     if p not in schema.names:
                         raise ValueError(f"filter on a column that is not read: {p}")
         rec = self.records(tree)
-        extra = [F.col("_part"), F.col("_ord")] if self.o["order"] else []
+        extra = ["_part", "_ord"] if self.o["order"] else []
         if not schema.fields:
             return rec.select(*extra) if extra else rec.select(F.lit(1).alias("_one"))
         if self.o["decode"] == "tree":
             return rec.mapInArrow(_decode_in_python(schema, self.objects, bool(extra)), T.StructType([*schema.fields, *([T.StructField("_part", T.LongType()), T.StructField("_ord", T.LongType())] if extra else [])]))
-        out = rec.select(*decoded(F.col("rec"), schema, self.objects, bool(self.o["convert"])), *extra)
+        out = decode(rec, schema, self.objects, bool(self.o["convert"]), extra)
+        out = out.select(*schema.names, *extra) if self.objects and extra else out
         return flat_geometry(out) if self.o["geometry"] == "flat" else out
 
     def sql(self, text: str, view: str = "records") -> DataFrame:
@@ -343,7 +344,7 @@ def from_docs(df: DataFrame, text_col: str, queries, keep: list[str] = (), schem
     else:
         schema = schema if isinstance(schema, T.StructType) else T._parse_datatype_string(schema)
         objects = schema.names != ["value"]
-    return recs.select(*keep, *decoded(F.col("rec"), schema, objects, convert))
+    return decode(recs, schema, objects, convert, list(keep))
 
 
 def validate(spark: SparkSession, paths, range_bytes: int = ranges.RANGE_BYTES) -> DataFrame:

@@ -12,7 +12,7 @@ import os
 import sys
 import tempfile
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ptree_spark.api import install, write_json_document
@@ -145,6 +145,17 @@ def nests(spark, sf, path):
     write_json_document(e.repartitionByRange(n, "vec_id").sortWithinPartitions("vec_id").select(g.alias("value")), path, '{"type":"GeometryCollection","geometries":[', "]}")
 
 
+def moved(spark, sf, path):
+    """Rows whose key `mark` stands at one place in the head, and deeper behind it."""
+    o = _table(spark, sf, "orders").select("o_orderkey", "o_orderstatus")
+    order = F.row_number().over(Window.orderBy("o_orderkey"))
+    near = F.lit('"mark":"here"')
+    deep = F.lit('"deep":[{"deeper":{"mark":"there","x":[1,2]}}]')
+    text = F.concat(F.lit('{"id":'), F.col("o_orderkey").cast("string"), F.lit(',"status":"'), F.col("o_orderstatus"), F.lit('",'), F.when(order <= 200, near).otherwise(deep), F.lit("}"))
+    rows = o.select("o_orderkey", text.alias("value"))
+    write_json_document(rows.repartitionByRange(4, "o_orderkey").sortWithinPartitions("o_orderkey").select("value"), path, '{"rows": [', "]}")
+
+
 def prose(spark, sf, path):
     d = _table(spark, sf, "documents").select(F.col("doc_id").alias("_k"), "doc_id", "text", "lang", F.concat(F.lit('C:\\dir\\"q"\\'), F.col("doc_id").cast("string"), F.lit(" \U0001f600 é")).alias("win_path"))
     write_json_document(_ordered(d, "_k"), path, '{"documents": [', '], "pages": []}')
@@ -157,7 +168,7 @@ def events_lines(spark, sf, path):
 
 MAKERS = {
     "catalog.json": catalog, "ledger.json": ledger, "entities.json": entities, "entities.jsonl": entities_lines, "footprints.geojson": footprints, "atlas.geojson": atlas, "kin.json": kin, "nests.geojson": nests,
-    "prose.json": prose, "events.d": events_lines,
+    "prose.json": prose, "moved.json": moved, "events.d": events_lines,
 }
 
 

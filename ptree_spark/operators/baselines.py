@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import re
+import time
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -12,11 +13,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ptree_spark import api
-from ptree_spark.functions.structidx import StructIndex
-from ptree_spark.functions.walker import local_rows
+from ptree_spark.functions.structidx import OPEN_ARR, OPEN_OBJ, StructIndex
 from ptree_spark.plans.pathlang import ArrayAny, Descend, Key, lex_path
 from ptree_spark.plans.ptree import tree_of
 from ptree_spark.plans.ranges import RANGE_BYTES
+from ptree_spark.sources.files import open_input
 
 
 def convert_to_lines(path: str, query: str, out: str) -> int:
@@ -130,9 +131,47 @@ def incremental_decode(raw: bytes, key: str) -> list:
 
 
 def structural_local(raw: bytes, query: str) -> list[bytes]:
-    """A structural index of the whole buffer in one process, then one walk."""
-    StructIndex(raw)
-    return local_rows(raw, tree_of(query))
+    """One structural index of the whole buffer in one process, and one walk over it that steps from key to key; one plain path only, nothing is
+    shared with the engine's row parser."""
+    index = StructIndex(raw)
+    code, pos, end, match = index.code, index.pos, index.end, index.match
+
+    def key(i: int) -> str:
+        return json.loads(raw[pos[i] : end[i] + 1])
+
+    def text(i: int, at: int) -> tuple[bytes, int]:
+        """The value whose first token is i, or that stands plainly between `at` and that token; and the token behind it."""
+        gap = raw[at : pos[i]].strip() if i < len(code) else raw[at:].strip()
+        if gap:
+            return gap, i
+        if code[i] in (OPEN_OBJ, OPEN_ARR):
+            return raw[pos[i] : pos[match[i]] + 1], int(match[i]) + 1
+        return raw[pos[i] : end[i] + 1], i + 1
+
+    def walk(i: int, at: int, tokens: list) -> Iterator[bytes]:
+        if not tokens:
+            yield text(i, at)[0]
+            return
+        if i >= len(code) or raw[at : pos[i]].strip():
+            return
+        if isinstance(tokens[0], ArrayAny) and code[i] == OPEN_ARR:
+            stop, j, here = int(match[i]), i + 1, int(pos[i]) + 1
+            while j < stop or raw[here : pos[stop]].strip():
+                yield from walk(j, here, tokens[1:])
+                j = text(j, here)[1]
+                if j >= stop:
+                    break
+                j, here = j + 1, int(pos[j]) + 1
+        elif isinstance(tokens[0], Key) and code[i] == OPEN_OBJ:
+            stop, j = int(match[i]), i + 1
+            while j < stop:
+                k, here = key(j), int(pos[j + 1]) + 1
+                if k == tokens[0].name:
+                    yield from walk(j + 2, here, tokens[1:])
+                    return
+                j = text(j + 2, here)[1] + 1
+
+    return list(walk(0, 0, lex_path(query)))
 
 
 class Automaton:
@@ -300,13 +339,101 @@ def compact(g) -> bytes | None:
     return head + many([x for x in map(compact, g.get("geometries", [])) if x], lambda x: x)
 
 
-def capability_matrix() -> list[tuple[str, str, str]]:
-    """(system, kind of data, what it can): direct, converted, unsupported."""
-    kinds = ("general document", "lines", "geographic document")
-    rows = {
-        "engine": ("direct", "direct", "direct"),
-        "line reader": ("converted", "direct", "unsupported"),
-        "text and path reader": ("converted", "direct", "unsupported"),
-        "geographic reader": ("unsupported", "unsupported", "direct"),
+def _rows_of_lines(spark: SparkSession, lines: str, query: str) -> int:
+    """Rows of JSON lines by Spark's reader, exploded where the records lie below an object per line."""
+    d = line_reader(spark, lines).cache()  # a reader of lines keeps broken ones as rows, also where only these are counted
+    try:
+        if "claims" in d.columns and query.endswith("claims..snak"):
+            keys = d.schema["claims"].dataType.names
+            return d.select(F.explode(F.concat(*[F.coalesce(F.col("claims")[k]["snak"], F.array()) for k in keys]))).count()
+        return d.count()
+    finally:
+        d.unpersist()
+
+
+def _systems(spark: SparkSession, path: str, query: str, work: str) -> dict:
+    """For each system the ways to count the records of a document: on the document itself, and after conversion to lines."""
+    on_line = query.replace("[*]", "$", 1) if query.startswith("[*].") else "$"
+
+    def lines() -> str:
+        convert_to_lines(path, query, work)
+        return work
+
+    return {
+        "engine": (lambda: api.open(spark, path, query, partitioner="auto", rangeBytes=4 << 20).count(), None),
+        "line reader": (lambda: _rows_of_lines(spark, path, query), lambda: _rows_of_lines(spark, lines(), "$")),
+        "text and path reader": (lambda: text_and_path_reader(spark, path, on_line).count(), lambda: text_and_path_reader(spark, lines(), "$").count()),
+        "geographic reader": (lambda: read_geojson(spark, path, 4 << 20).where("geometry is not null").count(), None),
     }
-    return [(s, k, v) for s, vs in rows.items() for k, v in zip(kinds, vs)]
+
+
+def compare(spark: SparkSession, data: dict[str, tuple[str, str]], name: str) -> list[tuple[str, str, str, int, float]]:
+    """(data, system, support, rows, seconds) of every system on every document. A way counts if it finds as many rows as decoding the whole
+    document does; `direct` without conversion, `converted` after it, `unsupported` if neither, `error` if the last way raised."""
+    from ptree_spark.shipping import fresh_path
+
+    out = []
+    for d, (path, query) in data.items():
+        with open_input(path) as f:
+            raw = f.read()
+        tokens = lex_path(query)
+        truth = len(list(evaluate([json.loads(x) for x in raw.splitlines()] if path.endswith("l") else json.loads(raw), tokens)))
+        del raw
+        target = fresh_path(spark, "converted").removeprefix("file://")
+        for system, ways in _systems(spark, path, query, target).items():
+            support, n, seconds = "unsupported", 0, 0.0
+            for label, way in zip(("direct", "converted"), ways):
+                if way is None:
+                    continue
+                t = time.perf_counter()
+                try:
+                    n = int(way())
+                    support = label if n == truth else "unsupported"
+                except Exception:
+                    support = "error"
+                seconds = time.perf_counter() - t
+                if support == label:
+                    break
+            out.append((d, system, support, n, seconds))
+    return out
+
+
+_LOCAL = {
+    "structural": lambda path, q: structural_local(_bytes(path), q),
+    "serial tree": lambda path, q: list(evaluate(serial_tree(_bytes(path)), lex_path(q))),
+    "whole document": lambda path, q: whole_document_path(_bytes(path), q),
+    "automaton": lambda path, q: automaton_sequential(_bytes(path), q),
+}
+
+
+def _bytes(path: str) -> bytes:
+    with open_input(path) as f:
+        return f.read()
+
+
+def measure_peak(system: str, path: str, query: str) -> None:
+    """Prints the rows and the peak of this process, MB."""
+    from ptree_spark.meter import peak_mb
+    from ptree_spark.plans.ranges import Range, range_rows
+    from ptree_spark.sources.files import list_files
+
+    if system == "engine":
+        n = sum(1 for f, size in list_files(path) for x in range_rows(Range(f, 0, 0, size, ()), tree_of(query)) if not isinstance(x, tuple))
+    else:
+        n = len(_LOCAL[system](path, query))
+    print("PEAK", n, peak_mb())
+
+
+def peak_of(system: str, path: str, query: str) -> tuple[int, float]:
+    """(rows, MB) of one system in a process of its own."""
+    import os
+    import subprocess
+    import sys
+
+    import ptree_spark
+
+    top = os.path.dirname(os.path.dirname(os.path.abspath(ptree_spark.__file__)))
+    code = f"import sys; sys.path.insert(0, {top!r}); from ptree_spark.operators.baselines import measure_peak; measure_peak({system!r}, {path!r}, {query!r})"
+    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, timeout=600, check=True).stdout
+    n, mb = out.rsplit("PEAK", 1)[1].split()
+    return int(n), float(mb)

@@ -103,23 +103,31 @@ def theta_join(spark, sf):
     return products(spark, sf).join(F.broadcast(bands), (F.col("price") >= F.col("lo")) & (F.col("price") < F.col("lo") + 20)).groupBy("lo").agg(F.count("*").alias("n"))
 
 
-@op("""WITH o AS (SELECT o_orderkey, o_custkey, CAST(o_orderdate AS TIMESTAMP) AS t FROM orders JOIN customer ON c_custkey = o_custkey)
-SELECT count(*) AS n FROM o JOIN events e ON e.user_id = o_custkey AND e.ts >= t AND e.ts < t + INTERVAL 7 DAY""")
+#: Order days folded into the thirty days of the events, in SQL and as a column.
+_FOLDED = "TIMESTAMP '2024-01-01' + INTERVAL 1 DAY * (date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) % 30)"
+
+
+def _folded(day):
+    return F.date_add(F.lit("2024-01-01").cast("date"), F.pmod(F.datediff(F.to_date(day), F.lit("1995-01-01").cast("date")), F.lit(30))).cast("timestamp")
+
+
+@op(f"""WITH o AS (SELECT o_orderkey, o_custkey, {_FOLDED} AS t FROM orders JOIN customer ON c_custkey = o_custkey)
+SELECT count(*) AS n, count(DISTINCT o_orderkey) AS orders FROM o JOIN events e ON e.user_id = o_custkey AND e.ts >= t AND e.ts < t + INTERVAL 7 DAY""")
 def interval_join(spark, sf):
     """Events of a customer in the week after an order; buckets of a week make it an equi-join."""
     week = 7 * 86400
     e = events(spark, sf).select("user_id", "ts", F.floor(F.unix_timestamp("ts") / week).alias("w"))
-    o = orders(spark, sf).select("customer", F.to_timestamp("day").alias("t")).withColumn("w", F.explode(F.array(F.floor(F.unix_timestamp("t") / week), F.floor(F.unix_timestamp("t") / week) + 1)))
+    o = orders(spark, sf).select("order_key", "customer", _folded("day").alias("t")).withColumn("w", F.explode(F.array(F.floor(F.unix_timestamp("t") / week), F.floor(F.unix_timestamp("t") / week) + 1)))
     j = o.join(e, (F.col("customer") == F.col("user_id")) & (o.w == e.w) & (F.col("ts") >= F.col("t")) & (F.col("ts") < F.col("t") + F.expr("interval 7 days")))
-    return j.agg(F.count("*").alias("n"))
+    return j.agg(F.count("*").alias("n"), F.countDistinct("order_key").alias("orders"))
 
 
-@op("""SELECT o_orderkey AS order_key, e.event_id FROM (SELECT o_orderkey, o_custkey, date_trunc('day', o_orderdate) AS t FROM orders JOIN customer ON c_custkey = o_custkey) o
+@op(f"""SELECT o_orderkey AS order_key, e.event_id FROM (SELECT o_orderkey, o_custkey, {_FOLDED} AS t FROM orders JOIN customer ON c_custkey = o_custkey) o
 ASOF JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events GROUP BY user_id, ts) e ON o.o_custkey = e.user_id AND o.t >= e.ts""")
 def asof_join(spark, sf):
     """Last event of the customer not after the order's day: one sort by union, no inequality join."""
     e = events(spark, sf).select(F.col("user_id").alias("k"), "ts", F.lit(None).cast("long").alias("order_key"), "event_id")
-    o = orders(spark, sf).select(F.col("customer").alias("k"), F.to_timestamp("day").alias("ts"), "order_key", F.lit(None).cast("long").alias("event_id"))
+    o = orders(spark, sf).select(F.col("customer").alias("k"), _folded("day").alias("ts"), "order_key", F.lit(None).cast("long").alias("event_id"))
     w = Window.partitionBy("k").orderBy("ts", F.col("order_key").asc_nulls_first(), "event_id").rowsBetween(Window.unboundedPreceding, 0)
     both = e.unionByName(o).withColumn("event_id", F.last("event_id", ignorenulls=True).over(w))
     return both.where("order_key is not null and event_id is not null").select("order_key", "event_id")

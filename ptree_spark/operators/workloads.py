@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import os
+
+from pyspark.errors import PySparkException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -9,6 +12,7 @@ from ptree_spark import api, fixtures
 from ptree_spark.errors import SpeculationError
 from ptree_spark.plans import infer
 from ptree_spark.plans.predicate import register_predicate
+from ptree_spark.shipping import materialise
 from ptree_spark.sources.files import list_files
 
 Q: dict = {}
@@ -65,7 +69,10 @@ def w02_labels(spark, sf):
 @query("""SELECT o_orderkey AS order_key, o_orderstatus AS status, o_totalprice AS total, strftime(o_orderdate, '%Y-%m-%d') AS day, o_orderpriority AS priority,
 c_custkey AS customer, c_name AS name, c_mktsegment AS segment FROM orders JOIN customer ON o_custkey = c_custkey""")
 def w03_ledger(spark, sf):
-    d = scan(spark, sf, "ledger.json", "[*]").to_df()
+    return _flat_ledger(scan(spark, sf, "ledger.json", "[*]").to_df())
+
+
+def _flat_ledger(d: DataFrame) -> DataFrame:
     return d.select(F.col("orderKey").alias("order_key"), "status", "total", F.col("date").alias("day"), "priority", F.col("customer.id").alias("customer"), F.col("customer.name").alias("name"), F.col("customer.segment").alias("segment"))
 
 
@@ -80,13 +87,19 @@ def w04_snak(spark, sf):
 
 @query(_SNAK)
 def w04_snak_lines(spark, sf):
-    d = scan(spark, sf, "entities.jsonl", "[*].claims..snak").to_df()
+    return _flat_snak(scan(spark, sf, "entities.jsonl", "[*].claims..snak").to_df())
+
+
+def _flat_snak(d: DataFrame) -> DataFrame:
     return d.select(F.col("orderKey").alias("order_key"), "total", "ref")
 
 
 @query("SELECT l_orderkey AS line, l_returnflag AS flag, l_extendedprice AS price, l_quantity AS x, round(l_discount * 100, 2) AS y FROM lineitem")
 def w05_footprints(spark, sf):
-    d = scan(spark, sf, "footprints.geojson", "$.features[*]").to_df()
+    return _flat_footprint(scan(spark, sf, "footprints.geojson", "$.features[*]").to_df())
+
+
+def _flat_footprint(d: DataFrame) -> DataFrame:
     p = F.col("geometry.coordinates")[0][0]
     return d.select("properties.line", "properties.flag", "properties.price", p[0].alias("x"), p[1].alias("y"))
 
@@ -136,8 +149,6 @@ r AS (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey)
 SELECT e.id, e.q AS wikidata, x, c_name AS label, c_mktsegment AS description, coalesce(n, 0) AS n_refs FROM e JOIN customer ON q = 'Q' || c_custkey LEFT JOIN r ON o_custkey = c_custkey""")
 def w14_geo_join(spark, sf):
     """Filtered places joined with the entities they name, written as Parquet and read again."""
-    from ptree_spark.shipping import materialise
-
     places = w06_atlas_box(spark, sf)
     things = scan(spark, sf, "entities.json", ["[*].id", "[*].labels.en.value", "[*].descriptions.en.value", "[*].claims..ref"], partitioner="full").to_df()
     things = things.select(F.col("id").alias("q"), F.col("labels.en.value").alias("label"), F.col("descriptions.en.value").alias("description"), F.size("claims.ref").cast("long").alias("n_refs"))
@@ -179,10 +190,13 @@ def w17_missing_pair(spark, sf):
 
 
 def _must_fail(fn) -> bool:
+    """Whether speculation was refused, or found wrong by the task that read it."""
     try:
         fn()
     except SpeculationError:
         return True
+    except PySparkException as e:
+        return "its predecessor ends at" in str(e)
     return False
 
 
@@ -200,9 +214,8 @@ def w19_nests(spark, sf):
     o = {"rangeBytes": 1 << 13}
     path = "$.geometries[*]..coordinates"
     failed = _must_fail(lambda: scan(spark, sf, "nests.geojson", path, partitioner="speculative", **o).to_df().count())
-    whole = scan(spark, sf, "nests.geojson", "$.geometries[*]", partitioner="full", schema="type string, coordinates string, geometries string", **o).to_df()
-    v = F.split(F.regexp_extract(F.concat_ws(" ", "coordinates", "geometries"), r"\[(-?[0-9]+,-?[0-9]+)\]", 1), ",")
-    return whole.select(v[0].cast("long").alias("id"), v[1].cast("long").alias("label"), F.lit(failed).alias("speculation_failed"))
+    d = scan(spark, sf, "nests.geojson", path, partitioner="full", **o).to_df()
+    return d.select(F.col("value")[0].alias("id"), F.col("value")[1].alias("label"), F.lit(failed).alias("speculation_failed"))
 
 
 @query()
@@ -261,10 +274,22 @@ def prose_text(spark, sf):
     return d.select("doc_id", F.sha2("text", 256).alias("h"))
 
 
-@query("SELECT 0 AS wrong")
+@query("SELECT 0 AS wrong, true AS sees_a_moved_key")
 def verify_ranges(spark, sf):
+    """No wrong start in the catalog; wrong ones where an anchor key moves to another depth behind the head."""
     s = scan(spark, sf, "catalog.json", "$.products[*]", partitioner="speculative", rangeBytes=1 << 18)
-    return s.verify().agg(F.count("*").cast("int").alias("wrong"))
+    moved = scan(spark, sf, "moved.json", "$.rows[*]", partitioner="speculative", rangeBytes=1 << 13, headBytes=1 << 12)
+    return spark.createDataFrame([(s.verify().count(), moved.verify().count() > 0)], "wrong int, sees_a_moved_key boolean")
+
+
+@query("SELECT o_orderkey AS id, true AS failed_unchecked, true AS fell_back FROM orders")
+def wrong_guess_falls_back(spark, sf):
+    """Every start after the head is a wrong guess: a speculative read fails in the tasks, and `auto` answers by the full pass."""
+    o = {"rangeBytes": 1 << 13, "headBytes": 1 << 12}
+    failed = _must_fail(lambda: scan(spark, sf, "moved.json", "$.rows[*].id", partitioner="speculative", **o).to_df().count())
+    s = scan(spark, sf, "moved.json", "$.rows[*].id", partitioner="auto", **o)
+    rows = s.run(lambda x: materialise(x.to_df(), "fell-back"))
+    return rows.select(F.col("value").alias("id"), F.lit(failed).alias("failed_unchecked"), F.lit(not s.speculated).alias("fell_back"))
 
 
 @query("SELECT 'catalog' AS document, 0 AS problems UNION ALL SELECT 'kin', 0")
@@ -281,12 +306,13 @@ def census_catalog(spark, sf):
     return c.select("key", F.when(F.col("path") == "{ products [ {", "{ products [").otherwise(F.col("path")).alias("path"), "n")
 
 
-@query("SELECT count(*) AS ranges_left_is_fewer FROM (SELECT 1) WHERE true")
+@query("SELECT CAST(1 AS BIGINT) AS value, true AS fewer_ranges, true AS fewer_bytes")
 def prune_ranges_catalog(spark, sf):
-    """Ranges inside a part of the document that no path leads to are not read."""
-    o = {"partitioner": "full", "rangeBytes": 1 << 17}
-    a, b = (len(scan(spark, sf, "catalog.json", "$.footer.count", pruneRanges=x, **o).plan) for x in (False, True))
-    return spark.createDataFrame([(int(b < a or a == 1),)], "ranges_left_is_fewer long")
+    """Ranges inside a part of the document that no path leads to are not read; the answer stays."""
+    scans = [scan(spark, sf, "catalog.json", "$.footer.count", pruneRanges=x, partitioner="full", rangeBytes=1 << 14) for x in (False, True)]
+    values = [s.to_df().collect()[0].value for s in scans]
+    parts, read = [len(s.plan) for s in scans], [s.meter.value["bytes"] for s in scans]
+    return spark.createDataFrame([(values[1] if values[0] == values[1] else None, parts[1] < parts[0], read[1] < read[0])], "value long, fewer_ranges boolean, fewer_bytes boolean")
 
 
 @query("SELECT CAST(count(*) AS BIGINT) AS n, CAST(sum(p_partkey) AS BIGINT) AS ids FROM part")
@@ -300,9 +326,15 @@ def order_columns(spark, sf):
     return ok.agg(F.count("*").alias("n"), F.sum("value").alias("ids"))
 
 
-@query("SELECT 10 AS n")
+@query("SELECT 10 AS n, true AS read_a_part")
 def limit_stops_early(spark, sf):
-    return scan(spark, sf, "catalog.json", "$.products[*]").to_df().limit(10).agg(F.count("*").cast("int").alias("n"))
+    """Ten rows cost the first ranges, not the document: the rows that finished tasks gave are counted."""
+    s = scan(spark, sf, "catalog.json", "$.products[*]", rangeBytes=1 << 15)
+    s.schema
+    s.meter.value.clear()
+    n = len(s.to_df().limit(10).collect())
+    read = s.meter.value.get("rows", 0)
+    return spark.createDataFrame([(n, read < s.count() // 2)], "n int, read_a_part boolean")
 
 
 @query("SELECT p_partkey AS id, p_retailprice AS price FROM part WHERE p_size = 11")
@@ -313,6 +345,14 @@ def source_typed(spark, sf):
     return d.where("categoryId = 11").select("id", "price")
 
 
+@query("SELECT o_orderkey AS id FROM orders WHERE o_orderstatus = 'F'")
+def source_typed_full(spark, sf):
+    """The data source by itself where every guess is wrong: its own full pass."""
+    api.install(spark)
+    read = spark.read.format("ptree_json").options(queries="$.rows[*].id;$.rows[*].status", rangeBytes="65536", headBytes="4096", partitioner="full")
+    return read.load(fixtures.document(spark, sf, "moved.json")).where("status = 'F'").select("id")
+
+
 @query(_CATALOG)
 def decode_tree(spark, sf):
     return _flat_catalog(scan(spark, sf, "catalog.json", "$.products[*]", decode="tree").to_df())
@@ -336,8 +376,6 @@ def map_keys_as_data(spark, sf):
 
 
 def _lines_of(spark, sf, name, q):
-    import os
-
     from ptree_spark.operators.baselines import convert_to_lines
 
     path = fixtures.document(spark, sf, name)
@@ -442,11 +480,119 @@ def h10_manual_schema(spark, sf):
     return d.select("id", F.json_array_length("offers").cast("long").alias("n_offers"))
 
 
-@query()
+# Systems against each other
+
+
+_COUNTS = {"catalog": "SELECT count(*) FROM part", "ledger": "SELECT count(*) FROM orders", "entities": "SELECT count(*) FROM orders", "footprints": "SELECT count(*) FROM lineitem", "atlas": "SELECT count(*) FROM events"}
+#: What each system is expected to do with each document.
+_SUPPORT = {
+    "engine": ("direct",) * 5,
+    "line reader": ("converted", "converted", "direct", "converted", "converted"),
+    "text and path reader": ("converted", "converted", "direct", "converted", "converted"),
+    "geographic reader": ("unsupported", "unsupported", "error", "direct", "direct"),
+}
+
+
+def _compared(spark, sf) -> list[tuple]:
+    """(data, system, support, rows, seconds): every system run on every document, once in a session."""
+    from ptree_spark.operators.baselines import compare
+
+    known = spark.__dict__.setdefault("_ptree_compared", {})
+    if sf not in known:
+        known[sf] = compare(spark, {n: (fixtures.document(spark, sf, f), q) for n, (f, q) in DATA.items()}, f"{sf}")
+    return known[sf]
+
+
+#: The five documents and the path to their records.
+DATA = {
+    "catalog": ("catalog.json", "$.products[*]"),
+    "ledger": ("ledger.json", "[*]"),
+    "entities": ("entities.jsonl", "[*].claims..snak"),
+    "footprints": ("footprints.geojson", "$.features[*]"),
+    "atlas": ("atlas.geojson", "$.features[*]"),
+}
+
+
+@query(" UNION ALL ".join(f"SELECT '{s}' AS system, '{d}' AS data, '{x}' AS support" for s, xs in _SUPPORT.items() for d, x in zip(_COUNTS, xs)))
 def capability_matrix(spark, sf):
-    from ptree_spark.operators import baselines as b
+    """What each system does with each document, found by running it: direct, converted, unsupported or error."""
+    return spark.createDataFrame([(s, d, x) for d, s, x, _, _ in _compared(spark, sf)], "system string, data string, support string")
+
+
+@query(" UNION ALL ".join(f"SELECT '{s}' AS system, '{d}' AS data, ({_COUNTS[d]}) AS n" for s, xs in _SUPPORT.items() for d, x in zip(_COUNTS, xs) if x in ("direct", "converted")))
+def w07_compare(spark, sf):
+    """Rows that every system finds in every document it can read: all agree."""
+    return spark.createDataFrame([(s, d, n) for d, s, x, n, _ in _compared(spark, sf) if x in ("direct", "converted")], "system string, data string, n long")
+
+
+@query()
+def w07_seconds(spark, sf):
+    """Total seconds of every system on every document, conversion included."""
+    return spark.createDataFrame([(d, s, x, t) for d, s, x, _, t in _compared(spark, sf)], "data string, system string, support string, seconds double")
+
+
+@query()
+def w10_memory(spark, sf):
+    """Peak memory of each single-machine way and of the engine's reader against the size of the document, every run in a process of its own."""
+    from ptree_spark.operators.baselines import peak_of
+
+    path = fixtures.document(spark, sf, "catalog.json")
+    rows = []
+    for system, factors in (("engine", (1, 2, 4)), ("structural", (1, 2, 4)), ("serial tree", (1, 2, 4)), ("whole document", (1, 2)), ("automaton", (1, 2))):
+        for k in factors:
+            p = fixtures.scaled(path, k)
+            n, mb = peak_of(system, p, "$.products[*].labels[*]")
+            rows.append((system, k, os.path.getsize(p) / 1e6, n, mb))
+    return spark.createDataFrame(rows, "system string, factor int, document_mb double, n long, peak_mb double")
+
+
+@query()
+def w11_stages(spark, sf):
+    """Seconds by stage of reading everything, for each document."""
+    rows = []
+    for name, (file, q) in DATA.items():
+        s = scan(spark, sf, file, q, partitioner="speculative")
+        s.schema, s.plan
+        with s.stages("parsing"):
+            s.to_df().write.format("noop").mode("overwrite").save()
+        rows += [(name, k, float(v)) for k, v in s.stages.report().items()]
+    return spark.createDataFrame(rows, "data string, stage string, seconds double")
+
+
+_STARS = {
+    "ledger": (lambda d: _flat_ledger(d), SQL["w03_ledger"], ("status = 'P'", "o_orderstatus = 'P'"), ("customer.segment = 'BUILDING'", "c_mktsegment = 'BUILDING'")),
+    "entities": (lambda d: _flat_snak(d), SQL["w04_snak_lines"], ("orderKey < 500", "o_orderkey < 500"), ("ref = 'Q7'", "'Q' || ((o_orderkey % (SELECT count(*) FROM customer)) + 1) = 'Q7'")),
+    "footprints": (lambda d: _flat_footprint(d), SQL["w05_footprints"], ("properties.flag = 'R'", "l_returnflag = 'R'"), ("geometry.type = 'Polygon'", "true")),
+    "atlas": (lambda d: d.select("id", "properties.kind"), "SELECT event_id AS id, event_type AS kind FROM events", ("id < 50", "event_id < 50"), ("geometry.type = 'Polygon'", "event_type = 'purchase'")),
+}
+
+
+def _grid_of(name: str, select: str, cond: str):
+    flat = _STARS[name][0]
+
+    def run(spark, sf, **o):
+        file, q = DATA[name]
+        d = scan(spark, sf, file, q, **o).sql(("SELECT count(*) AS n FROM records" if select == "count" else "SELECT * FROM records") + cond)
+        return d if select == "count" else flat(d)
+
+    return run
+
+
+def _ways_of(name: str, partitioner: str, inference: str):
+    file, q = DATA[name]
+    return lambda spark, sf: _STARS[name][0](scan(spark, sf, file, q, partitioner=partitioner, inference=inference).to_df())
+
 
-    return spark.createDataFrame(b.capability_matrix(), "system string, data string, support string")
+for _n, (_, _sql, _early, _late) in _STARS.items():
+    for _w, _cond in (("none", ("", "")), ("early", _early), ("late", _late)):
+        _here, _there = (f" WHERE {_cond[0]}", f" WHERE {_cond[1]}") if _cond[0] else ("", "")
+        for _s in ("count", "star"):
+            Q[f"w12_{_n}_{_s}_{_w}"] = _grid_of(_n, _s, _here)
+            SQL[f"w12_{_n}_{_s}_{_w}"] = f"SELECT count(*) AS n FROM ({_sql}{_there})" if _s == "count" else _sql + _there
+    for _p in ("speculative", "full") if _n != "entities" else ("lines",):
+        for _i in ("optimistic", "pessimistic"):
+            Q[f"w13_{_n}_{_p}_{_i}"] = _ways_of(_n, _p, _i)
+            SQL[f"w13_{_n}_{_p}_{_i}"] = _sql
 
 
 @query()

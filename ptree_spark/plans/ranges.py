@@ -12,6 +12,7 @@ import math
 import re
 from collections import Counter
 from collections.abc import Iterable, Iterator
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -31,6 +32,8 @@ BLOCK = 4 << 20
 PROBE = 256 << 10
 #: Ranges whose summaries one driver folds; beyond, groups are folded by tasks first.
 DRIVER_RANGES = 100_000
+#: Cuts that the driver probes by itself.
+DRIVER_PROBES = 64
 _BRACKETS = np.zeros(256, bool)
 _BRACKETS[[OPEN_OBJ, CLOSE_OBJ, OPEN_ARR, CLOSE_ARR, COMMA]] = True
 
@@ -430,16 +433,23 @@ def _ranges(found: list[tuple[str, int, int, Frames, str]], sizes: dict[str, int
 
 
 def _probe(spark: SparkSession, rows: list, schema: str, fn) -> list:
+    def one(r: dict) -> list[dict]:
+        with Blocks(r["file"]) as f:
+            got = fn(f, r)
+        return [{"file": r["file"], "part": r["part"], "start": got[0], "frames": json.dumps(got[1]), "anchor": got[2]}] if got else []
+
+    if len(rows) <= DRIVER_PROBES:  # a few short reads: no job
+        names = [c.split()[0] for c in schema.split(", ")]
+        with ThreadPoolExecutor(8) as pool:
+            found = [x for xs in pool.map(lambda r: one(dict(zip(names, r))), rows) for x in xs]
+        return [(x["file"], x["part"], x["start"], tuple((a, b) for a, b in json.loads(x["frames"])), x["anchor"]) for x in found]
+
     def go(batches):
         for b in batches:
-            out = []
-            for r in b.to_pylist():
-                with Blocks(r["file"]) as f:
-                    if got := fn(f, r):
-                        out.append({"file": r["file"], "part": r["part"], "start": got[0], "frames": json.dumps(got[1]), "anchor": got[2]})
+            out = [x for r in b.to_pylist() for x in one(r)]
             yield pa.RecordBatch.from_pylist(out, schema=pa.schema([("file", pa.string()), ("part", pa.int32()), ("start", pa.int64()), ("frames", pa.string()), ("anchor", pa.string())]))
 
-    got = spread(spark, rows, schema).mapInArrow(go, "file string, part int, start long, frames string, anchor string").collect() if rows else []
+    got = spread(spark, rows, schema).mapInArrow(go, "file string, part int, start long, frames string, anchor string").collect()
     return [(r.file, r.part, r.start, tuple((a, b) for a, b in json.loads(r.frames)), r.anchor) for r in got]
 
 

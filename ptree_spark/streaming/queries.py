@@ -71,12 +71,43 @@ def session(spark, sf):
     return d.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))
 
 
-@op("SELECT count(*) AS n FROM events")
+@op("""WITH d AS (SELECT ts, date_trunc('day', (SELECT max(ts) FROM events)) - INTERVAL 10 DAY AS since FROM events)
+SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS n FROM d WHERE ts >= since GROUP BY 1""")
 def late(spark, sf):
-    """Windows that the watermark has closed are given once and never again; late rows would be dropped, and with a watermark beyond
-    the disorder of the files none is."""
-    s = event_stream(spark, sf).withWatermark("ts", "3650 days").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
-    return finished(s, "update").groupBy("window").agg(F.max("n").alias("n")).agg(F.sum("n").alias("n"))
+    """The events of ten days come first and those of the last day second, which moves the watermark; the earlier ones come third, days
+    behind it, and are dropped."""
+    api.install(spark)
+    folder, state, out = (fresh_path(spark, n) for n in ("late-in", "stream-state", "stream-out"))
+    e = spark.read.parquet(f"{sf}/events.parquet")
+    last = e.agg(F.max(F.to_date("ts")).alias("d")).first().d
+    age = F.datediff(F.lit(last), F.to_date("ts"))
+    rows = e.select("event_id", F.date_format("ts", "yyyy-MM-dd HH:mm:ss.SSSSSS").alias("ts"), F.when(age > 10, 2).when(age > 0, 0).otherwise(1).alias("run"))
+    for run in range(3):
+        rows.where(F.col("run") == run).select("event_id", "ts").coalesce(1).write.mode("append").json(folder)
+        s = spark.readStream.format("ptree_json").schema("event_id long, ts string").options(path=folder, queries="[*]", format="lines").load()
+        s = s.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
+        s.writeStream.outputMode("update").foreachBatch(lambda d, i: d.select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "n").write.mode("append").parquet(out)).trigger(availableNow=True).option("checkpointLocation", state).start().awaitTermination()
+    return spark.read.schema("day string, n long").parquet(out).groupBy("day").agg(F.max("n").alias("n"))
+
+
+@op("""SELECT CAST(count(*) AS BIGINT) AS n, CAST(sum(event_id) AS BIGINT) AS ids FROM events""")
+def late_file(spark, sf):
+    """Files that come in three runs, the second one stamped long before the first: every row once."""
+    import os
+
+    api.install(spark)
+    folder, state, out = (fresh_path(spark, n) for n in ("files-in", "stream-state", "stream-out"))
+    here = folder.removeprefix("file://")
+    e = spark.read.parquet(f"{sf}/events.parquet")
+    for k in range(3):
+        before = set(os.listdir(here)) if k else set()
+        e.where(F.col("event_id") % 3 == k).select("event_id").coalesce(2).write.mode("append").json(folder)
+        if k == 1:
+            for name in set(os.listdir(here)) - before:
+                os.utime(os.path.join(here, name), (1_000_000, 1_000_000))
+        s = spark.readStream.format("ptree_json").schema("event_id long").options(path=folder, queries="[*]", format="lines").load()
+        s.writeStream.format("parquet").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("event_id long").parquet(out).agg(F.count("*").alias("n"), F.sum("event_id").alias("ids"))
 
 
 @op("SELECT count(DISTINCT (user_id, event_type)) AS n FROM events")
