@@ -6,7 +6,8 @@ The unit is a *window*: the `least` (400) bytes from one position. A window goes
    offsets, so windows of different anchors need never be compared. Anchors that occur once in the corpus are dropped.
 2. The windows of one anchor occurrence are consecutive and make a block of text. Blocks of equal bytes are stored once, with the
    number of places where they occur; equal means the same gram hash and the same 64-bit digest of the whole block.
-3. Blocks are dealt to shards by anchor; an anchor with very many different blocks is dealt to several shards. Each shard builds
+   An anchor whose places all show one block is settled by that: all its windows stand at each of them.
+3. The other blocks are dealt to shards by anchor; an anchor with very many different blocks is dealt to several shards. Each shard builds
    a suffix array by Larsson-Sadakane refinement (prefix doubling on the groups that are not yet sorted) and the common prefixes of
    neighbours by Kasai's rule. Runs of neighbours with a common prefix of `least` bytes are classes of equal windows; a class that
    occurs at two or more places is repeated.
@@ -386,8 +387,10 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     discard(found, often)
     blocks = anchors.groupBy("h", "d").agg(F.count("*").alias("times"), F.min(F.struct("doc_id", "rk", "s", "n")).alias("at"))
     blocks = materialise(blocks.select("h", "d", "times", "at.*"), "blocks")
-    salts = blocks.groupBy("h").agg(F.ceil(F.count("*") / ANCHOR_BLOCKS).cast("int").alias("salts"))
-    refs = blocks.join(salts, "h").withColumn("salt", F.pmod("d", "salts").cast("int"))
+    per = blocks.groupBy("h").agg(F.count("*").alias("different"))
+    blocks = blocks.join(per, "h").withColumn("salts", F.ceil(F.col("different") / ANCHOR_BLOCKS).cast("int"))
+    alone = blocks.where("different = 1").select("h", "d", F.array(F.lit(0), F.col("n") - 1).alias("runs"))
+    refs = blocks.where("different > 1").withColumn("salt", F.pmod("d", "salts").cast("int"))
     refs = refs.groupBy("doc_id", "rk").agg(F.collect_list(F.struct("h", "salt", "salts", "d", "times", "s", "n")).alias("refs"))
     r = refs.select(F.col("doc_id").alias("rd"), F.col("rk").alias("rr"), "refs").hint("shuffle_hash")
     texts = own.join(r, own.doc_id.eqNullSafe(r.rd) & (own.rk == r.rr)).select("text", "refs")
@@ -397,7 +400,7 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     runs = found.where("lane is null").select("h", "d", "runs")
     # A window that met its like in another shard is repeated, in this shard and in that.
     more = found.where("lane is not null").drop("d", "runs").groupBy("h", "lane").applyInArrow(_merge, "h long, d long, runs array<int>")
-    spans = anchors.join(runs.unionAll(more), ["h", "d"]).select("doc_id", "rk", "s", F.explode(F.expr("transform(sequence(0, size(runs) div 2 - 1), i -> struct(runs[2 * i] as a, runs[2 * i + 1] as b))")).alias("x"))
+    spans = anchors.join(runs.unionAll(more).unionAll(alone), ["h", "d"]).select("doc_id", "rk", "s", F.explode(F.expr("transform(sequence(0, size(runs) div 2 - 1), i -> struct(runs[2 * i] as a, runs[2 * i + 1] as b))")).alias("x"))
     spans = spans.select("doc_id", "rk", F.struct((F.col("s") + F.col("x.a")).alias("a"), (F.col("s") + F.col("x.b") + least).alias("b")).alias("x"))
     facts = spans.withColumn("n", F.lit(None).cast("long")).unionByName(shared.select("doc_id", "rk", F.col("n_shared_runs").alias("n")), allowMissingColumns=True)
     facts = facts.groupBy(F.col("doc_id").alias("sd"), F.col("rk").alias("sr")).agg(F.collect_list("x").alias("spans"), F.max("n").alias("n_shared_runs")).hint("shuffle_hash")
