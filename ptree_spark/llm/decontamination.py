@@ -22,7 +22,7 @@ from ptree_spark.shipping import materialise
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-BROADCAST_ROWS = 200_000
+BROADCAST_ROWS, BROADCAST_BYTES = 200_000, 64 << 20
 
 
 def padded_words(text: Column) -> Column:
@@ -34,9 +34,16 @@ def _count(padded: Column) -> Column:
     return F.size(padded) - 1 - (F.element_at(padded, -1) == "").cast("int")
 
 
+def _fits(df: DataFrame) -> bool:
+    """Whether a table may be broadcast: at most BROADCAST_ROWS rows and BROADCAST_BYTES bytes of text."""
+    size = sum((F.length(F.to_json(F.struct(c))) for c in df.columns), F.lit(0))
+    rows, chars = df.limit(BROADCAST_ROWS + 1).agg(F.count("*"), F.coalesce(F.sum(size), F.lit(0))).first()
+    return rows <= BROADCAST_ROWS and 4 * chars <= BROADCAST_BYTES
+
+
 def _small(df: DataFrame) -> DataFrame:
-    """df, marked for broadcast if it has at most BROADCAST_ROWS rows."""
-    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+    """df, marked for broadcast if its size allows it."""
+    return F.broadcast(df) if _fits(df) else df
 
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -67,8 +74,15 @@ def build_index(docs: DataFrame, terms: DataFrame, reach: int, id_col: str = "do
     around holds the terms from `before` positions ahead to `reach` positions behind. A posting of the empty term at position 0
     stands for each document, so that documents without any term are in the index too.
     """
-    wanted = _small(terms.select("term").distinct().unionAll(terms.sparkSession.range(1).select(F.lit("").alias("term"))).distinct())
-    found = _keyed(docs, id_col, text_col).select("doc_id", "rk", "words", F.posexplode("words").alias("pos", "term")).join(wanted, "term")
+    wanted = terms.select("term").distinct().unionAll(terms.sparkSession.range(1).select(F.lit("").alias("term"))).distinct()
+    keyed = _keyed(docs, id_col, text_col)
+    places = [F.posexplode("words").alias("pos", "term")]
+    if _fits(wanted):
+        found = keyed.select("doc_id", "rk", "words", *places).join(F.broadcast(wanted), "term")
+    else:  # places alone meet the terms by shuffle, and each document's text comes to its own places, once
+        met = keyed.select("doc_id", "rk", *places).join(wanted, "term").distinct()
+        met = met.groupBy(F.col("doc_id").alias("d"), F.col("rk").alias("r")).agg(F.collect_list(F.struct("pos", "term")).alias("at"))
+        found = keyed.join(met, keyed.doc_id.eqNullSafe(met.d) & (keyed.rk == met.r)).select("doc_id", "rk", "words", F.explode("at").alias("x")).select("doc_id", "rk", "words", "x.*")
     found = found.where("pos = 0 or term <> ''").withColumn("before", F.greatest(F.least(F.col("pos") - 1, F.lit(reach)), F.lit(0)))
     around = F.when(F.col("pos") > 0, F.slice("words", F.col("pos") + 1 - F.col("before"), F.col("before") + 1 + reach))
     found = found.select("term", "doc_id", "rk", "pos", F.when(F.col("pos") == 0, _count(F.col("words"))).alias("n_words"), around.alias("around"), "before")

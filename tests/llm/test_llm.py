@@ -188,7 +188,10 @@ def contamination_by_hand(rows, items, width=10):
     return Counter(out)
 
 
-def test_contamination(spark, docs, empty):
+@pytest.mark.parametrize("most", [200_000, 0])
+def test_contamination(spark, docs, empty, monkeypatch, most):
+    """Also with test items that are too many to broadcast."""
+    monkeypatch.setattr(decontamination, "BROADCAST_ROWS", most)
     items = [(1, words(80, 2)), (2, "ONE"), (3, None), (4, ""), (None, " ".join(words(120, 1).split()[20:35])), (6, "not there at all but ten words long it is so"), (7, "two, words!")]
     bench = spark.createDataFrame(items, "item_id long, text string")
     got = by_row(decontamination.contamination(docs, bench), "doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
