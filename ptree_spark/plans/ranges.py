@@ -24,7 +24,7 @@ from ptree_spark.errors import SpeculationError, StructureError
 from ptree_spark.functions.structidx import CLOSE_ARR, CLOSE_OBJ, COLON, COMMA, OPEN_ARR, OPEN_OBJ, QUOTE, StructIndex, indexed
 from ptree_spark.functions.walker import Counters, Frames, Walker, key_before, plain_key, prefix, quoted, stack_at
 from ptree_spark.plans.ptree import PTree
-from ptree_spark.sources.files import Blocks, list_files
+from ptree_spark.sources.files import UNKNOWN, Blocks, list_files
 
 RANGE_BYTES = 128 << 20
 HEAD_BYTES = 1 << 20
@@ -259,7 +259,8 @@ def compose(a: Summary, b: Summary) -> Summary:
 def summarise_range(f: Blocks, lo: int, hi: int, in_string: bool) -> Summary:
     """Summary from the first bracket or comma at or behind lo to the first one at or behind hi, in blocks of bounded size."""
     out, at, state = Summary(ends_in_string=in_string), lo, in_string
-    while at < hi:
+    hi = UNKNOWN if f.path.endswith(".gz") else hi
+    while at < min(hi, f.size):
         stop = min(hi, at + BLOCK)
         out = compose(out, _summarise_block(f, at, stop, state))
         at, state = stop, out.ends_in_string
@@ -535,7 +536,9 @@ def range_rows(r: Range, tree: PTree, counters: Counters | None = None, block: i
             at = 3
         stop = f.size if r.file.endswith(".gz") else r.stop
         while True:
-            body = rest + f.read(at, min(step, stop - at))
+            got = f.read(at, min(step, stop - at))
+            stop = min(stop, f.size)
+            body = rest + got
             at = min(at + step, stop)
             lead = prefix(frames)
             index = indexed(lead + body, file=r.file, offset=at - len(body) - len(lead))

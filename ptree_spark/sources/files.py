@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-import gzip
 import os
+import zlib
 from collections.abc import Iterator
 from contextlib import contextmanager
 
@@ -52,24 +52,71 @@ def open_input(path: str):
         yield f
 
 
+class _Inflated:
+    """A gzip file read by offset, forwards: what lies more than a window behind the last read is forgotten, and going back begins anew."""
+
+    KEEP = 8 << 20
+
+    def __init__(self, f):
+        self.f = f
+        self._begin()
+
+    def _begin(self):
+        self.f.seek(0)
+        self.z, self.raw, self.base, self.buf, self.done = zlib.decompressobj(31), b"", 0, bytearray(), False
+
+    def _more(self):
+        if not self.raw and not (raw := self.f.read(256 << 10)):
+            self.done = True
+            return
+        raw = self.raw or raw
+        self.buf += self.z.decompress(raw, 4 << 20)
+        self.raw = self.z.unconsumed_tail
+        if self.z.eof:  # another member may follow
+            self.raw = self.z.unused_data
+            self.z = zlib.decompressobj(31)
+
+    def read(self, offset: int, n: int) -> bytes:
+        if offset < self.base:
+            self._begin()
+        while self.base + len(self.buf) < offset + n and not self.done:
+            self._more()
+            if (behind := min(offset - self.base, len(self.buf)) - self.KEEP) > self.KEEP:
+                del self.buf[:behind]
+                self.base += behind
+        at = offset - self.base
+        return bytes(self.buf[at : at + n])
+
+    @property
+    def size(self) -> int:
+        """Known once the end was met; beyond all sizes before."""
+        return self.base + len(self.buf) if self.done else UNKNOWN
+
+
+#: The size of a compressed file whose end was not met yet.
+UNKNOWN = 1 << 62
+
+
 class Blocks:
-    """Reads a file by offset; a gzip file is read whole, as one range."""
+    """Reads a file by offset; a gzip file is one range, inflated as it is read on."""
 
     def __init__(self, path: str):
         self.path = path
         files, name = _fs(path)
         self.f = files.open_input_file(name)
-        self.size = self.f.size()
-        self.data = gzip.decompress(self.f.read()) if path.endswith(".gz") else None
-        if self.data is not None:
-            self.size = len(self.data)
+        self.data = _Inflated(self.f) if path.endswith(".gz") else None
+        self._size = self.f.size()
+
+    @property
+    def size(self) -> int:
+        return self._size if self.data is None else self.data.size
 
     def read(self, offset: int, n: int) -> bytes:
         n = min(n, self.size - offset)
         if n <= 0:
             return b""
         if self.data is not None:
-            return self.data[offset : offset + n]
+            return self.data.read(offset, n)
         self.f.seek(offset)
         return self.f.read(n)
 
@@ -87,6 +134,7 @@ def lines(path: str, lo: int, hi: int, block: int = 4 << 20) -> Iterator[tuple[i
     """Blocks of whole lines of the range: those that start in [lo, hi)."""
     with Blocks(path) as f:
         at = lo
+        hi = UNKNOWN if path.endswith(".gz") else hi  # sizes of packed files say nothing about the text
         if lo:
             at = lo - 1
             while True:
@@ -100,6 +148,8 @@ def lines(path: str, lo: int, hi: int, block: int = 4 << 20) -> Iterator[tuple[i
                 at += len(b)
         while at < min(hi, f.size):
             b = f.read(at, block)
+            if not b:
+                return
             last = at + len(b) >= f.size
             stop = len(b)
             if at + len(b) >= hi:  # the line that starts before hi ends at or after it

@@ -33,7 +33,7 @@ BATCH_BYTES, BATCH_ROWS = 8 << 20, 10_000
 #: What opening a file counts when small ones are packed, in bytes.
 OPEN_COST = 4 << 20
 #: Options of the source, in lower case.
-KNOWN = {"path", "paths", "queries", "job", "format", "rangebytes", "headbytes", "anchorvotes", "samplerecords", "lazythreshold", "order", "stringstart", "verify", "partitioner", "maxfileage", "header", "footer", "parts"}
+KNOWN = {"path", "paths", "queries", "job", "format", "rangebytes", "headbytes", "anchorvotes", "samplerecords", "lazythreshold", "order", "stringstart", "verify", "partitioner", "maxfileage", "header", "footer"}
 
 
 @dataclass
@@ -240,7 +240,7 @@ class PTreeReader(DataSourceReader):
 class PTreeJsonSource(DataSource):
     """Options: queries (`;` between paths), format, rangeBytes, headBytes, anchorVotes, sampleRecords, lazyThreshold, order, stringStart,
     verify, partitioner (speculative, full, auto, lines, none); job: a planned job, whose record text is returned; of streams maxFileAge; of
-    writers header, footer, parts. Others are refused."""
+    writers header and footer. Others are refused."""
 
     @classmethod
     def name(cls):

@@ -111,3 +111,21 @@ def test_star_takes_each_record_as_it_is(spark, tmp_path):
     assert n == 100 and rows[3].b.c[0].d == 3
     rows, n = parts("SELECT b.c.d FROM records")
     assert n == 50 and rows[3].d == [3]
+
+
+def test_gzip_is_inflated_as_it_is_read(spark, tmp_path):
+    import gzip
+
+    from ptree_spark.sources.files import Blocks
+
+    text = "\n".join(json.dumps({"id": i, "t": "x" * (i % 50)}) for i in range(30_000)).encode()
+    p = tmp_path / "a.jsonl.gz"
+    p.write_bytes(gzip.compress(text[:1_000_000]) + gzip.compress(text[1_000_000:]))  # two members
+    assert api.open(spark, str(p), "[*].id").to_df().count() == 30_000
+    doc = tmp_path / "b.json.gz"
+    doc.write_bytes(gzip.compress(b"[" + text.replace(b"\n", b",") + b"]"))
+    assert api.open(spark, str(doc), "[*].id", rangeBytes=1000).to_df().count() == 30_000 and api.validate(spark, str(doc), 1000).count() == 0
+    with Blocks(str(p)) as f:
+        f.data.KEEP = 1000
+        assert all(f.read(k, 100) == text[k : k + 100] for k in range(0, len(text), 99_991)) and len(f.data.buf) < len(text)
+        assert f.read(5, 50) == text[5:55] and f.read(len(text) - 10, 100) == text[-10:] and f.size == len(text) and f.read(len(text), 5) == b""
