@@ -79,7 +79,6 @@ def grid() -> None:
         for inf in ("optimistic", "pessimistic"):
             s = api.open(spark, path, "$.products[*]", partitioner=part, inference=inf, rangeBytes=4 << 20)
             s.schema, s.plan
-            s._check()
             with s.stages("parsing"):
                 drain(s.to_df())
             print(f"stages {part}, {inf}:", {k: round(v, 2) for k, v in s.stages.report().items()})
@@ -89,11 +88,14 @@ def grid() -> None:
         drain(api.open(spark, p, "$.products[*]", rangeBytes=8 << 20).to_df())
         direct = time.perf_counter() - t
         t = time.perf_counter()
-        b.convert_to_lines(p, "$.products[*]", "/tmp/bench_lines.jsonl")
+        b.convert_to_lines(p, "$.products[*]", p + ".lines")
         conv = time.perf_counter() - t
-        drain(b.line_reader(spark, "/tmp/bench_lines.jsonl"))
+        drain(b.line_reader(spark, p + ".lines"))
         both = time.perf_counter() - t
         print(f"x{copies} ({os.path.getsize(p) / 1e6:.0f} MB): direct {direct:.2f} s, convert {conv:.2f} + read {both - conv:.2f} s, ratio {meter.speedup(both, direct):.2f}")
+    for name in ("w07_seconds", "w10_memory", "w11_stages"):
+        for row in w.Q[name](spark, SF).collect():
+            print(name, *(round(x, 2) if isinstance(x, float) else x for x in row))
     q = "$.products[*].labels[*]"
     raw = open(path, "rb").read()  # noqa: SIM115
     for name, fn in (("structural", b.structural_local), ("whole document", b.whole_document_path), ("automaton", b.automaton_sequential)):

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import os
 import re
 import time
 from collections.abc import Iterator
@@ -26,6 +27,7 @@ def convert_to_lines(path: str, query: str, out: str) -> int:
     from ptree_spark.sources.files import list_files
 
     n = 0
+    os.makedirs(os.path.dirname(os.path.abspath(out)), exist_ok=True)
     with open(out, "wb") as f:
         for name, size in list_files(path):
             for x in range_rows(Range(name, 0, 0, size, ()), tree_of(query)):
@@ -426,7 +428,6 @@ def measure_peak(system: str, path: str, query: str) -> None:
 
 def peak_of(system: str, path: str, query: str) -> tuple[int, float]:
     """(rows, MB) of one system in a process of its own."""
-    import os
     import subprocess
     import sys
 
