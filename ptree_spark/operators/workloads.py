@@ -309,7 +309,8 @@ def census_catalog(spark, sf):
 @query("SELECT CAST(1 AS BIGINT) AS value, true AS fewer_ranges, true AS fewer_bytes")
 def prune_ranges_catalog(spark, sf):
     """Ranges inside a part of the document that no path leads to are not read; the answer stays."""
-    scans = [scan(spark, sf, "catalog.json", "$.footer.count", pruneRanges=x, partitioner="full", rangeBytes=1 << 14) for x in (False, True)]
+    size = max(1 << 14, os.path.getsize(fixtures.document(spark, sf, "catalog.json")) // 32)
+    scans = [scan(spark, sf, "catalog.json", "$.footer.count", pruneRanges=x, partitioner="full", rangeBytes=size) for x in (False, True)]
     values = [s.to_df().collect()[0].value for s in scans]
     parts, read = [len(s.plan) for s in scans], [s.meter.value["bytes"] for s in scans]
     return spark.createDataFrame([(values[1] if values[0] == values[1] else None, parts[1] < parts[0], read[1] < read[0])], "value long, fewer_ranges boolean, fewer_bytes boolean")
