@@ -337,10 +337,10 @@ def from_docs(df: DataFrame, text_col: str, queries, keep: list[str] = (), schem
 
     recs = df.select(*dict.fromkeys([*keep, text_col])).mapInArrow(go, T.StructType([*kept, T.StructField("rec", T.StringType())]))
     if schema is None:
-        t: T.DataType = T.NullType()
+        merged = infer.Merged()
         for r in recs.select("rec").limit(sample).collect():
-            t = infer.merge_types(t, infer._type_of_text(r.rec.encode(), "decimal"))
-        schema, objects = infer.record_schema(t)
+            merged.add(r.rec.encode())
+        schema, objects = infer.record_schema(merged.type)
     else:
         schema = schema if isinstance(schema, T.StructType) else T._parse_datatype_string(schema)
         objects = schema.names != ["value"]

@@ -82,20 +82,48 @@ def estimate_row_bytes(t: T.DataType) -> int:
     return 16 if isinstance(t, T.DecimalType) else _SIZES.get(type(t), 8)
 
 
-def _type_of_text(text: bytes, big_int: str) -> T.DataType:
-    try:
-        return type_of(_first_wins(text), big_int)
-    except ValueError:
-        return T.StringType()
+def _shape(v):
+    """What of a value its type depends on, hashable: kinds of scalars, sets of element shapes, keys with shapes."""
+    if isinstance(v, dict):
+        return tuple([(k, _shape(x)) for k, x in v.items()])
+    if isinstance(v, list):
+        return frozenset(map(_shape, v)), len(v) > 1
+    return type(v) if not isinstance(v, int) or -(2**63) <= v < 2**63 else "big"
+
+
+class Merged:
+    """Least upper bound of the types of many records; types are made and merged once for each shape."""
+
+    SHAPES = 4096
+
+    def __init__(self, big_int: str = "decimal"):
+        self.big_int, self.seen, self._type, self._known = big_int, 0, T.NullType(), set()
+
+    def add(self, text: bytes) -> None:
+        self.seen += 1
+        try:
+            v = _first_wins(text)
+        except ValueError:
+            v = ""
+        if (s := _shape(v)) not in self._known:
+            if len(self._known) < self.SHAPES:
+                self._known.add(s)
+            self._type = merge_types(self._type, type_of(v, self.big_int))
+
+    @property
+    def type(self) -> T.DataType:
+        return merge_types(self._type, self._type) if self.seen > 1 else self._type
 
 
 def _first_wins(text: bytes):
     """Decoded text; of repeated keys the first counts."""
 
     def pairs(items):
-        out: dict = {}
-        for k, v in items:
-            out.setdefault(k, v)
+        out = dict(items)
+        if len(out) < len(items):
+            out = {}
+            for k, v in items:
+                out.setdefault(k, v)
         return out
 
     return json.loads(text, object_pairs_hook=pairs)
@@ -103,15 +131,15 @@ def _first_wins(text: bytes):
 
 def infer_optimistic(files: list[tuple[str, int]], tree: PTree, k: int = SAMPLE, big_int: str = "decimal") -> tuple[T.DataType, int]:
     """Merged type of the first k records, and how many there were."""
-    seen, t = 0, T.NullType()
+    merged = Merged(big_int)
     for name, n in files:
         for text in range_rows(Range(name, 0, 0, n, ()), tree, block=1 << 20):
             if isinstance(text, tuple):
                 break
-            t, seen = merge_types(t, _type_of_text(text, big_int)), seen + 1
-            if seen >= k:
-                return t, seen
-    return t, seen
+            merged.add(text)
+            if merged.seen >= k:
+                return merged.type, merged.seen
+    return merged.type, merged.seen
 
 
 def infer_pessimistic(spark: SparkSession, plan: list[Range], tree: PTree, big_int: str = "decimal") -> T.DataType:
@@ -123,8 +151,11 @@ def infer_pessimistic(spark: SparkSession, plan: list[Range], tree: PTree, big_i
             out = []
             for x in b.to_pylist():
                 r = Range(x["file"], x["part"], x["start"], x["stop"], tuple((a, c) for a, c in json.loads(x["frames"])))
-                t = reduce(merge_types, (_type_of_text(v, big_int) for v in range_rows(r, tree) if not isinstance(v, tuple)), T.NullType())
-                out.append(t.json())
+                merged = Merged(big_int)
+                for v in range_rows(r, tree):
+                    if not isinstance(v, tuple):
+                        merged.add(v)
+                out.append(merged.type.json())
             yield pa.record_batch({"schema": pa.array(out, pa.string())})
 
     def merge(t: pa.Table) -> pa.Table:

@@ -348,13 +348,13 @@ def local_job(paths: list[str], queries, o: dict) -> Job:
 
 
 def sample_type(job: Job, k: int, big_int: str = "decimal") -> tuple[T.DataType, int]:
-    t, seen = T.NullType(), 0
+    merged = infer.Merged(big_int)
     for r in job.plan:
         for x in job_rows(job, r, Counters()):
-            t, seen = infer.merge_types(t, infer._type_of_text(x, big_int)), seen + 1
-            if seen >= k:
-                return t, seen
-    return t, seen
+            merged.add(x)
+            if merged.seen >= k:
+                return merged.type, merged.seen
+    return merged.type, merged.seen
 
 
 def _head(path: str, n: int = 1 << 16) -> bytes:

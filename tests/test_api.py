@@ -25,6 +25,17 @@ def test_lattice(a, b, c):
     assert norm(m(a, b)) == norm(m(b, a)) and norm(m(m(a, b), c)) == norm(m(a, m(b, c))) and m(norm(a), norm(a)) == norm(a)
 
 
+@given(st.lists(jsons, max_size=6))
+def test_merging_by_shape_gives_the_type_of_all(values):
+    """As merging the types one by one does."""
+    m = infer.Merged()
+    t = T.NullType()
+    for v in values:
+        m.add(json.dumps(v).encode())
+        t = infer.merge_types(t, infer.type_of(v))
+    assert infer.merge_types(m.type, m.type) == infer.merge_types(t, t)
+
+
 def test_lattice_table():
     t = {"null": T.NullType(), "bool": T.BooleanType(), "long": T.LongType(), "double": T.DoubleType(), "string": T.StringType()}
     assert infer.merge_types(t["long"], t["double"]) == t["double"] and infer.merge_types(t["null"], t["bool"]) == t["bool"]
