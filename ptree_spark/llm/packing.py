@@ -4,7 +4,8 @@ Documents become token pieces of at most `room` ids; pieces that fill a sequence
 of about `group` pieces. A group is solved on its histogram of lengths: around the largest piece left, the undominated
 fillings of the rest of the sequence, of any number of pieces, are enumerated one at a time in the order of what they leave over, as far
 as an improvement can afford that. A filling is applied as often as pieces last, and on the way back once less each time; a branch is
-left when the sequences it needs at least are no fewer than the incumbent's. The first incumbent is best-fit
+left when the sequences it needs at least are no fewer than the incumbent's, by volume or with the room that long pieces must waste
+because nothing short is left for it, and fillings that waste more than an improvement can afford are not tried. The first incumbent is best-fit
 decreasing. The search ends at the lower bound, when nothing is left to try, or after `nodes` nodes with the best incumbent. A group's loss is less than a
 sequence or so, so groups cost next to nothing; they bound memory.
 
@@ -157,12 +158,24 @@ def fillings(counts: np.ndarray, largest: int, room: int, waste: int | None = No
                 yield None if _dominated(f, over, there & ~used_up) else f
 
 
+def waste_bound(counts: np.ndarray, room: int) -> int:
+    """Sequences needed at least, by Martello and Toth's second bound, which is never below volume / room: beside a piece over half the room
+    pieces from a length k on only fit if it leaves k; what does not fit there needs sequences of its own. The best k counts."""
+    half = room // 2
+    number, volume = np.cumsum(counts[: room + 1]), np.cumsum(counts[: room + 1] * np.arange(room + 1))
+    k = np.arange(half + 1)
+    long_n, long_volume = number[room - k] - number[half], volume[room - k] - volume[half]
+    short = volume[half] - np.concatenate(([0], volume[:half]))
+    over = int((short + long_volume - long_n * room).max())
+    return int(number[room] - number[half]) + max(0, -(-over // room))
+
+
 def complete_bins(counts: np.ndarray, room: int, nodes: int = 20_000) -> list[tuple[tuple[int, ...], int]]:
     """Fillings and how often each is used, for counts[length] pieces."""
     counts = counts.astype(np.int64).copy()
     total = int((counts * np.arange(len(counts))).sum())
     best = best_fit_decreasing(counts, room)
-    least, fewest = -(-total // room), sum(t for _, t in best)
+    least, fewest = waste_bound(counts, room), sum(t for _, t in best)
     path: list[list] = []  # [options left, filling in use, times]
 
     def options_of(largest: int, waste: int):
@@ -197,7 +210,7 @@ def complete_bins(counts: np.ndarray, room: int, nodes: int = 20_000) -> list[tu
                     fewest, best = used, [(f, t) for _, f, t in path]
                 down = False
                 continue
-            if used - (-rest // room) >= fewest:
+            if used - (-rest // room) >= fewest or used + waste_bound(counts, room) >= fewest:
                 down = False
                 continue
             largest = int(some[-1])

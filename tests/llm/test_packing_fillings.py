@@ -42,3 +42,42 @@ def test_filled_sequences_are_found_again(seed):
     cuts = [np.sort(r.choice(np.arange(1, 100), 5, replace=False)) for _ in range(4)]
     counts = np.bincount(np.concatenate([np.diff([0, *c, 100]) for c in cuts]), minlength=101)
     assert sum(t for _, t in packing.complete_bins(counts, 100)) == 4
+
+
+def optimum(pieces, room):
+    """By trying every place for every piece, long ones first."""
+    pieces, best = sorted(pieces, reverse=True), len(pieces)
+
+    def go(i, left):
+        nonlocal best
+        if len(left) >= best:
+            return
+        if i == len(pieces):
+            best = len(left)
+            return
+        for r in {x for x in left if x >= pieces[i]}:
+            j = left.index(r)
+            go(i + 1, [*left[:j], r - pieces[i], *left[j + 1 :]])
+        go(i + 1, [*left, room - pieces[i]])
+
+    go(0, [])
+    return best
+
+
+@pytest.mark.parametrize("seed", range(40))
+def test_waste_bound_and_search_against_the_optimum(seed):
+    r = np.random.Generator(np.random.PCG64(seed))
+    room = int(r.integers(8, 30))
+    pieces = r.integers(1, room + 1, int(r.integers(1, 10))).tolist()
+    counts = np.bincount(pieces, minlength=room + 1)
+    least, best = packing.waste_bound(counts, room), optimum(pieces, room)
+    assert -(-sum(pieces) // room) <= least <= best
+    assert sum(t for _, t in packing.complete_bins(counts, room)) == best
+
+
+def test_waste_bound_ends_the_search_where_volume_cannot(monkeypatch):
+    """Long pieces leave 900 each and the pieces of half the room do not fit there: 1,000 sequences and 500 for the pairs, where volume says 1,061."""
+    counts = np.bincount([1148] * 1000 + [1024] * 1000 + [1], minlength=2049)
+    assert packing.waste_bound(counts, 2048) == 1500 and -(-2_172_001 // 2048) == 1061
+    monkeypatch.setattr(packing, "fillings", lambda *_: pytest.fail("nothing to search for"))
+    assert sum(t for _, t in packing.complete_bins(counts, 2048)) == 1500
