@@ -62,8 +62,11 @@ def choose_anchors(docs: DataFrame, windows: DataFrame, id_col: str = "doc_id",
     """terms, term, off: each distinct window with its rarest term in docs and that term's offset."""
     distinct = windows.select("terms").distinct()
     slots = distinct.select("terms", F.posexplode("terms").alias("off", "term"))
-    wanted = _small(slots.select("term").distinct())
-    seen = _keyed(docs, id_col, text_col).select(F.explode("words").alias("term")).join(wanted, "term").groupBy("term").count()
+    wanted = slots.select("term").distinct()
+    fits = _fits(wanted)
+    seen = _keyed(docs, id_col, text_col).select(F.explode("words").alias("term")).join(F.broadcast(wanted) if fits else wanted, "term").groupBy("term").count()
+    if fits:  # no more rows than wanted terms; so slots, where some terms are very frequent, are not dealt by term
+        seen = F.broadcast(seen)
     ranked = slots.join(seen, "term", "left").groupBy("terms").agg(F.min(F.struct(F.coalesce("count", F.lit(0)).alias("n"), "off", "term")).alias("a"))
     return ranked.select("terms", "a.term", "a.off")
 
