@@ -12,10 +12,17 @@ def _both(edges: DataFrame) -> DataFrame:
     return edges.select("a", "b").unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
 
 
-def _hook(pairs: DataFrame, keep) -> DataFrame:
-    """Ties every kept neighbour of a node, and the node, to the smallest of them."""
-    low = pairs.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-    return pairs.join(low, "a").select(F.col("b").alias("x"), "a", "m").where(keep).select("x", "m")
+def _least(pairs: DataFrame, m) -> DataFrame:
+    return pairs.groupBy("a").agg(m.alias("m"), F.count("*").alias("k"))
+
+
+def _with_least(pairs: DataFrame, low: DataFrame, most: int) -> DataFrame:
+    """pairs with m of `low`. Nodes of more than `most` pairs, of which there are fewer than pairs / most, are broadcast, so that no task of the
+    shuffle gets more than `most` rows of one node."""
+    hubs = F.broadcast(low.where(F.col("k") > most).select("a", F.col("m").alias("hub")))
+    met = pairs.join(hubs, "a", "left")
+    few = met.where("hub is null").drop("hub").join(low.where(F.col("k") <= most).drop("k"), "a")
+    return met.where("hub is not null").withColumnRenamed("hub", "m").unionByName(few)
 
 
 def components(edges: DataFrame, name: str) -> DataFrame:
@@ -27,11 +34,14 @@ def components(edges: DataFrame, name: str) -> DataFrame:
         if state == before or state[0] == 0:
             break
         before = state
+        most = max(1_000, state[0] // 5_000)  # of twice as many pairs: at most 10,000 hubs
         # Large star: neighbours above a node move to the least neighbour.
-        large = _hook(_both(now), F.col("x") > F.col("a")).where("x <> m").select(F.col("x").alias("a"), F.col("m").alias("b")).distinct()
+        both = _both(now)
+        low = _least(both, F.least(F.min("b"), F.first("a")))
+        large = _with_least(both, low, most).where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         # Small star: neighbours below a node, and the node, move to the least.
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        moved = large.join(low, "a")
+        low = _least(large, F.min("b"))
+        moved = _with_least(large, low, most)
         small = moved.select(F.col("b").alias("x"), "m").unionAll(low.select(F.col("a").alias("x"), "m"))
         now = materialise(small.where("x <> m").select(F.col("x").alias("a"), F.col("m").alias("b")).distinct(), name)
     return now.select(F.col("a").alias("node"), F.col("b").alias("label")).unionAll(now.select(F.col("b").alias("node"), F.col("b").alias("label")).distinct())

@@ -162,6 +162,13 @@ def test_bands_meet_recall():
         assert 1 - (1 - s**r) ** b >= 0.999 and b * r <= 128
 
 
+def test_components_with_hubs(spark):
+    """Two nodes with more ties than a task of the shuffle is given, chained by one of their neighbours."""
+    edges = [(0, x) for x in range(1, 3001)] + [(x, 9000) for x in range(3000, 6001)] + [(20_000, 20_001)]
+    got = {r.node: r.label for r in components(spark.createDataFrame(edges, "a long, b long"), "t").collect()}
+    assert got == {**{x: 0 for x in [*range(6001), 9000]}, 20_000: 20_000, 20_001: 20_000}
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(0, 40)] + [(100, 200), (200, 150), (7, 300)]
     got = {r.node: r.label for r in components(spark.createDataFrame(edges, "a long, b long"), "t").collect()}
