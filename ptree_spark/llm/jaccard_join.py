@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ptree_spark.llm.bytehash import Rolling, groups_of, joined, mix, small, word_bounds
-from ptree_spark.llm.graph import components
+from ptree_spark.llm.graph import components, hub_join, most_of
 from ptree_spark.llm.rows import document_rows
 from ptree_spark.shipping import materialise, ship, stored_map
 
@@ -197,10 +197,11 @@ def _verify(width: int, similarity: float):
 def _blocks(cand: DataFrame, most: int) -> DataFrame:
     """cand (columns comp, near, weight, sid) with blocks (of its component, about) and block: cells of neighbouring `near`, and parts of a cell
     that is still too heavy."""
-    whole = cand.groupBy("comp").agg(F.ceil(F.sum("weight") / most).alias("blocks"))
-    cand = cand.join(whole, "comp").withColumn("cell", F.shiftright(F.shiftrightunsigned("near", 33) * F.col("blocks"), 31))
-    parts = cand.groupBy("comp", "cell").agg(F.ceil(F.sum("weight") / most).alias("parts"))
-    cand = cand.join(parts, ["comp", "cell"])
+    hub = most_of(cand.count())
+    whole = cand.groupBy("comp").agg(F.ceil(F.sum("weight") / most).alias("blocks"), F.count("*").alias("k"))
+    cand = hub_join(cand, whole, ["comp"], hub).withColumn("cell", F.shiftright(F.shiftrightunsigned("near", 33) * F.col("blocks"), 31))
+    parts = cand.groupBy("comp", "cell").agg(F.ceil(F.sum("weight") / most).alias("parts"), F.count("*").alias("k"))
+    cand = hub_join(cand, parts, ["comp", "cell"], hub)
     return cand.withColumn("block", F.shiftleft("cell", 20) + F.pmod(F.xxhash64("sid"), F.col("parts"))).drop("cell", "parts", "near", "weight")
 
 
@@ -233,9 +234,10 @@ def near_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     units = texts.select("comp", "lo", "hi", "sid", "block", "copies", "text").repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
     links = stored_map(units, _verify(width, similarity), "sid binary, n long, root binary", "links")
     label = components(links.select(F.col("sid").alias("a"), F.col("root").alias("b")), "classes")
+    hub = most_of(label.count())
     label = label.join(reps.select(F.col("sid").alias("node"), F.struct("doc_id", "rk").alias("at")), "node")
-    class_of = label.groupBy("label").agg(F.min("at").alias("class"))
-    label = label.join(class_of, "label").select(F.col("node").alias("sid"), "class")
+    class_of = label.groupBy("label").agg(F.min("at").alias("class"), F.count("*").alias("k"))
+    label = hub_join(label, class_of, ["label"], hub).select(F.col("node").alias("sid"), "class")
     n = links.groupBy("sid").agg(F.sum("n").alias("n"))
     known = reps.select("sid", "copies", F.struct("doc_id", "rk").alias("at")).join(n, "sid", "left").join(label, "sid", "left")
     # Written, so that the join below has plain shuffles on both sides and a set with very many copies can be split.
