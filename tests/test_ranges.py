@@ -10,8 +10,9 @@ from pyspark.errors import PySparkException
 
 from ptree_spark.errors import SpeculationError
 from ptree_spark.functions.walker import local_rows
+from ptree_spark.plans import ranges
 from ptree_spark.plans.ptree import tree_of
-from ptree_spark.plans.ranges import Range, Summary, apply_summary, both_summaries, compose, cut_ranges, end_frames, frames_text, key_census, pick_anchor_keys, prune_ranges, range_rows, resolve, speculate, start_from, summarise_range
+from ptree_spark.plans.ranges import Range, Summary, apply_summary, both_summaries, compose, cut_ranges, end_frames, frames_text, key_census, local_full, pick_anchor_keys, prune_ranges, range_rows, resolve, speculate, start_from, summarise_range
 from ptree_spark.sources.files import Blocks, lines
 
 
@@ -175,3 +176,58 @@ def test_grouped_resolution_equals_fold(spark, sf):
     b = ranges.plan_full(spark, files, tree, 20_000, driver_ranges=3)
     c = ranges.plan_full(spark, files, tree, 20_000, string_start="dual")
     assert a == b == c and len(a) > 20
+
+
+@pytest.mark.parametrize("block", [1, 2, 3, 7, 30])
+def test_summaries_do_not_depend_on_blocks(tmp_path, monkeypatch, block):
+    doc = {"a \\\" : {": [{"k": 'q" \\', "long": ", : ] {" * 9, "m": {"n": [1, [2, "x"], {}], "": None}}, "s"], "last": {"key": {"deep": [[{"z": "\\\\"}]]}}}
+    text = json.dumps(doc, indent=1).encode()
+    (tmp_path / "d.json").write_bytes(text)
+    with Blocks(str(tmp_path / "d.json")) as f:
+        for lo in range(0, len(text), 5):
+            for hi in (lo + 1, lo + 20, len(text)):
+                whole = both_summaries(f, lo, min(hi, len(text)))
+                with monkeypatch.context() as m:
+                    m.setattr(ranges, "BLOCK", block)
+                    inside = summarise_range(f, 0, lo, False).ends_in_string if lo else False
+                    assert json.loads(both_summaries(f, lo, min(hi, len(text)))[inside]) == json.loads(whole[inside])
+
+
+def test_wrong_side_of_a_string_is_not_read_to_the_end(tmp_path, monkeypatch):
+    """Records with hardly a bracket or comma in their strings show no mark from the wrong side; the summary of a range stays near it."""
+    text = b'{"rows": [' + b",".join(b'{"id":%d,"name":"n%s%d","xs":[1,2]}' % (i, b"," if i == 3500 else b"", i) for i in range(60_000)) + b"]}"
+    (tmp_path / "d.json").write_bytes(text)
+    monkeypatch.setattr(ranges, "LOOK", 1 << 14, raising=False)
+    monkeypatch.setattr(ranges, "BLOCK", 1 << 16)
+    most = 0
+
+    class Watched(Blocks):
+        def read(self, offset, n):
+            nonlocal most
+            most = max(most, offset + n)
+            return super().read(offset, n)
+
+    with Watched(str(tmp_path / "d.json")) as f:
+        both = both_summaries(f, 100_000, 200_000)
+    assert most < 200_000 + (1 << 18) < len(text)
+    rows = []
+    with Blocks(str(tmp_path / "d.json")) as f:
+        for name, part, lo, hi in cut_ranges([(f.path, len(text))], 100_000):
+            outside, inside = both_summaries(f, lo, hi)
+            rows.append({"file": name, "part": part, "lo": lo, "hi": hi, "outside": outside, "inside": inside})
+        # the side that is left open is summed up when the range does start there
+        state = resolve(rows)[1][5]
+        rows[1]["inside" if state else "outside"] = ranges.UNDECIDED
+        assert len(resolve(rows)) == len(rows)
+    assert ranges.UNDECIDED in both
+
+
+def test_long_string_behind_a_range(tmp_path, monkeypatch):
+    """A string longer than the bound, of text without marks, ends ranges as any other."""
+    text = json.dumps({"rows": [{"id": i, "t": "word " * 3000, "n": {"m": i}} for i in range(20)]}).encode()
+    (tmp_path / "d.json").write_bytes(text)
+    monkeypatch.setattr(ranges, "LOOK", 256, raising=False)
+    plan = local_full([(str(tmp_path / "d.json"), len(text))], tree_of("$.rows[*].n.m"), 2_000)
+    assert len(plan) > 10
+    got = [x for r in plan for x in range_rows(r, tree_of("$.rows[*].n.m")) if not isinstance(x, tuple)]
+    assert [json.loads(x) for x in got] == list(range(20))
