@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -35,17 +34,25 @@ def event_stream(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def finished(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """All rows the stream gives for what is there now: written as Parquet (append) or kept in a table (other modes)."""
+    """All rows the stream gives for what is there now, written as Parquet; of mode complete the last batch has them all."""
     spark = stream.sparkSession
     state = fresh_path(spark, "stream-state")
     w = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", state)
+    out = fresh_path(spark, "stream-out")
     if mode == "append":
-        out = fresh_path(spark, "stream-out")
         w.format("parquet").option("path", out).start().awaitTermination()
         return spark.read.schema(stream.schema).parquet(out)
-    name = f"stream_{uuid.uuid4().hex[:8]}"
-    w.format("memory").queryName(name).start().awaitTermination()
-    return spark.table(name)
+    batches: list[int] = []
+
+    def put(d: DataFrame, i: int) -> None:
+        d.write.mode("overwrite").parquet(f"{out}/batch={i}")  # a batch that is run again replaces its own rows
+        batches.append(i)
+
+    w.foreachBatch(put).start().awaitTermination()
+    if not batches:
+        return spark.createDataFrame([], stream.schema)
+    last = max(batches)
+    return spark.read.schema(stream.schema).parquet(*[f"{out}/batch={i}" for i in ([last] if mode == "complete" else sorted(set(batches)))])
 
 
 _DAY = "strftime(date_trunc('day', ts), '%Y-%m-%d')"
