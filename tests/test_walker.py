@@ -1,5 +1,6 @@
 """The row parser against decoding the whole document, on fixed and random documents."""
 
+import io
 import json
 
 import pytest
@@ -9,7 +10,7 @@ from hypothesis import strategies as st
 from ptree_spark.errors import StructureError
 from ptree_spark.functions.structidx import StructIndex
 from ptree_spark.functions.walker import Counters, local_rows
-from ptree_spark.operators.baselines import automaton_sequential, evaluate, incremental_decode, whole_document_path
+from ptree_spark.operators.baselines import _decoded, _Window, automaton_parallel, automaton_sequential, decoded, evaluate, incremental_decode, on_pieces, serial_tree, structural_local, whole_document_path
 from ptree_spark.plans.pathlang import lex_path
 from ptree_spark.plans.ptree import tree_of
 from pyspark.sql import types as T
@@ -99,3 +100,39 @@ def test_local_baselines_agree():
     q = "$.products[*].labels[*]"
     assert whole_document_path(raw, q) == want == [json.loads(x) for x in automaton_sequential(raw, q)]
     assert [x for p in incremental_decode(raw, "products") for x in p["labels"]] == want
+
+
+def test_decoding_one_by_one_is_decoding_whole(tmp_path):
+    doc = {"total": 1, "other": {"products": [7]}, "products": [*products()["products"], 12, -3.5, "x", None], "footer": {"count": [1, 2]}}
+    (tmp_path / "d.json").write_bytes(json.dumps(doc, ensure_ascii=False, indent=2).encode())
+    (tmp_path / "a.json").write_bytes(json.dumps(doc["products"]).encode())
+    (tmp_path / "a.jsonl").write_bytes("".join(json.dumps(x) + "\n" for x in doc["products"]).encode())
+    for q in ("$.products[*]", "$.products[*].labels[*]", "$.footer.count[*]", "$..count", "$", "$.total", "$.missing[*]"):
+        assert list(decoded(str(tmp_path / "d.json"), q)) == whole_document_path((tmp_path / "d.json").read_bytes(), q)
+    for name in ("a.json", "a.jsonl"):
+        assert list(decoded(str(tmp_path / name), "[*].labels[*]")) == whole_document_path((tmp_path / "a.json").read_bytes(), "[*].labels[*]")
+
+
+@pytest.mark.parametrize("block", [1, 5, 64])
+def test_decoding_in_small_windows(block):
+    text = json.dumps({"a": [1, 234567, "q\"é", {"b": [2.25e3]}, True], "z": 99}, ensure_ascii=False, indent=1)
+    tokens = lex_path("$.a[*]")
+    assert list(_decoded(_Window(io.StringIO(text), block), tokens)) == list(evaluate(json.loads(text), tokens))
+
+
+@pytest.mark.parametrize("way", ["structural", "serial tree", "whole document", "automaton"])
+def test_pieces_are_documents(spark, tmp_path, monkeypatch, way):
+    """Every single-machine way on pieces of a document gives what it gives on the whole, and no piece is much larger than asked for."""
+    raw = json.dumps({"total": 1, **products(200), "footer": {"count": 1, "list": [1, 2, {"x": "}"}]}}, indent=1).encode()
+    (tmp_path / "d.json").write_bytes(raw)
+    q, most = "$.products[*].labels[*]", 6_000
+
+    def run(text):
+        assert len(text) < most
+        json.loads(text)
+        out = {"structural": structural_local, "serial tree": lambda t, p: evaluate(serial_tree(t), lex_path(p)), "whole document": whole_document_path, "automaton": lambda t, p: automaton_parallel(t, p, run=map)}[way](text, q)
+        return [{"id": str(v["id"]), "name": v.get("name")} for v in (json.loads(x) if isinstance(x, bytes) else x for x in out)]
+
+    got = on_pieces(spark, str(tmp_path / "d.json"), "$.products[*]", run, piece=3_000).collect()
+    want = [x for p in products(200)["products"] for x in p["labels"]]
+    assert len(raw) > 5 * most and sorted((r.id, r.name) for r in got) == sorted((str(x["id"]), x.get("name")) for x in want)
