@@ -231,3 +231,17 @@ def test_long_string_behind_a_range(tmp_path, monkeypatch):
     assert len(plan) > 10
     got = [x for r in plan for x in range_rows(r, tree_of("$.rows[*].n.m")) if not isinstance(x, tuple)]
     assert [json.loads(x) for x in got] == list(range(20))
+
+
+@pytest.mark.parametrize("q", ["$.footer.count", "$.footer.list[*]", "$.head.x", "$.rows[*].n", "$..count"])
+def test_parts_off_the_path_are_read_in_blocks(tmp_path, monkeypatch, q):
+    """A large part that no path leads to is not gathered into one buffer, and the rows stay."""
+    doc = {"head": {"x": 1, "y": [1, [2]]}, "rows": [{"id": i, "n": {"m": [i, "]"]}, "t": "x, y"} for i in range(2000)], "footer": {"count": 7, "list": [1, {"z": 2}, []]}}
+    text = json.dumps(doc).encode()
+    (tmp_path / "d.json").write_bytes(text)
+    tree, sizes, known = tree_of(q), [], ranges.indexed
+    monkeypatch.setattr(ranges, "indexed", lambda raw, **o: (sizes.append(len(raw)), known(raw, **o))[1])
+    got = [x for x in range_rows(Range(str(tmp_path / "d.json"), 0, 0, len(text), ()), tree, block=2000) if not isinstance(x, tuple)]
+    assert got == local_rows(text, tree)
+    if q != "$..count":
+        assert max(sizes) < 10_000 < len(text) // 8
