@@ -19,7 +19,8 @@ import pyarrow.compute as pc
 from ptree_spark.llm.bytehash import groups_of, held
 
 STORE = 400_000
-GROUP = 2 << 20
+#: Characters whose pieces are looked up at once; each time the whole store is hashed with them.
+GROUP = 4 << 20
 #: Characters that go to the library at once; it needs some hundred bytes for each token while it works.
 CALL = 256 << 10
 
