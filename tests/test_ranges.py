@@ -13,7 +13,7 @@ from ptree_spark.functions.walker import local_rows
 from ptree_spark.plans import ranges
 from ptree_spark.plans.ptree import tree_of
 from ptree_spark.plans.ranges import Range, Summary, apply_summary, both_summaries, compose, cut_ranges, end_frames, frames_text, key_census, local_full, pick_anchor_keys, prune_ranges, range_rows, resolve, speculate, start_from, summarise_range
-from ptree_spark.sources.files import Blocks, lines
+from ptree_spark.sources.files import Blocks, lines, list_files
 
 
 def full_plan(path, tree, size):
@@ -245,3 +245,34 @@ def test_parts_off_the_path_are_read_in_blocks(tmp_path, monkeypatch, q):
     assert got == local_rows(text, tree)
     if q != "$..count":
         assert max(sizes) < 10_000 < len(text) // 8
+
+
+#: Queries that summarise ranges of a derived document, with the document.
+SUMMARISED = [
+    ("w13_atlas_full_pessimistic", "atlas.geojson"),
+]
+
+
+@pytest.mark.parametrize("query, name", SUMMARISED, ids=[q for q, _ in SUMMARISED])
+def test_no_range_of_a_document_is_read_far_beyond_its_end(spark, sf, monkeypatch, query, name):
+    """Whichever side of a string a range is taken to start on: so what a task holds does not grow with the document behind its range."""
+    from ptree_spark import fixtures
+
+    monkeypatch.setattr(ranges, "LOOK", 1 << 12, raising=False)
+    monkeypatch.setattr(ranges, "BLOCK", 1 << 12, raising=False)
+    path = fixtures.document(spark, sf, name)
+    size, rows, behind, held = list_files(path)[0][1], [], 0, 0
+
+    class Watched(Blocks):
+        def read(self, offset, n):
+            nonlocal behind, held
+            got = super().read(offset, n)
+            behind, held = max(behind, offset + len(got) - hi), max(held, len(got))
+            return got
+
+    with Watched(path) as f:
+        for _, part, lo, hi in cut_ranges([(path, size)], size // 12):
+            outside, inside = both_summaries(f, lo, hi)
+            rows.append({"file": path, "part": part, "lo": lo, "hi": hi, "outside": outside, "inside": inside})
+    assert behind <= 1 << 13 and held <= 1 << 13 and size > 1 << 14
+    assert len(resolve(rows)) == len(rows) >= 12
