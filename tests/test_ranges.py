@@ -252,6 +252,7 @@ SUMMARISED = [
     ("w13_atlas_full_pessimistic", "atlas.geojson"),
     ("w13_ledger_full_pessimistic", "ledger.json"),
     ("w14_geo_join", "entities.json"),
+    ("w04_snak", "entities.json"),
 ]
 
 
