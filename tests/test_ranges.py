@@ -249,6 +249,7 @@ def test_parts_off_the_path_are_read_in_blocks(tmp_path, monkeypatch, q):
 
 #: Queries that summarise ranges of a derived document, with the document.
 SUMMARISED = [
+    ("w13_atlas_full_optimistic", "atlas.geojson"),
     ("w13_atlas_full_pessimistic", "atlas.geojson"),
     ("w13_ledger_full_pessimistic", "ledger.json"),
     ("w14_geo_join", "entities.json"),
