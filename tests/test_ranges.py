@@ -251,6 +251,7 @@ def test_parts_off_the_path_are_read_in_blocks(tmp_path, monkeypatch, q):
 SUMMARISED = [
     ("w13_atlas_full_optimistic", "atlas.geojson"),
     ("w13_atlas_full_pessimistic", "atlas.geojson"),
+    ("w13_ledger_full_optimistic", "ledger.json"),
     ("w13_ledger_full_pessimistic", "ledger.json"),
     ("w14_geo_join", "entities.json"),
     ("w04_snak", "entities.json"),
