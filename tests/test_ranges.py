@@ -255,6 +255,7 @@ SUMMARISED = [
     ("w13_ledger_full_pessimistic", "ledger.json"),
     ("w14_geo_join", "entities.json"),
     ("w04_snak", "entities.json"),
+    ("w13_footprints_full_pessimistic", "footprints.geojson"),
 ]
 
 
