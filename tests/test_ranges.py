@@ -256,6 +256,7 @@ SUMMARISED = [
     ("w14_geo_join", "entities.json"),
     ("w04_snak", "entities.json"),
     ("w13_footprints_full_pessimistic", "footprints.geojson"),
+    ("w13_full_pessimistic", "catalog.json"),
 ]
 
 
