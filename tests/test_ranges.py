@@ -257,6 +257,7 @@ SUMMARISED = [
     ("w04_snak", "entities.json"),
     ("w13_footprints_full_pessimistic", "footprints.geojson"),
     ("w13_full_pessimistic", "catalog.json"),
+    ("census_catalog", "catalog.json"),
 ]
 
 
