@@ -258,6 +258,7 @@ SUMMARISED = [
     ("w13_footprints_full_pessimistic", "footprints.geojson"),
     ("w13_full_pessimistic", "catalog.json"),
     ("census_catalog", "catalog.json"),
+    ("validate_documents", "kin.json"),
 ]
 
 
