@@ -32,3 +32,28 @@ def test_spark_reads_the_tables_though_the_document_is_there(spark, sf, name):
         assert tracker.getJobIdsForGroup(f"again {name}")
     finally:
         spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+
+
+#: Queries over a derived document, with the table whose rows they must read though the document is there.
+READ_AGAIN = [
+    ("h4_geojson_reader", "lineitem"),
+]
+
+
+@pytest.mark.parametrize("query, table", READ_AGAIN, ids=[q for q, _ in READ_AGAIN])
+def test_queries_read_every_row_of_their_table(spark, sf, query, table):
+    """By the counters of Spark's tasks, in a run that finds the document made; the rows that come from the document have no bytes there."""
+    from __spark_entry__ import queries
+
+    rows = spark.read.parquet(f"{sf}/{table}.parquet").count()
+    queries()[query](spark, sf).collect()
+    sc, group = spark.sparkContext, f"reads of {query}"
+    sc.setJobGroup(group, "")
+    try:
+        assert queries()[query](spark, sf).collect()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    store, track = sc._jsc.sc().statusStore(), sc.statusTracker()
+    stages = {s for j in track.getJobIdsForGroup(group) for s in track.getJobInfo(j).stageIds}
+    assert sum(x.inputRecords() for s in stages if (x := store.lastStageAttempt(s)).inputBytes()) >= rows
