@@ -37,6 +37,7 @@ def test_spark_reads_the_tables_though_the_document_is_there(spark, sf, name):
 #: Queries over a derived document, with the table whose rows they must read though the document is there.
 READ_AGAIN = [
     ("h4_geojson_reader", "lineitem"),
+    ("op_approx_distinct", "lineitem"),
 ]
 
 
