@@ -38,6 +38,7 @@ def test_spark_reads_the_tables_though_the_document_is_there(spark, sf, name):
 READ_AGAIN = [
     ("h4_geojson_reader", "lineitem"),
     ("op_approx_distinct", "lineitem"),
+    ("op_array_funcs", "lineitem"),
 ]
 
 
