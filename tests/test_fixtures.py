@@ -39,6 +39,7 @@ READ_AGAIN = [
     ("h4_geojson_reader", "lineitem"),
     ("op_approx_distinct", "lineitem"),
     ("op_array_funcs", "lineitem"),
+    ("op_collect_set", "part"),
 ]
 
 
