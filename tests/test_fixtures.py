@@ -40,6 +40,7 @@ READ_AGAIN = [
     ("op_approx_distinct", "lineitem"),
     ("op_array_funcs", "lineitem"),
     ("op_collect_set", "part"),
+    ("op_count_distinct", "lineitem"),
 ]
 
 
