@@ -41,6 +41,7 @@ READ_AGAIN = [
     ("op_array_funcs", "lineitem"),
     ("op_collect_set", "part"),
     ("op_count_distinct", "lineitem"),
+    ("op_cube", "part"),
 ]
 
 
