@@ -42,6 +42,7 @@ READ_AGAIN = [
     ("op_collect_set", "part"),
     ("op_count_distinct", "lineitem"),
     ("op_cube", "part"),
+    ("op_date_trunc", "orders"),
 ]
 
 
