@@ -43,6 +43,7 @@ READ_AGAIN = [
     ("op_count_distinct", "lineitem"),
     ("op_cube", "part"),
     ("op_date_trunc", "orders"),
+    ("op_dense_rank", "orders"),
 ]
 
 
