@@ -44,6 +44,7 @@ READ_AGAIN = [
     ("op_cube", "part"),
     ("op_date_trunc", "orders"),
     ("op_dense_rank", "orders"),
+    ("op_first_cume", "part"),
 ]
 
 
