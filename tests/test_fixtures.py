@@ -45,6 +45,7 @@ READ_AGAIN = [
     ("op_date_trunc", "orders"),
     ("op_dense_rank", "orders"),
     ("op_first_cume", "part"),
+    ("op_global_sort", "orders"),
 ]
 
 
