@@ -66,3 +66,18 @@ def test_queries_read_every_row_of_their_table(spark, sf, query, table):
     store, track = sc._jsc.sc().statusStore(), sc.statusTracker()
     stages = {s for j in track.getJobIdsForGroup(group) for s in track.getJobInfo(j).stageIds}
     assert sum(x.inputRecords() for s in stages if (x := store.lastStageAttempt(s)).inputBytes()) >= rows
+
+
+def test_a_catalog_is_repeated_without_holding_it(tmp_path):
+    import tracemalloc
+
+    rows = b",\n".join(b'{"id":%d,"name":"%s"}' % (i, b"n" * 1000) for i in range(12_000))
+    (tmp_path / "c.json").write_bytes(b'{"total": 1, "products": [\n' + rows + b'\n], "footer": {"count": 1}}\n')
+    tracemalloc.start()
+    try:
+        out = fixtures.scaled(str(tmp_path / "c.json"), 2)
+        assert tracemalloc.get_traced_memory()[1] < 4 << 20 < len(rows)
+    finally:
+        tracemalloc.stop()
+    with open(out, "rb") as f:
+        assert f.read() == b'{"total": 1, "products": [\n' + rows + b"\n,\n" + rows + b'\n], "footer": {"count": 1}}\n'
