@@ -285,3 +285,15 @@ def test_no_range_of_a_document_is_read_far_beyond_its_end(spark, sf, monkeypatc
             rows.append({"file": path, "part": part, "lo": lo, "hi": hi, "outside": outside, "inside": inside})
     assert behind <= 1 << 13 and held <= 1 << 13 and size > 1 << 14
     assert len(resolve(rows)) == len(rows) >= 12
+
+
+def test_a_census_decodes_each_key_once(monkeypatch):
+    """By the census of a whole document (census_catalog), a name or path that recurs costs no more than a count."""
+    calls = []
+    monkeypatch.setattr(ranges, "plain_key", lambda raw: calls.append(raw) or raw.decode())
+    doc = b'{"p": [' + b",".join(b'{"id": %d, "o": [{"cost": 1}, {"cost": 2}]}' % i for i in range(1000)) + b"]}"
+    got = ranges.key_census(doc)
+    row = (("{", "p"), ("[", None), ("{", None))
+    inner = (*row[:2], ("{", "o"), ("[", None), ("{", None))
+    assert got == {"p": {(("{", None),): 1}, "id": {row: 1000}, "o": {row: 1000}, "cost": {inner: 2000}}
+    assert len(calls) == 4
