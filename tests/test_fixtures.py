@@ -68,6 +68,31 @@ def test_queries_read_every_row_of_their_table(spark, sf, query, table):
     assert sum(x.inputRecords() for s in stages if (x := store.lastStageAttempt(s)).inputBytes()) >= rows
 
 
+def test_the_geojson_reader_takes_ranges_that_grow_with_the_document(spark, sf, monkeypatch):
+    """Two for each core; ranges of a fixed size make ever more tasks."""
+    import os
+
+    from ptree_spark.operators import baselines, workloads
+
+    size, sizes, read = os.path.getsize(fixtures.document(spark, sf, "footprints.geojson")), [], baselines.read_geojson
+    monkeypatch.setattr(workloads, "SMALL", 1 << 10)
+    monkeypatch.setattr(baselines, "read_geojson", lambda s, path, n: sizes.append(n) or read(s, path, n))
+    assert workloads.h4_geojson_reader(spark, sf).collect()
+    assert sizes == [size // (2 * spark.sparkContext.defaultParallelism)] and sizes[0] > 1 << 10
+
+
+def test_lines_pack_as_their_points_do():
+    import struct
+
+    from ptree_spark.operators.baselines import compact
+
+    ring = [[0, 1.5, 9], ["2", True], [3, 4]]
+    points = b"".join(struct.pack("<2d", *map(float, p[:2])) for p in ring)
+    assert compact({"type": "Polygon", "coordinates": [ring, []]}) == struct.pack("<BI", 1, 3) + struct.pack("<I", 2) + struct.pack("<I", 3) + points + struct.pack("<I", 0)
+    with pytest.raises(struct.error):
+        compact({"type": "LineString", "coordinates": [[1], [2, 3]]})
+
+
 def test_a_catalog_is_repeated_without_holding_it(tmp_path):
     import tracemalloc
 
