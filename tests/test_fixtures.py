@@ -81,6 +81,23 @@ def test_the_geojson_reader_takes_ranges_that_grow_with_the_document(spark, sf,
     assert sizes == [size // (2 * spark.sparkContext.defaultParallelism)] and sizes[0] > 1 << 10
 
 
+def test_shares_are_rounded_as_the_sql_rounds_them(spark, sf, tmp_path):
+    """333 of 640 is 0.5203125, as a double a little less."""
+    import duckdb
+
+    from __spark_entry__ import oracle_sql, queries
+
+    for t in ("lineitem", "supplier", "nation"):
+        (tmp_path / f"{t}.parquet").symlink_to(f"{sf}/{t}.parquet")
+    part = spark.read.parquet(f"{sf}/part.parquet").limit(1).drop("p_partkey", "p_retailprice")
+    part.crossJoin(spark.range(640).select(F.col("id").alias("p_partkey"), F.col("id").cast("double").alias("p_retailprice"))).coalesce(1).write.parquet(str(tmp_path / "part.parquet"))
+    got = queries()["op_first_cume"](spark, str(tmp_path)).collect()
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW part AS SELECT * FROM '{tmp_path}/part.parquet/*.parquet'")
+    want = db.execute(f"SELECT id, first, share FROM ({oracle_sql()['op_first_cume']})").fetchall()
+    assert sorted(map(tuple, got)) == sorted(want)
+
+
 def test_lines_pack_as_their_points_do():
     import struct
 
