@@ -297,3 +297,20 @@ def test_a_census_decodes_each_key_once(monkeypatch):
     inner = (*row[:2], ("{", "o"), ("[", None), ("{", None))
     assert got == {"p": {(("{", None),): 1}, "id": {row: 1000}, "o": {row: 1000}, "cost": {inner: 2000}}
     assert len(calls) == 4
+
+
+def test_a_reader_holds_little_beside_the_records(tmp_path):
+    """Small records: what is held is the index of one block."""
+    import tracemalloc
+
+    one = b'{"type":"Feature","properties":{"line":%d,"flag":"N"},"geometry":{"type":"Polygon","coordinates":[[[1.0,2.0],[2.0,2.0],[2.0,3.0],[1.0,3.0],[1.0,2.0]]]}}'
+    data = b'{"features": [' + b",\n".join(one % i for i in range(80_000)) + b"]}"
+    (tmp_path / "f.json").write_bytes(data)
+    tracemalloc.start()
+    try:
+        rows = sum(not isinstance(x, tuple) for x in range_rows(Range(str(tmp_path / "f.json"), 0, 0, len(data), ()), tree_of("$.features[*]")))
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert rows == 80_000
+    assert peak < 180 << 20, peak
