@@ -27,3 +27,24 @@ def test_tasks_convert_to_the_same_lines(spark, sf, tmp_path, monkeypatch, file,
     assert baselines.convert_to_lines(path, query, str(tmp_path / "tasks"), spark, 20_000) == n > 100
     assert len([x for x in os.listdir(tmp_path / "tasks") if x.startswith("part-")]) > 1
     assert lines_in(tmp_path / "tasks") == (tmp_path / "alone").read_bytes()
+
+
+def test_lines_are_counted_without_keeping_them(spark, tmp_path, monkeypatch):
+    """Broken lines are rows as well."""
+    from pyspark.sql import DataFrame
+
+    monkeypatch.setattr(DataFrame, "cache", refuse)
+    monkeypatch.setattr(DataFrame, "persist", refuse)
+    (tmp_path / "l").write_text('{"a":1}\n{"a":\n\nno\n{"a":"x","b":[1]}\n')
+    assert baselines._rows_of_lines(spark, str(tmp_path / "l"), "$") == 4
+    (tmp_path / "c").write_text('{"id":1,"claims":{"P1":[{"snak":{"v":1}},{"snak":{"v":2}}],"P2":[{"snak":{"v":3}}]}}\n{"id":2,"claims":{}}\n{"id"\n')
+    assert baselines._rows_of_lines(spark, str(tmp_path / "c"), "[*].claims..snak") == 3
+
+
+def test_ranges_of_the_comparison_grow_with_the_document(spark, sf, monkeypatch):
+    """Eight for each core; ranges of a fixed size make ever more tasks."""
+    sizes = []
+    monkeypatch.setattr(baselines, "list_files", lambda p: [(p, 64 << 30)])
+    monkeypatch.setattr(baselines, "read_geojson", lambda s, p, n: sizes.append(n) or spark.range(1).selectExpr("id AS geometry"))
+    baselines._systems(spark, "a.geojson", "$.features[*]", "")["geographic reader"][0]()
+    assert sizes == [(8 << 30) // spark.sparkContext.defaultParallelism]
