@@ -29,6 +29,28 @@ def test_tasks_convert_to_the_same_lines(spark, sf, tmp_path, monkeypatch, file,
     assert lines_in(tmp_path / "tasks") == (tmp_path / "alone").read_bytes()
 
 
+@pytest.mark.parametrize("file, query", [*workloads.DATA.values(), ("prose.json", "$.documents[*]"), ("kin.json", "$.products[*]..id")])
+def test_tasks_decode_the_same_matches(spark, sf, file, query):
+    path = fixtures.document(spark, sf, file)
+    assert baselines.count_decoded(spark, path, query, 20_000) == sum(1 for _ in baselines.decoded(path, query)) > 0
+
+
+def test_a_piece_that_begins_in_a_string_is_cut_exactly(spark, tmp_path):
+    """The text looks as if it began outside of the string."""
+    record = '{"t":"' + '\\",\\"a\\":{},' * 3000 + '"}'
+    (tmp_path / "d.json").write_text('{"p":[' + ",".join([record] * 7) + '],"q":[1]}')
+    for piece in (1000, 5001, 20_000):
+        assert baselines.count_decoded(spark, str(tmp_path / "d.json"), "$.p[*]", piece) == 7
+
+
+def test_comparison_leaves_no_document_to_the_driver(spark, sf, monkeypatch):
+    monkeypatch.setattr(baselines, "decoded", refuse)
+    monkeypatch.setattr(ranges, "range_rows", refuse)
+    path, query = fixtures.document(spark, sf, "catalog.json"), "$.products[*]"
+    got = {s: (x, n) for _, s, x, n, _ in baselines.compare(spark, {"catalog": (path, query)}, "")}
+    assert got == {"engine": ("direct", 200), "line reader": ("converted", 200), "text and path reader": ("converted", 200), "geographic reader": ("unsupported", 0)}
+
+
 def test_lines_are_counted_without_keeping_them(spark, tmp_path, monkeypatch):
     """Broken lines are rows as well."""
     from pyspark.sql import DataFrame
