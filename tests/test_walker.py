@@ -9,7 +9,7 @@ from hypothesis import strategies as st
 
 from ptree_spark.errors import StructureError
 from ptree_spark.functions.structidx import StructIndex
-from ptree_spark.functions.walker import Counters, local_rows
+from ptree_spark.functions.walker import Counters, Walker, local_rows
 from ptree_spark.operators.baselines import _decoded, _Window, automaton_parallel, automaton_sequential, decoded, evaluate, incremental_decode, on_pieces, serial_tree, structural_local, whole_document_path
 from ptree_spark.plans.pathlang import lex_path
 from ptree_spark.plans.ptree import tree_of
@@ -136,3 +136,17 @@ def test_pieces_are_documents(spark, tmp_path, monkeypatch, way):
     got = on_pieces(spark, str(tmp_path / "d.json"), "$.products[*]", run, piece=3_000).collect()
     want = [x for p in products(200)["products"] for x in p["labels"]]
     assert len(raw) > 5 * most and sorted((r.id, r.name) for r in got) == sorted((str(x["id"]), x.get("name")) for x in want)
+
+
+def test_whole_rows_need_no_tokens_of_their_own():
+    """What stands within a row is not listed, where rows are taken whole; broken ends give the same rows."""
+    record = b'{"a":[1,{"b":"x,]}"},[]],"c":{"d":null}}'
+    text = b'{"n":{"p":[3]},"p":[' + b", ".join([record, b"7", b'"s"', b"[[1],2]", record]) + b'],"q":[' + record + b"]}"
+    index = StructIndex(text)
+    for query, rows in (("$.p[*]", 5), ("$.p[*].a[*]", 6), ("$.p[*].c", 2), ("$.p[?(@.c==1)]", 3)):
+        w = Walker(tree_of(query), index)
+        assert len(list(w.rows())) == rows
+        assert (w.n < len(index.code) // 2) == (query == "$.p[*]")
+    for cut in range(len(text)):
+        whole = [json.dumps(json.loads(x)) for x in local_rows(text[:cut], tree_of("$.p[*]"))]
+        assert whole == [json.dumps(x) for x in json.loads(text)["p"]][: len(whole)]
